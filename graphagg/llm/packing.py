@@ -10,7 +10,9 @@ come from salted counts, so that a length which a third of all pieces have is no
 from __future__ import annotations
 
 import operator
+import sys
 import zlib
+from array import array
 
 import numpy as np
 import pyarrow as pa
@@ -26,7 +28,7 @@ SALTS = 256
 
 
 def _little(enc, ids: list[int]) -> bytes:
-    return np.array(ids, "<u4").tobytes()
+    return array("I", ids).tobytes() if sys.byteorder == "little" else np.array(ids, "<u4").tobytes()
 
 
 def pieces(docs: DataFrame, tokenizer: str, capacity: int = CAPACITY, end_id: int = 1, id_col: str = "doc_id", text_col: str = "text", leaf: int = LEAF, ids: bool = False) -> DataFrame:
@@ -35,12 +37,13 @@ def pieces(docs: DataFrame, tokenizer: str, capacity: int = CAPACITY, end_id: in
     kind = kept.schema[id_col].dataType.simpleString()
 
     def run(batches):
-        get = remembered(tokenizer, _little, operator.add, leaf).__getitem__
+        known = remembered(tokenizer, _little, operator.add, leaf)
+        get, words_of = known.__getitem__, known.split
         end = np.array([end_id], "<u4").tobytes()
         for batch in batches:
             row, piece, start, length, crc, own = [], [], [], [], [], []
             for i, value in enumerate(binary(batch.column(1))):
-                got = memoryview(b"".join(map(get, value.as_py().split())) + end)
+                got = memoryview(b"".join(map(get, words_of(value.as_py()))) + end)
                 for k, at in enumerate(range(0, len(got), 4 * capacity)):
                     part = got[at : at + 4 * capacity]
                     row.append(i), piece.append(k), start.append(at // 4), length.append(len(part) // 4), crc.append(zlib.crc32(part))

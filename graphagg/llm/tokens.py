@@ -12,6 +12,7 @@ Null is the empty text: no ids, and decoded to the empty string.
 
 from __future__ import annotations
 
+import functools
 import hashlib
 import json
 import os
@@ -24,10 +25,28 @@ from graphagg.llm.base import binary
 
 LEAF = 256
 #: Words that a worker remembers; beyond that it starts anew, which costs time only.
-REMEMBERED = 500_000
+REMEMBERED = 400_000
+#: Letters below are composed and lower-cased alike everywhere (Latin, with its extensions A and B).
+LATIN = "\u0250"
+#: How byte-level BPE writes bytes: visible ones as they are, the others from U+0100 on.
+_VISIBLE = [*range(33, 127), *range(161, 173), *range(174, 256)]
+BYTE_LETTERS = {b: 256 + k for k, b in enumerate(sorted(set(range(256)) - set(_VISIBLE)))}
+#: ASCII marks that, at the end of a word, are one piece of their own (an apostrophe may begin a contraction).
+MARKS = bytes(b for b in range(33, 127) if not chr(b).isalnum() and chr(b) != "'")
+#: A comma or full stop at a word's end, after something that isn't a (Latin) letter or digit: it may belong to a longer run.
+RUN = re.compile(rb"(?:[\x00-\x08\x0E-\x1F\x21-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]|(?<![\xC3-\xC9])[\x80-\xBF]|\xC3[\x97\xB7]|\xC4\xB0)[.,](?=\s)")
 _ENCODERS: dict = {}
 
 
+def split_words(text: bytes) -> list[bytes]:
+    """Words in ASCII lower case, and commas and full stops after words as words of their own, where that changes no piece."""
+    if b"<|" not in text:  # else capitals may keep a special token's string from being one
+        text = text.lower()
+    if not RUN.search(text):
+        text = text.replace(b", ", b" , ").replace(b". ", b" . ").replace(b".\n", b" . ")
+    return text.split()
+
+
 def encoder(path: str, leaf: int = LEAF) -> "Encoder":
     if (path, leaf) not in _ENCODERS:
         _ENCODERS[path, leaf] = Encoder(path, leaf)
@@ -48,19 +67,26 @@ class Encoder:
         self.leaf, self.whole = leaf, Tokenizer.from_str(json.dumps(spec))
         bare = {"version": "1.0", "truncation": None, "padding": None, "added_tokens": [], "normalizer": None, "pre_tokenizer": None, "post_processor": None, "decoder": None}
         self.last = Tokenizer.from_str(json.dumps(bare | {"model": model}))
-        self.inner = Tokenizer.from_str(json.dumps(bare | {"model": model | {"end_of_word_suffix": None}}))
+        self.model = self.last.model
+        self._inner = lambda: Tokenizer.from_str(json.dumps(bare | {"model": json.loads(self.last.to_str())["model"] | {"end_of_word_suffix": None}}))
         self.suffix = model.get("end_of_word_suffix") or ""
         self.special = {t["content"]: t["id"] for t in spec["added_tokens"]}
         self.cut = re.compile("(" + "|".join(map(re.escape, sorted(self.special, key=len, reverse=True))) + ")") if self.special else None
-        # ASCII letters, then perhaps marks: pieces of their own that need no normalizer but lower case
-        self.simple = [p for p, _ in self.whole.pre_tokenizer.pre_tokenize_str("Ab,.")] == ["Ab", ",."] and self.whole.normalizer.normalize_str("AbZ,.") == "abz,."
         self.text = {i: t for t, i in self.whole.get_vocab(with_added_tokens=True).items()}
+        # words of Latin letters are pieces of their own that need no normalizer but lower case, and so are marks after them
+        probe = "AbZÀÿŁ,."
+        self.simple = self.whole.pre_tokenizer.pre_tokenize_str(probe)[1:] == [(",.", (6, 8))] and self.whole.normalizer.normalize_str(probe) == probe.lower()
+
+    @functools.cached_property
+    def inner(self):
+        """For pieces that go on: no suffix at their end."""
+        return self._inner()
 
     def word(self, word: str) -> list[int]:
         """The ids of a text without white space."""
-        if self.simple and len(word) <= self.leaf and word.isascii() and word.isalpha():
-            return self.last.encode(word.lower(), add_special_tokens=False).ids
         if len(word) <= self.leaf:
+            if self.simple and word.isalpha() and max(word) < LATIN and (low := word.lower()).isalpha():
+                return [t.id for t in self.model.tokenize(low if low.isascii() else low.encode().decode("latin-1").translate(BYTE_LETTERS))]
             return self.whole.encode(word, add_special_tokens=False).ids
         out: list[int] = []
         for part in self.cut.split(word) if self.cut else [word]:
@@ -101,15 +127,19 @@ class Remembered(dict):
     def __init__(self, enc: Encoder, render, add):
         """add makes of two words' values the value of one after the other."""
         self.enc, self.render, self.add = enc, render, add
+        self.split = split_words if enc.simple else bytes.split
 
     def __missing__(self, word: bytes):
         if len(self) >= REMEMBERED:
             self.clear()
-        if self.enc.simple and word[-1] in b".,;:" and (core := word.rstrip(b".,;:")).isalpha():
+        core = word.rstrip(MARKS) if self.enc.simple else word
+        if core and len(core) < len(word) <= self.enc.leaf and (text := core.decode("utf-8")).isalpha() and max(text) < LATIN and text.lower().isalpha():
+            again = core in self
             out = self.add(self[core], self[word[len(core) :]])
         else:
+            again = len(word) <= 64
             out = self.render(self.enc.word(word.decode("utf-8")))
-        if len(word) <= 64:
+        if again:
             self[word] = out
         return out
 
@@ -139,12 +169,13 @@ def encode_texts(docs: DataFrame, tokenizer: str, id_col: str = "doc_id", text_c
         fields += [StructField("ids", ArrayType(IntegerType())), StructField("decoded", StringType())]
 
     def run(batches):
-        get = remembered(tokenizer, _listed, _after, leaf).__getitem__
+        known = remembered(tokenizer, _listed, _after, leaf)
+        get, words_of = known.__getitem__, known.split
         sha = lambda b: hashlib.sha256(b).hexdigest()
         for batch in batches:
             n, a, b, all_ids, texts = [], [], [], [], []
             for value in binary(batch.column(1)):
-                got = [x for x in map(get, value.as_py().split()) if x[0]]
+                got = [x for x in map(get, words_of(value.as_py())) if x[0]]
                 n.append(sum([x[0] for x in got]))
                 listed, decoded = b" ".join([x[1] for x in got]), b" ".join([x[2] for x in got])
                 a.append(sha(listed))

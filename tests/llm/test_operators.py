@@ -319,3 +319,13 @@ def test_language(spark, docs):
     many = language.Filters({f"l{k:03}": list(range(1000 * k, 1000 * k + 500)) for k in range(70)})
     counts = many.counts(np.arange(66_000, 66_500, dtype=np.uint32), np.array([500]))
     assert counts.argmax() == 66 and counts[0, 66] > 450
+
+
+def test_remembered_words():
+    rnd = random.Random(5)
+    known = tokens.remembered(queries.tokenizer(), packing._little, lambda a, b: a + b)
+    parts = ["ab", "Ab", "é", "É", "»", "…", ".", ",", "..", ".,", "'s", "'", "<|endoftext|>", "<|ENDOFTEXT|>", "1", "日", "###", " ", " ", "\n", "\xa0", "́", "ß", "İ", "K", "ﬁ", "Σ", "ς", "\x85", "\x1c", "\x7f", "×", "ǆ", "ŉ", "😀", "٣", "،"]
+    for _ in range(20_000):
+        t = "".join(rnd.choice(parts) for _ in range(rnd.randint(1, 14)))
+        ids = np.frombuffer(b"".join(map(known.__getitem__, known.split(t.encode()))), "<u4").tolist()
+        assert ids == known.enc.whole.encode(t, add_special_tokens=False).ids, repr(t)
