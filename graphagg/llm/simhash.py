@@ -1,10 +1,9 @@
 """SimHash near-duplicates by multi-index hashing.
 
 Fingerprints: a document's shingles of `shingle` words vote bit by bit with their XXH64. Equal fingerprints are one
-from there on. Two fingerprints that differ in at most 3 of 64 bits agree in one of three segments but for the case
-that each differs by one bit. So each fingerprint goes to a table under each segment as it is, and to one under its
-first segment and that segment's Hamming ball of radius 1 (of two neighbours the one with the 0 bit looks the other up,
-and only such pairs are compared there). Complete distances decide.
+from there on. Of two fingerprints that differ in at most 3 of 64 bits, one half differs in at most 1. So each
+fingerprint goes to a table under each half as it is, and to one under each half's Hamming ball of radius 1: of two
+neighbours the one with the 0 bit looks the other up, and only such pairs are compared there. Complete distances decide.
 
 A bucket that holds more than `most` fingerprints is dealt out anew by further segments of the bits that its key
 doesn't have, by the same argument, until it is small or few bits are left; what is left then has at most 2 ** 18
@@ -27,8 +26,8 @@ SEED = 42
 SHINGLE, DISTANCE, MOST = 3, 3, 1000
 #: Fixed values of the published XXH64 algorithm.
 P1, P2, P3, P4, P5 = (np.uint64(x) for x in (11400714785074694791, 14029467366897019727, 1609587929392839161, 9650029242287828579, 2870177450012600261))
-#: Segments as (lowest bit, bits).
-SEGMENTS = ((0, 22), (22, 21), (43, 21))
+#: The segments, as (lowest bit, bits).
+SEGMENTS = ((0, 32), (32, 32))
 
 
 def _rotl(x: np.ndarray, r: int) -> np.ndarray:
@@ -123,18 +122,21 @@ def _bits(low: int, n: int) -> Column:
 def _tables(fps: DataFrame) -> DataFrame:
     """(bucket, free, errors, side, fp): the buckets of each fingerprint, which bits their key leaves free, and how many
     of these may differ. side: 0 and 1 are compared with each other only, 2 with its like."""
-    exact = [F.struct(F.lit(k).alias("t"), _bits(low, n).alias("key"), F.lit(2).alias("side")) for k, (low, n) in enumerate(SEGMENTS)]
-    low, n = SEGMENTS[0]
-    own = F.struct(F.lit(3).alias("t"), _bits(low, n).alias("key"), F.lit(0).alias("side"))
-    ball = [F.when(F.getbit("fp", F.lit(low + i)) == 0, F.struct(F.lit(3).alias("t"), _bits(low, n).bitwiseOR(F.lit(1 << i)).alias("key"), F.lit(1).alias("side"))) for i in range(n)]
-    rows = fps.select("fp", F.explode(F.array_compact(F.array(*exact, own, *ball))).alias("x"))
-    free = F.when(F.col("x.t") == 1, F.lit(_mask(1))).when(F.col("x.t") == 2, F.lit(_mask(2))).otherwise(F.lit(_mask(0)))
-    return rows.select(F.xxhash64("x.t", "x.key").alias("bucket"), free.alias("free"), F.when(F.col("x.t") == 3, 2).otherwise(3).alias("errors"), F.col("x.side").alias("side"), "fp")
+    entries = []
+    for k, (low, n) in enumerate(SEGMENTS):
+        key, ball = _bits(low, n), k + len(SEGMENTS)
+        entries.append(F.struct(F.lit(k).alias("t"), key.alias("key"), F.lit(2).alias("side")))
+        entries.append(F.struct(F.lit(ball).alias("t"), key.alias("key"), F.lit(0).alias("side")))
+        entries += [F.when(F.getbit("fp", F.lit(low + i)) == 0, F.struct(F.lit(ball).alias("t"), key.bitwiseOR(F.lit(1 << i)).alias("key"), F.lit(1).alias("side"))) for i in range(n)]
+    rows = fps.select("fp", F.explode(F.array_compact(F.array(*entries))).alias("x"))
+    free = F.when(F.col("x.t") % 2 == 0, F.lit(_mask(0))).otherwise(F.lit(_mask(1)))
+    return rows.select(F.xxhash64("x.t", "x.key").alias("bucket"), free.alias("free"), F.when(F.col("x.t") >= len(SEGMENTS), 2).otherwise(3).alias("errors"), F.col("x.side").alias("side"), "fp")
 
 
 def _mask(k: int) -> int:
     low, n = SEGMENTS[k]
-    return ((~(((1 << n) - 1) << low)) & (2**64 - 1)) - (1 << 64) * (not (low <= 63 < low + n))
+    mask = (2**64 - 1) ^ (((1 << n) - 1) << low)
+    return mask - (mask >> 63 << 64)  # as a signed long
 
 
 def _refine(batches):
