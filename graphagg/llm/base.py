@@ -1,12 +1,16 @@
 """Helpers of the corpus operators: lineage cuts, and numpy views of Arrow text columns.
 
-Texts reach Python as Arrow batches. They are handled as flat byte buffers, a block of about a megabyte
-at a time, so that a worker's memory doesn't depend on how many rows a batch has. A single text that is
+Texts reach Python as Arrow batches. They are handled as flat byte buffers, a block of a quarter of a
+megabyte at a time, so that a worker's memory doesn't depend on how many rows a batch has. A single text that is
 longer than a block is a block of its own: texts are never cut.
 """
 
 from __future__ import annotations
 
+import ctypes
+import ctypes.util
+import functools
+
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
@@ -18,7 +22,23 @@ WORD = r"[^\x20\x09-\x0D]+"
 SPACES = r"[\x20\x09-\x0D]+"
 IS_WORD = np.ones(256, bool)
 IS_WORD[[0x20, *range(0x09, 0x0E)]] = False
-BLOCK = 1 << 20
+BLOCK = 1 << 18
+
+
+def lean(run):
+    """run (batches to batches), after which the worker gives back the memory that it no longer uses: it stays alive for
+    the next task, beside a JVM that may need the room."""
+
+    @functools.wraps(run)
+    def wrapped(batches):
+        try:
+            yield from run(batches)
+        finally:
+            pa.default_memory_pool().release_unused()
+            if name := ctypes.util.find_library("c"):
+                getattr(ctypes.CDLL(name), "malloc_trim", lambda _: 0)(0)
+
+    return wrapped
 
 
 def binary(col: pa.Array) -> pa.Array:

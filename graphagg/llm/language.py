@@ -24,7 +24,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from graphagg.llm.base import blocks, mix
+from graphagg.llm.base import blocks, lean, mix
 
 MOST_LANGUAGES = 4096
 SAMPLE, GRAMS, SHARE, HASHES, SLOTS_PER_GRAM = 3000, 20_000, 0.2, 3, 12
@@ -109,7 +109,7 @@ def fit(labelled: DataFrame, text_col: str = "text", lang_col: str = "lang", key
                 both, n = np.unique((own << np.uint64(32)) | found, return_counts=True)
                 yield pa.RecordBatch.from_arrays([pa.array([names[i] for i in (both >> np.uint64(32)).tolist()], pa.string()), pa.array((both & np.uint64(2**32 - 1)).astype(np.int64)), pa.array(n)], ["lang", "gram", "n"])
 
-    counts = part.mapInArrow(counted, "lang string, gram long, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
+    counts = part.mapInArrow(lean(counted), "lang string, gram long, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
     rate = F.col("n") / F.sum("n").over(Window.partitionBy("lang"))
     rates = counts.withColumn("rate", rate).withColumn("most", F.max("rate").over(Window.partitionBy("gram"))).filter(F.col("rate") >= share * F.col("most"))
     top = rates.withColumn("k", F.row_number().over(Window.partitionBy("lang").orderBy(F.desc("n"), "gram"))).filter(F.col("k") <= n_grams)
@@ -138,7 +138,7 @@ def predict(docs: DataFrame, filters: Filters, text_col: str = "text") -> DataFr
             yield pa.RecordBatch.from_arrays([*batch.columns[: len(rest)], pa.array(names[at], pa.string()), pa.array(np.where(letters, np.concatenate(score), 0.0))], [*rest, "lang_pred", "score"])
 
     schema = "".join(f"`{c}` {docs.schema[c].dataType.simpleString()}, " for c in rest)
-    return given.mapInArrow(run, schema + "lang_pred string, score double")
+    return given.mapInArrow(lean(run), schema + "lang_pred string, score double")
 
 
 def held_out(id_col: str = "doc_id", fold: int = 2, folds: int = 4) -> Column:

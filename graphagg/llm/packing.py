@@ -20,7 +20,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from graphagg.llm.base import binary, materialise
+from graphagg.llm.base import binary, lean, materialise
 from graphagg.llm.tokens import LEAF, remembered
 
 CAPACITY = 4096
@@ -55,7 +55,7 @@ def pieces(docs: DataFrame, tokenizer: str, capacity: int = CAPACITY, end_id: in
                 cols, names = [*cols, pa.array(own, pa.list_(pa.int32()))], [*names, "ids"]
             yield pa.RecordBatch.from_arrays(cols, names)
 
-    return kept.mapInArrow(run, f"`{id_col}` {kind}, piece int, start long, length long, ids_crc32 long" + ", ids array<int>" * ids)
+    return kept.mapInArrow(lean(run), f"`{id_col}` {kind}, piece int, start long, length long, ids_crc32 long" + ", ids array<int>" * ids)
 
 
 class Lengths:
@@ -156,7 +156,7 @@ def pack(rows: DataFrame, capacity: int = CAPACITY, keys: tuple[str, ...] = ("do
             yield pa.RecordBatch.from_arrays([*batch.columns[:-1], pa.array(base[at] + rank - first[at]), pa.array(offset[at])], [*names[:-1], "sequence_id", "offset"])
 
     schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in rows.schema) + ", sequence_id long, offset long"
-    return ranked.select(*names).mapInArrow(run, schema)
+    return ranked.select(*names).mapInArrow(lean(run), schema)
 
 
 def pack_documents(docs: DataFrame, tokenizer: str, capacity: int = CAPACITY, **how) -> DataFrame:

@@ -21,7 +21,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from graphagg.llm.base import materialise
+from graphagg.llm.base import lean, materialise
 
 K, PIVOTS, RINGS, SAMPLE, VECTORS, QUERIES, SALTS = 5, 48, 12, 2048, 4096, 1024, 64
 
@@ -119,7 +119,7 @@ def _visits(queries: DataFrame, index: Index, first: bool) -> DataFrame:
             row, at = np.nonzero(use)
             yield pa.RecordBatch.from_arrays([pa.array(index.annuli["id"][at]), *(c.take(pa.array(row)) for c in batch.columns)], ["annulus", "k1", "k2", "vec", "tau"])
 
-    return queries.select("k1", "k2", "vec", "tau").mapInArrow(run, "annulus long, k1 long, k2 long, vec array<long>, tau long")
+    return queries.select("k1", "k2", "vec", "tau").mapInArrow(lean(run), "annulus long, k1 long, k2 long, vec array<long>, tau long")
 
 
 def _scored(visits: DataFrame, indexed: DataFrame, sizes: dict[int, int], k: int) -> DataFrame:
@@ -170,7 +170,7 @@ def top_k(rows: DataFrame, queries: DataFrame, k: int = K, pivots: int = PIVOTS,
             annulus, d = index.keys(_matrix(batch.column(2))) if len(batch) else (np.zeros(0, np.int64), np.zeros(0))
             yield pa.RecordBatch.from_arrays([pa.array(annulus), pa.array(d), *batch.columns], ["annulus", "distance", "k1", "k2", "vec", "ids"])
 
-    indexed = materialise(classes.select("k1", "k2", "vec", "ids").mapInArrow(keyed, "annulus long, distance double, k1 long, k2 long, vec array<long>, ids array<long>"))
+    indexed = materialise(classes.select("k1", "k2", "vec", "ids").mapInArrow(lean(keyed), "annulus long, distance double, k1 long, k2 long, vec array<long>, ids array<long>"))
     stats = indexed.groupBy("annulus").agg(F.min("distance"), F.max("distance"), F.count(F.lit(1))).collect()  # pivots x rings rows at most
     index.annuli = {"id": np.array([r[0] for r in stats]), "low": np.array([r[1] for r in stats]), "high": np.array([r[2] for r in stats])}
     sizes = {r[0]: r[3] for r in stats}
@@ -181,7 +181,7 @@ def top_k(rows: DataFrame, queries: DataFrame, k: int = K, pivots: int = PIVOTS,
             if len(batch):
                 yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(index.floor(_matrix(batch.column(2))))], ["k1", "k2", "vec", "tau"])
 
-    start = materialise(wanted.mapInArrow(floors, "k1 long, k2 long, vec array<long>, tau long"))
+    start = materialise(wanted.mapInArrow(lean(floors), "k1 long, k2 long, vec array<long>, tau long"))
     near = _scored(_visits(start, index, True), indexed, sizes, k)
     nth = Window.partitionBy("k1", "k2").orderBy(F.desc("score"), "id")
     reached = near.withColumn("n", F.row_number().over(nth)).filter(F.col("n") == k + 1).select("k1", "k2", F.col("score").alias("got"))

@@ -20,7 +20,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from graphagg.algorithms.wcc import components
-from graphagg.llm.base import blocks, materialise, spaced, words
+from graphagg.llm.base import blocks, lean, materialise, spaced, words
 
 SEED = 42
 SHINGLE, DISTANCE, MOST = 3, 3, 1000
@@ -112,7 +112,7 @@ def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
             got = [block_fingerprints(data, offs, shingle) for _, _, data, offs in blocks(batch.column(1))]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(np.concatenate([np.zeros(0, np.uint64), *got]).view(np.int64))], [id_col, "fp"])
 
-    return kept.mapInArrow(run, f"`{id_col}` {kept.schema[id_col].dataType.simpleString()}, fp long")
+    return kept.mapInArrow(lean(run), f"`{id_col}` {kept.schema[id_col].dataType.simpleString()}, fp long")
 
 
 def _bits(low: int, n: int) -> Column:
@@ -195,14 +195,14 @@ def links(fps: DataFrame, distance: int = DISTANCE, most: int = MOST) -> DataFra
         # a bucket with one side only has nothing to compare; the forest is then empty
         counted = materialise(rows.join(counts, "bucket"))
         now = counted if level == 3 else counted.filter(F.col("__n") <= most)
-        got = now.groupBy("bucket").agg(F.collect_list(F.struct("fp", "side")).alias("x")).select("x").mapInArrow(verified, "src long, dst long").distinct()
+        got = now.groupBy("bucket").agg(F.collect_list(F.struct("fp", "side")).alias("x")).select("x").mapInArrow(lean(verified), "src long, dst long").distinct()
         found = got if found is None else found.union(got)
         if level == 3:
             break
         rows = counted.filter(F.col("__n") > most).drop("__n")
         if rows.isEmpty():
             break
-        rows = materialise(rows.select("bucket", "free", "errors", "side", "fp").mapInArrow(_refine, rows.schema).distinct())
+        rows = materialise(rows.select("bucket", "free", "errors", "side", "fp").mapInArrow(lean(_refine), rows.schema).distinct())
     return found
 
 

@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from graphagg.llm.base import blocks, materialise, spaced, span_hashes, words
+from graphagg.llm.base import blocks, lean, materialise, spaced, span_hashes, words
 
 WINDOW, ANCHOR = 35, 8
 #: Odd multipliers of the polynomial hashes: of bytes, of anchors, of paths and windows.
@@ -91,7 +91,7 @@ def repeated_spans(keyed: DataFrame, window: int = WINDOW, anchor: int = ANCHOR)
                 own = pa.array(row + lo)
                 yield pa.RecordBatch.from_arrays([*(batch.column(k).take(own) for k in range(3)), *map(_long, (start, count, m, t))], ["id", "d1", "d2", "start", "count", "m", "t"])
 
-    every = keyed.mapInArrow(found, f"id {kind}, d1 long, d2 long, start long, count long, m long, t long")
+    every = keyed.mapInArrow(lean(found), f"id {kind}, d1 long, d2 long, start long, count long, m long, t long")
     several = every.groupBy("m").agg(F.count(F.lit(1)).alias("n"), F.min("t").alias("a"), F.max("t").alias("b")).filter("n > 1")
     several = materialise(several.select("m", F.expr("a = b").alias("same")))
     met = materialise(every.join(several, "m"))
@@ -128,7 +128,7 @@ def _opened(keyed: DataFrame, by_text: DataFrame, window: int) -> DataFrame:
                 yield pa.RecordBatch.from_arrays([*(pa.array(x[k][own]) for k in ("m", "t", "n")), lists], ["m", "t", "n", "edges"])
 
     both = keyed.alias("k").join(by_text.alias("b"), F.expr("k.id <=> b.id AND k.d1 = b.d1 AND k.d2 = b.d2")).select("k.text", "b.xs")
-    return both.mapInArrow(run, "m long, t long, n long, edges array<long>")
+    return both.mapInArrow(lean(run), "m long, t long, n long, edges array<long>")
 
 
 def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", window: int = WINDOW, anchor: int = ANCHOR, texts: bool = True) -> DataFrame:
@@ -169,4 +169,4 @@ def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
             yield pa.RecordBatch.from_arrays([*cols, pa.array(out[3], pa.string())][: 4 + texts], [id_col, "n_words", "n_removed", "kept_sha256", "kept"][: 4 + texts])
 
     kind = docs.schema[id_col].dataType.simpleString()
-    return both.mapInArrow(run, f"`{id_col}` {kind}, n_words long, n_removed long, kept_sha256 string" + ", kept string" * texts)
+    return both.mapInArrow(lean(run), f"`{id_col}` {kind}, n_words long, n_removed long, kept_sha256 string" + ", kept string" * texts)

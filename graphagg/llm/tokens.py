@@ -21,7 +21,7 @@ import re
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from graphagg.llm.base import binary
+from graphagg.llm.base import binary, lean
 
 LEAF = 256
 #: Words that a worker remembers; beyond that it starts anew, which costs time only.
@@ -188,4 +188,4 @@ def encode_texts(docs: DataFrame, tokenizer: str, id_col: str = "doc_id", text_c
                 cols += [pa.array(all_ids, pa.list_(pa.int32())), pa.array(texts, pa.string())]
             yield pa.RecordBatch.from_arrays(cols, [f.name for f in fields])
 
-    return kept.mapInArrow(run, StructType(fields))
+    return kept.mapInArrow(lean(run), StructType(fields))
