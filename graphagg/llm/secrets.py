@@ -22,6 +22,8 @@ from itertools import product
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from graphagg.llm.base import materialise
+
 
 @dataclass(frozen=True)
 class Rule:
@@ -166,21 +168,13 @@ def _scan(docs: DataFrame, keep: list[str], text_col: str, rules: tuple[Rule, ..
     indexed = tuple(r for r in rules if trigram_query(r.pattern) is not None)
     scanned = tuple(r for r in rules if r not in indexed)
     text = F.coalesce(F.col(text_col), F.lit(""))
-    texts = docs.select(*_key(text), text.alias("text"))
-    none = F.array().cast("array<struct<start:int,rank:int,end:int,kind:string>>")
-    if indexed:
-        few = texts.join(candidates(texts, indexed), ["k1", "k2"])
-        by_index = F.concat(none, *(F.when(F.array_contains("kinds", r.kind), _found("text", r)).otherwise(none) for r in indexed))
-        verified = few.select("k1", "k2", by_index.alias("indexed")).filter(F.size("indexed") > 0).dropDuplicates(["k1", "k2"])
-    names = {c: f"c{i}" for i, c in enumerate(keep)}
-    rows = docs.select(*(F.col(c).alias(n) for c, n in names.items()), *_key(text), text.alias("text"))
-    rows = rows.select(*names.values(), "k1", "k2", F.concat(none, *(_found("text", r) for r in scanned)).alias("scanned"))
+    rows = docs.select(*(F.col(c).alias(f"c{i}") for i, c in enumerate(keep)), *_key(text), text.alias("text"))
+    found = [F.array().cast("array<struct<start:int,rank:int,end:int,kind:string>>")]
     if indexed:
-        rows = rows.join(verified, ["k1", "k2"], "left")
-        found = F.concat("scanned", F.coalesce("indexed", none))
-    else:
-        found = F.col("scanned")
-    return rows.select(*names.values(), F.array_sort(found).alias("found"))
+        rows = rows.join(materialise(candidates(rows.select("k1", "k2", "text"), indexed)), ["k1", "k2"], "left")
+        found += [F.when(F.array_contains("kinds", r.kind), _found("text", r)).otherwise(found[0]) for r in indexed]
+    found += [_found("text", r) for r in scanned]
+    return rows.select(*(f"c{i}" for i in range(len(keep))), F.array_sort(F.concat(*found)).alias("found"))
 
 
 def listed(spans: Column) -> Column:
