@@ -76,12 +76,12 @@ def judge(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", host_
 
 
 def good(docs: DataFrame, text_col: str = "text", host_col: str = "source", limit: float = LIMIT) -> DataFrame:
-    """The rows of docs that are kept, all columns. Verdicts depend on text and host, and come back by their digest."""
-    text, host = F.coalesce(F.col(text_col), F.lit("")), F.col(host_col)
-    digest = [F.xxhash64(text), F.xxhash64(F.lit(1), text), host]
-    judged = materialise(counts(docs, *digest, text_col=text_col).select(F.col("k0").alias("d1"), F.col("k1").alias("d2"), F.col("k2").alias("host"), "base_failed", "soft_failed"))
-    known = hosts(judged, limit).select(F.col("host").alias("h"), "bad")
-    dropped = judged.filter("base_failed OR soft_failed").join(known, F.col("host").eqNullSafe(F.col("h"))).filter("base_failed OR bad").select("d1", "d2", "host").distinct()
-    hidden = docs.select(*(F.col(c).alias(f"c{i}") for i, c in enumerate(docs.columns)), digest[0].alias("t1"), digest[1].alias("t2"), host.alias("th"))
-    left = hidden.join(materialise(dropped), F.expr("t1 = d1 AND t2 = d2 AND th <=> host"), "left_anti")
-    return left.select(*(F.col(f"c{i}").alias(c) for i, c in enumerate(docs.columns)))
+    """The rows of docs that are kept, all columns. They are written once beside their flags (without the texts of base
+    failures), from which hosts are counted, and read again to meet their host's verdict: no text is shuffled."""
+    names = {c: f"k{i}" for i, c in enumerate(docs.columns)}
+    rows = counts(docs, *(F.col(c) for c in docs.columns), text_col=text_col)
+    text = F.when(~F.col("base_failed"), F.col(names[text_col])).alias(names[text_col])
+    flagged = materialise(rows.select(*(text if c == text_col else n for c, n in names.items()), "base_failed", "soft_failed"))
+    bad = hosts(flagged.withColumnRenamed(names[host_col], "host"), limit).filter("bad").select(F.col("host").alias("h"))
+    left = flagged.filter("NOT base_failed").join(bad, F.col("soft_failed") & F.col(names[host_col]).eqNullSafe(F.col("h")), "left_anti")
+    return left.select(*(F.col(n).alias(c) for c, n in names.items()))
