@@ -155,3 +155,31 @@ def flavours(graph: Graph, path: str, sources: DataFrame, t: int, max_len: int)
         one = df.filter(F.col("t") == t).agg(F.coalesce(F.sum("mu"), F.lit(0)).alias("mu")).select(F.lit(name).alias("flavour"), "mu")
         out = one if out is None else out.union(one)
     return out
+
+
+def any_shortest(graph: Graph, path: str, sources: DataFrame, max_levels: int) -> DataFrame:
+    """(s, t, dist, path): one shortest path per pair, the least by its vertices; one row per product node in between."""
+    dfa = compile_path(path, graph.schema)
+    steps = materialise(graph.traversals(dfa).join(_delta(sources.sparkSession, dfa), "sym").select("src", "dst", F.col("q").alias("q1"), "q2").distinct())
+    front = sources.select("s", F.col("s").alias("v"), F.lit(dfa.start).alias("q"), F.lit(0).alias("dist"), F.array("s").alias("path"))
+    every = front
+    for level in range(1, max_levels + 1):
+        moved = front.join(steps, (F.col("v") == F.col("src")) & (F.col("q") == F.col("q1")))
+        best = moved.groupBy("s", F.col("dst").alias("v"), F.col("q2").alias("q")).agg(F.min(F.concat("path", F.array("dst"))).alias("path"))
+        front = materialise(best.join(every.select("s", "v", "q"), ["s", "v", "q"], "left_anti").select("s", "v", "q", F.lit(level).alias("dist"), "path"))
+        if front.isEmpty():
+            break
+        every = every.union(front)
+    ends = every.filter(F.col("q").isin(sorted(dfa.accept)))
+    return ends.groupBy("s", F.col("v").alias("t")).agg(F.min(F.struct("dist", "path")).alias("x")).select("s", "t", "x.dist", "x.path")
+
+
+def bind_edge(graph: Graph, before: str, edge: DataFrame, after: str, sources: DataFrame, max_levels: int | None = None) -> DataFrame:
+    """(s, eid, t, dist, mu): all shortest paths `before` . edge . `after` with the edge bound. Those through an edge are the
+    shortest to its source times the shortest from its target; no path is held."""
+    to = count_shortest(graph, before, sources, max_levels).select("s", F.col("t").alias("src"), F.col("dist").alias("d1"), F.col("mu").alias("m1"))
+    met = materialise(to.join(edge.select("eid", "src", "dst"), "src"))
+    past = count_shortest(graph, after, met.select(F.col("dst").alias("s")).distinct(), max_levels).select(F.col("s").alias("dst"), "t", F.col("dist").alias("d2"), F.col("mu").alias("m2"))
+    both = met.join(past, "dst").select("s", "eid", "t", (F.col("d1") + 1 + F.col("d2")).alias("dist"), (F.col("m1") * F.col("m2")).alias("mu"))
+    least = both.groupBy("s", "t").agg(F.min("dist").alias("dist"))
+    return both.join(least, ["s", "t", "dist"]).select("s", "eid", "t", "dist", "mu")

@@ -113,14 +113,14 @@ OPERATORS = {
     "s4_partitioned_edges": (_bucketed, f"{_FOLLOW} SELECT src, count(*) AS deg FROM follows GROUP BY src"),
     "pf1_projection": (lambda s, d: read(s, d, "lineitem").select("l_orderkey", "l_partkey", F.round(F.col("l_extendedprice") * (1 - F.col("l_discount")), 4).alias("net")), "SELECT l_orderkey, l_partkey, round(l_extendedprice * (1 - l_discount), 4) AS net FROM lineitem"),
     "pf2_filters": (lambda s, d: read(s, d, "part").filter("p_size BETWEEN 5 AND 20 AND p_type IN ('PROMO', 'SMALL') AND p_name NOT LIKE '%zz%' AND p_brand IS NOT NULL AND p_brand RLIKE '^Brand#[0-9]+$'").select("p_partkey"), "SELECT p_partkey FROM part WHERE p_size BETWEEN 5 AND 20 AND p_type IN ('PROMO', 'SMALL') AND p_name NOT LIKE '%zz%' AND p_brand IS NOT NULL AND regexp_matches(p_brand, '^Brand#[0-9]+$')"),
-    "pf3_degree": (lambda s, d: follows(s, d).groupBy("src").agg(F.count(F.lit(1)).alias("deg")).filter("deg > 8"), f"{_FOLLOW} SELECT src, count(*) AS deg FROM follows GROUP BY src HAVING count(*) > 8"),
+    "pf3_degree": (lambda s, d: follows(s, d).groupBy("src").agg(F.count(F.lit(1)).alias("deg")).filter("deg > 2"), f"{_FOLLOW} SELECT src, count(*) AS deg FROM follows GROUP BY src HAVING count(*) > 2"),
     "j1_shuffled_hash": (_orders_lines("shuffle_hash"), _JOIN.format("")),
     "j2_sort_merge": (_orders_lines("merge"), _JOIN.format("")),
     "j3_broadcast": (lambda s, d: read(s, d, "supplier").join(F.broadcast(read(s, d, "nation")), F.col("s_nationkey") == F.col("n_nationkey")).groupBy("n_name").agg(F.count(F.lit(1)).alias("n")), "SELECT n_name, count(*) AS n FROM supplier JOIN nation ON s_nationkey = n_nationkey GROUP BY n_name"),
     "j4_left": (_orders_lines(None, "left"), _JOIN.format("LEFT")),
     "j4_full": (lambda s, d: read(s, d, "customer").join(read(s, d, "orders"), F.col("c_custkey") == F.col("o_custkey"), "full").groupBy("c_custkey").agg(F.count("o_orderkey").alias("n")), "SELECT c_custkey, count(o_orderkey) AS n FROM customer FULL JOIN orders ON c_custkey = o_custkey GROUP BY c_custkey"),
     "j5_semi": (lambda s, d: read(s, d, "customer").join(read(s, d, "orders").filter("o_totalprice > 300000"), F.col("c_custkey") == F.col("o_custkey"), "left_semi").select("c_custkey"), "SELECT c_custkey FROM customer WHERE c_custkey IN (SELECT o_custkey FROM orders WHERE o_totalprice > 300000)"),
-    "j5_anti": (lambda s, d: read(s, d, "customer").join(read(s, d, "orders").filter("o_totalprice > 100000"), F.col("c_custkey") == F.col("o_custkey"), "left_anti").select("c_custkey"), "SELECT c_custkey FROM customer WHERE c_custkey NOT IN (SELECT o_custkey FROM orders WHERE o_totalprice > 100000)"),
+    "j5_anti": (lambda s, d: read(s, d, "customer").join(read(s, d, "orders").filter("o_totalprice > 300000"), F.col("c_custkey") == F.col("o_custkey"), "left_anti").select("c_custkey"), "SELECT c_custkey FROM customer WHERE c_custkey NOT IN (SELECT o_custkey FROM orders WHERE o_totalprice > 300000)"),
     "j6_theta": (lambda s, d: read(s, d, "nation").alias("a").join(read(s, d, "region").alias("b"), F.expr("a.n_regionkey < b.r_regionkey")).groupBy("r_name").agg(F.count(F.lit(1)).alias("n")), "SELECT r_name, count(*) AS n FROM nation JOIN region ON n_regionkey < r_regionkey GROUP BY r_name"),
     "j7_range": (_range_join, "SELECT a.event_id AS a, b.event_id AS b FROM events a JOIN events b ON a.user_id = b.user_id AND a.event_id <> b.event_id AND floor(epoch(b.ts)) >= floor(epoch(a.ts)) AND floor(epoch(b.ts)) < floor(epoch(a.ts)) + 3600"),
     "j8_as_of": (_as_of, "SELECT event_id, (SELECT max_by(o_orderkey, (o_orderdate, o_orderkey)) FROM orders WHERE o_custkey = user_id AND o_orderdate <= ts) AS last_order FROM events"),

@@ -11,7 +11,7 @@ from graphagg.accum.types import Feed
 from graphagg.algorithms import programs as Z
 from graphagg.algorithms.wcc import components
 from graphagg.graph import Graph, bought, diamonds, follows, knows, literal, read
-from graphagg.match.paths import count_shortest, enumerate_paths, flavours, walks
+from graphagg.match.paths import any_shortest, bind_edge, count_shortest, enumerate_paths, flavours, walks
 from graphagg.operators.relational import OPERATORS
 from graphagg.streaming.events import STREAMS
 from graphagg.workloads import groupings as G
@@ -171,29 +171,57 @@ query("w9_rollup", _sets("ROLLUP (k1, k2, k3)"))(lambda s, d: G.wasteful(G.lines
 query("w9_split", f"{_L} SELECT k1, k2, {_AGG} FROM b GROUP BY k1, k2")(lambda s, d: G.wasteful(G.lines(s, d), _SETS3).filter("gset = 1").select("k1", "k2", "sum_price", "min_discount", "avg_quantity"))
 
 # A: one query per accumulator, over distinct (customer, part) bindings with multiplicity; T2: compressed and expanded
-_acc = lambda acc, value: lambda s, d: accumulate(compress(bought(s, d).select("src", "dst", "quantity"), ["src", "dst", "quantity"]), [Feed("v", acc, value, ("src",))])["src",]
+_acc = lambda acc, value: lambda s, d: accumulate(compress(bought(s, d).select("src", "dst", "quantity"), ["src", "dst", "quantity"]), [Feed("v", acc, value(), ("src",))])["src",]
 _b = lambda what: f"WITH {V.BOUGHT} SELECT src, {what} AS v FROM bought GROUP BY src"
-_qty, _part = F.col("quantity").cast("long"), F.col("dst")
+_qty, _part = (lambda: F.col("quantity").cast("long")), (lambda: F.col("dst"))
 for _name, _a, _value, _sql in (
     ("a1_sum", A.Sum(), _qty, "CAST(sum(CAST(quantity AS BIGINT)) AS BIGINT)"), ("a3_min", A.Min(), _part, "min(dst)"), ("a4_max", A.Max(), _part, "max(dst)"),
-    ("a5_avg", A.Avg(), _qty, "avg(CAST(quantity AS BIGINT))"), ("a6_or", A.Or(), F.col("quantity") > 49, "bool_or(quantity > 49)"), ("a7_and", A.And(), F.col("quantity") > 1, "bool_and(quantity > 1)"),
+    ("a5_avg", A.Avg(), _qty, "avg(CAST(quantity AS BIGINT))"), ("a6_or", A.Or(), lambda: F.col("quantity") > 49, "bool_or(quantity > 49)"), ("a7_and", A.And(), lambda: F.col("quantity") > 1, "bool_and(quantity > 1)"),
     ("a15_user", A.User(how=lambda v, mu: F.bit_xor(F.when(mu % 2 == 1, v))), _part, "bit_xor(dst)"),
 ):
     query(_name, _b(_sql))(_acc(_a, _value))
-_listed = lambda f: lambda s, d: f(s, d).select("src", F.to_json("v").alias("v"))
 query("a8_set", _b("array_to_string(list_sort(list(DISTINCT dst)), ',')"))(lambda s, d: _acc(A.SetOf(), _part)(s, d).select("src", F.array_join("v", ",").alias("v")))
 query("a9_bag", f"WITH {V.BOUGHT}, c AS (SELECT src, CAST(quantity AS BIGINT) AS q, count(*) AS n FROM bought GROUP BY ALL) SELECT src, string_agg(q || ':' || n, ',' ORDER BY q) AS v FROM c GROUP BY src")(lambda s, d: _acc(A.BagOf(), _qty)(s, d).select("src", F.array_join(F.transform("v", lambda x: F.concat_ws(":", x["value"], x["n"])), ",").alias("v")))
 query("a2_concat", f"WITH {V.BOUGHT} SELECT src, string_agg(CAST(dst AS VARCHAR), ',' ORDER BY dst) AS v FROM bought GROUP BY src")(_acc(A.Concat(order_by="dst", sep=","), _part))
 query("a10_list", f"WITH {V.BOUGHT} SELECT src, string_agg(CAST(dst AS VARCHAR), ',' ORDER BY dst) AS v FROM bought GROUP BY src")(lambda s, d: _acc(A.ListOf(order_by="dst"), _part)(s, d).select("src", F.array_join("v", ",").alias("v")))
-query("a13_heap", f"WITH {V.BOUGHT}, r AS (SELECT src, dst, quantity, row_number() OVER (PARTITION BY src ORDER BY quantity DESC, dst) AS n FROM bought) SELECT src, string_agg(CAST(CAST(quantity AS BIGINT) AS VARCHAR) || ':' || dst, ',' ORDER BY n) AS v FROM r WHERE n <= 3 GROUP BY src")(lambda s, d: _acc(A.Heap(3), F.struct((-_qty).alias("q"), "dst"))(s, d).select("src", F.array_join(F.transform("v", lambda x: F.concat_ws(":", -x["q"], x["dst"])), ",").alias("v")))
+query("a13_heap", f"WITH {V.BOUGHT}, r AS (SELECT src, dst, quantity, row_number() OVER (PARTITION BY src ORDER BY quantity DESC, dst) AS n FROM bought) SELECT src, string_agg(CAST(CAST(quantity AS BIGINT) AS VARCHAR) || ':' || dst, ',' ORDER BY n) AS v FROM r WHERE n <= 3 GROUP BY src")(lambda s, d: _acc(A.Heap(3), lambda: F.struct((-_qty()).alias("q"), "dst"))(s, d).select("src", F.array_join(F.transform("v", lambda x: F.concat_ws(":", -x["q"], x["dst"])), ",").alias("v")))
 query("a12_map", f"WITH {V.BOUGHT} SELECT src, dst, max(quantity) AS v FROM bought GROUP BY ALL")(lambda s, d: accumulate(bought(s, d).select("src", "dst", "quantity"), [Feed("v", A.Max(), F.col("quantity"), ("src", "dst"))])["src", "dst"])
-query("a17_global", f"WITH {V.BOUGHT} SELECT CAST(sum(CAST(quantity AS BIGINT)) AS BIGINT) AS total, max(dst) AS top FROM bought")(lambda s, d: accumulate(bought(s, d).select("dst", "quantity"), [Feed("total", A.Sum(), _qty), Feed("top", A.Max(), _part)])[()])
+query("a17_global", f"WITH {V.BOUGHT} SELECT CAST(sum(CAST(quantity AS BIGINT)) AS BIGINT) AS total, max(dst) AS top FROM bought")(lambda s, d: accumulate(bought(s, d).select("dst", "quantity"), [Feed("total", A.Sum(), _qty()), Feed("top", A.Max(), _part())])[()])
 _T2 = f"WITH {V.BOUGHT} SELECT src, dst, count(*) AS n FROM bought GROUP BY ALL"
 query("t2_compressed", _T2)(lambda s, d: compress(bought(s, d).select("src", "dst"), ["src", "dst"]).withColumnRenamed(MU, "n"))
 query("t4_expanded", _T2)(lambda s, d: expand(compress(bought(s, d).select("src", "dst"), ["src", "dst"])).groupBy("src", "dst").agg(F.count(F.lit(1)).alias("n")))
 query("b7_post", "SELECT o_custkey AS src, count(*) AS n, ln(1 + count(*)) AS lc, CAST(count(*) * 2 AS BIGINT) AS twice FROM orders GROUP BY 1")(lambda s, d: post_accumulate(accumulate(read(s, d, "orders").select(F.col("o_custkey").alias("src")), [Feed("n", A.Sum(), F.lit(1).cast("long"), ("src",))])["src",], [("lc", F.log1p("n")), ("twice", F.col("n") + F.col("n"))]))
 query("b14_while_counter", "SELECT n_nationkey, CAST(n_nationkey + 5 AS INTEGER) AS x FROM nation")(lambda s, d: while_(read(s, d, "nation").select("n_nationkey", F.col("n_nationkey").alias("x")), lambda df, n: True, 5, lambda df: df.withColumn("x", F.col("x") + 1))[0])
 
+query("b8_desugared", "SELECT o_custkey AS src, count(*) AS n, ln(1 + count(*)) AS lc FROM orders GROUP BY 1")(lambda s, d: accumulate(accumulate(read(s, d, "orders").select(F.col("o_custkey").alias("src")), [Feed("n", A.Sum(), F.lit(1).cast("long"), ("src",))])["src",], [Feed("n", A.Max(), F.col("n"), ("src",)), Feed("lc", A.Max(), F.log1p("n"), ("src",))])["src",])
+
+
+def _branch(s, d):
+    """A global accumulator decides on the driver which block runs."""
+    total = accumulate(read(s, d, "orders"), [Feed("n", A.Sum(), F.lit(1).cast("long"))])[()].first()[0]
+    return read(s, d, "region").select("r_name") if total > 1000 else read(s, d, "nation").select(F.col("n_name").alias("r_name"))
+
+
+query("b15_if", "SELECT r_name FROM region WHERE (SELECT count(*) FROM orders) > 1000 UNION ALL SELECT n_name FROM nation WHERE (SELECT count(*) FROM orders) <= 1000")(_branch)
+query("g10_multipass", _sets("GROUPING SETS ((k1, k2), (k1, k3), (k2))"))(lambda s, d: G.feeds(G.lines(s, d), _SETS3[:1]).unionByName(G.feeds(G.lines(s, d), _SETS3[1:2])).unionByName(G.feeds(G.lines(s, d), _SETS3[2:])))
+query("g12_client_loop", _pagerank_sql("SELECT DISTINCT src AS vid FROM follows", 3))(lambda s, d: Z.client_loop(follows(s, d), 3))
+query("l8_any_path", f"WITH {V.FOLLOWS}, {V.KNOWS}, one AS (SELECT dst AS t FROM k WHERE src = 0), two AS (SELECT b.dst AS t, min(a.dst) AS mid FROM k a JOIN k b ON b.src = a.dst WHERE a.src = 0 AND b.dst NOT IN (SELECT t FROM one) GROUP BY b.dst) SELECT CAST(0 AS BIGINT) AS s, t, 1 AS dist, '0,' || t AS path FROM one UNION ALL SELECT 0, t, 2, '0,' || mid || ',' || t FROM two")(lambda s, d: any_shortest(_friend_graph(s, d), "Knows*1..2", _sources(s, d, 1), 2).withColumn("path", F.array_join("path", ",")))
+_FB = "f0 AS (SELECT CAST(0 AS BIGINT) AS v, 0 AS d1, CAST(1 AS BIGINT) AS m1 UNION ALL SELECT dst, 1, count(*) FROM follows WHERE src = 0 AND dst <> 0 GROUP BY dst), n AS (SELECT src AS v, dst AS t, 1 AS d2, count(*) AS m2 FROM follows GROUP BY 1, 2 UNION ALL SELECT DISTINCT dst, dst, 0, CAST(1 AS BIGINT) FROM follows), b AS (SELECT e.eid, n.t, d1 + 1 + d2 AS dist, m1 * m2 AS mu FROM f0 JOIN follows e ON e.src = f0.v JOIN n ON n.v = e.dst)"
+query("p11_bind_edge", f"WITH {V.FOLLOWS}, {_FB} SELECT CAST(0 AS BIGINT) AS s, eid, t, dist, CAST(mu AS BIGINT) AS mu FROM b QUALIFY dist = min(dist) OVER (PARTITION BY t)")(lambda s, d: bind_edge(Graph({"Follows": follows(s, d)}), "Follows>*0..1", follows(s, d), "Follows>*0..1", _sources(s, d, 1)))
+
+
+def _generated(s, d):
+    from graphagg.sources import Diamonds
+
+    s.dataSource.register(Diamonds)
+    return s.read.format("diamonds").option("n", 30).load()
+
+
+query("s5_diamond_source", "SELECT 4 * i + 2 * side - 2 + half AS eid, 3 * i + CASE WHEN half = 0 THEN 0 ELSE side END AS src, 3 * i + CASE WHEN half = 0 THEN side ELSE 3 END AS dst FROM range(30) AS a(i), range(1, 3) AS b(side), range(2) AS c(half)")(_generated)
+query("c1_script_while", "SELECT 5 AS n")(lambda s, d: s.sql("BEGIN DECLARE n INT DEFAULT 0; WHILE n < 5 DO SET n = n + 1; END WHILE; SELECT n AS n; END"))
+query("c2_recursive_cte", "SELECT CAST(i AS INTEGER) AS n, CAST(pow(2, i) AS BIGINT) AS c FROM range(11) AS r(i)")(lambda s, d: s.sql("WITH RECURSIVE r(n, c) AS (SELECT 0, CAST(1 AS BIGINT) UNION ALL SELECT n + 1, c * 2 FROM r WHERE n < 10) SELECT n, c FROM r"))
+query("z9_sample_path", f"WITH {V.FOLLOWS}, {V.KNOWS} SELECT '0,' || min(dst) AS path FROM k WHERE src = 0")(lambda s, d: any_shortest(_friend_graph(s, d), "Knows", _sources(s, d, 1), 1).orderBy("t").limit(1).select(F.array_join("path", ",").alias("path")))
+
 for _name, (_f, _sql) in {**OPERATORS, **STREAMS}.items():
     query(_name, _sql)(_f)
 

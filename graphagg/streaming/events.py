@@ -63,7 +63,30 @@ def joined(s, d):
     return drained(out, "complete")
 
 
+def deduplicated(s, d):
+    """Repeated events within the watermark count once."""
+    e = stream(s, d).withWatermark("ts", "30 days").dropDuplicatesWithinWatermark(["user_id", "event_type"])
+    return drained(e.select("user_id", "event_type"), "append")
+
+
+def upserted(s, d):
+    """Per micro-batch, vertex state is merged with the batch's partial accumulators."""
+    path = f"{shared_dir(s)}/state{uuid.uuid4().hex}"
+
+    def merge(batch: DataFrame, n: int) -> None:
+        now = batch.groupBy("user_id").agg(F.count(F.lit(1)).alias("n"), F.max("value").alias("top"))
+        if n:
+            now = now.union(batch.sparkSession.read.parquet(f"{path}/{n - 1}")).groupBy("user_id").agg(F.sum("n").alias("n"), F.max("top").alias("top"))
+        now.write.mode("overwrite").parquet(f"{path}/{n}")
+
+    q = stream(s, d).writeStream.foreachBatch(merge).option("checkpointLocation", f"{path}-log").trigger(availableNow=True).start()
+    q.awaitTermination()
+    return s.read.parquet(f"{path}/{q.lastProgress['batchId']}")
+
+
 STREAMS = {
+    "x3_dedup": (deduplicated, "SELECT DISTINCT user_id, event_type FROM events"),
+    "x6_upsert": (upserted, "SELECT user_id, count(*) AS n, max(value) AS top FROM events GROUP BY 1"),
     "x2_tumbling": (tumbling, "SELECT CAST(epoch(time_bucket(INTERVAL 1 HOUR, ts)) AS BIGINT) AS start, event_type, count(*) AS n FROM events GROUP BY ALL"),
     "x2_sliding": (sliding, "SELECT CAST(epoch(time_bucket(INTERVAL 1 HOUR, ts)) AS BIGINT) - 3600 * k AS start, count(*) AS n FROM events, range(6) AS r(k) GROUP BY ALL"),
     "x2_session": (session, "WITH g AS (SELECT user_id, ts, CASE WHEN lag(ts) OVER w IS NULL OR ts >= lag(ts) OVER w + INTERVAL 30 MINUTE THEN 1 ELSE 0 END AS new FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts)), i AS (SELECT user_id, sum(new) OVER (PARTITION BY user_id ORDER BY ts) AS sid FROM g), c AS (SELECT user_id, sid, count(*) AS n FROM i GROUP BY ALL) SELECT user_id, count(*) AS sessions, max(n) AS longest FROM c GROUP BY 1"),
