@@ -14,6 +14,8 @@ import functools
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
+from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 
 from graphagg.lineage import materialise, shared_dir  # noqa: F401
 
@@ -126,3 +128,9 @@ def spaced(data: np.ndarray, start: np.ndarray, end: np.ndarray) -> tuple[np.nda
     at = np.arange(len(shift))
     line[at + np.repeat(own, size)] = data[at - shift + np.repeat(start, size)]
     return line, to
+
+
+def small(df: DataFrame, most: int = 100_000) -> DataFrame:
+    """df, written and counted, and marked for broadcast if it has at most `most` (short) rows."""
+    written = materialise(df)
+    return F.broadcast(written) if written.count() <= most else written

@@ -14,7 +14,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from graphagg.llm.base import SPACES, materialise
+from graphagg.llm.base import SPACES, materialise, small
 
 LEAST_WORDS, REPEATED_PERCENT = 50, 50
 #: Soft rules: symbols a word, duplicate lines a line, and the range of the mean word length.
@@ -83,5 +83,5 @@ def good(docs: DataFrame, text_col: str = "text", host_col: str = "source", limi
     text = F.when(~F.col("base_failed"), F.col(names[text_col])).alias(names[text_col])
     flagged = materialise(rows.select(*(text if c == text_col else n for c, n in names.items()), "base_failed", "soft_failed"))
     bad = hosts(flagged.withColumnRenamed(names[host_col], "host"), limit).filter("bad").select(F.col("host").alias("h"))
-    left = flagged.filter("NOT base_failed").join(bad, F.col("soft_failed") & F.col(names[host_col]).eqNullSafe(F.col("h")), "left_anti")
+    left = flagged.filter("NOT base_failed").join(small(bad), F.col("soft_failed") & F.col(names[host_col]).eqNullSafe(F.col("h")), "left_anti")
     return left.select(*(F.col(n).alias(c) for c, n in names.items()))
