@@ -8,7 +8,6 @@ longer than a block is a block of its own: texts are never cut.
 from __future__ import annotations
 
 import ctypes
-import ctypes.util
 import functools
 
 import numpy as np
@@ -37,8 +36,7 @@ def lean(run):
             yield from run(batches)
         finally:
             pa.default_memory_pool().release_unused()
-            if name := ctypes.util.find_library("c"):
-                getattr(ctypes.CDLL(name), "malloc_trim", lambda _: 0)(0)
+            getattr(ctypes.CDLL(None), "malloc_trim", lambda _: 0)(0)  # of the C library that is loaded already, where it has it
 
     return wrapped
 

@@ -24,8 +24,8 @@ from pyspark.sql import DataFrame
 from graphagg.llm.base import binary, lean
 
 LEAF = 256
-#: Words that a worker remembers; beyond that it starts anew, which costs time only.
-REMEMBERED = 400_000
+#: Words that a worker remembers in each of two generations; those of the older one that aren't met again are forgotten.
+REMEMBERED = 125_000
 #: Letters below are composed and lower-cased alike everywhere (Latin, with its extensions A and B).
 LATIN = "\u0250"
 #: How byte-level BPE writes bytes: visible ones as they are, the others from U+0100 on.
@@ -126,12 +126,16 @@ class Remembered(dict):
 
     def __init__(self, enc: Encoder, render, add):
         """add makes of two words' values the value of one after the other."""
-        self.enc, self.render, self.add = enc, render, add
+        self.enc, self.render, self.add, self.older = enc, render, add, {}
         self.split = split_words if enc.simple else bytes.split
 
     def __missing__(self, word: bytes):
         if len(self) >= REMEMBERED:
+            self.older = dict(self)
             self.clear()
+        if (out := self.older.get(word)) is not None:
+            self[word] = out
+            return out
         core = word.rstrip(MARKS) if self.enc.simple else word
         if core and len(core) < len(word) <= self.enc.leaf and (text := core.decode("utf-8")).isalpha() and max(text) < LATIN and text.lower().isalpha():
             again = core in self
