@@ -7,13 +7,18 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.pandas.types import to_arrow_type
+from pyspark.sql.types import IntegerType, StructField, StructType
 
-from graphagg.accum.types import Feed, Sum
+from graphagg.accum.types import Feed, Max, Min, Sum
 from graphagg.lineage import materialise
 
 MU = "__mu"
+#: Partial states that a task of the single pass holds at most before it hands them on.
+PARTIALS = 200_000
 
 
 def compress(bindings: DataFrame, names: list[str]) -> DataFrame:
@@ -38,7 +43,8 @@ def accumulate(bindings: DataFrame, feeds: list[Feed], lets: dict[str, Column] |
 
     shared: the narrow projection of the bindings is written once and aggregated per key. lattice: sums are first taken over
     all keys together, which every state is then rolled up from. tagged: each binding becomes a row per key, and a single
-    aggregate by (tag, key) makes all states (sums only).
+    aggregate by (tag, key) makes all states (sums only). arrow: one pass over the bindings in which each task keeps partial
+    states of all accumulators (sums, minima, maxima).
     """
     rows = bindings.filter(where) if where else bindings
     for name, value in (lets or {}).items():
@@ -47,6 +53,8 @@ def accumulate(bindings: DataFrame, feeds: list[Feed], lets: dict[str, Column] |
     keys = list(dict.fromkeys(f.key for f in feeds))
     values = {f.name: f.value for f in feeds}
     narrow = rows.select(*sorted({k for key in keys for k in key}), *(v.alias(f"in_{n}") for n, v in values.items()), mu.alias(MU), *(f.acc.order_by for f in feeds if getattr(f.acc, "order_by", "")))
+    if strategy == "arrow":
+        return single_pass(narrow, feeds, keys)
     if strategy != "shared" and not all(isinstance(f.acc, Sum) for f in feeds):
         raise ValueError(f"strategy {strategy} takes sums only")
     if strategy == "tagged":
@@ -67,6 +75,52 @@ def accumulate(bindings: DataFrame, feeds: list[Feed], lets: dict[str, Column] |
     return {key: base.groupBy(*key).agg(*(f.acc.fold(F.col(f"in_{f.name}"), F.col(MU)).alias(f.name) for f in feeds if f.key == key)) for key in keys}
 
 
+def single_pass(narrow: DataFrame, feeds: list[Feed], keys: list[tuple[str, ...]], most: int = PARTIALS) -> dict[tuple[str, ...], DataFrame]:
+    """The states of all keys from one pass: partial states per task, handed on whenever more than `most` are held, then
+    merged by key. Partial states of keys with many distinct values are as many as the rows, like those of any partial aggregate."""
+    merge = {Sum: ("sum", F.sum), Min: ("min", F.min), Max: ("max", F.max)}
+    if unknown := [f.name for f in feeds if type(f.acc) not in merge]:
+        raise ValueError(f"the single pass takes sums, minima and maxima only, not {unknown}")
+    rows = narrow.select(*(c for c in narrow.columns if not c.startswith("in_") and c != MU), *((F.col(f"in_{f.name}") * F.col(MU) if isinstance(f.acc, Sum) else F.col(f"in_{f.name}")).alias(f"in_{f.name}") for f in feeds))
+    finest = sorted({k for key in keys for k in key})
+    # a sum has the type that Spark gives it; a task's partial sum is one, too
+    types = rows.agg(*(merge[type(f.acc)][1](f"in_{f.name}").alias(f.name) for f in feeds)).schema
+    fields = [StructField("__tag", IntegerType()), *(StructField(k, rows.schema[k].dataType) for k in finest), *(StructField(f.name, types[f.name].dataType) for f in feeds)]
+    schema = StructType(fields)
+    target = pa.schema([pa.field(f.name, to_arrow_type(f.dataType)) for f in fields])
+    how = {f.name: merge[type(f.acc)][0] for f in feeds}
+    own = {key: [f.name for f in feeds if f.key == key] for key in keys}
+
+    def folded(table: pa.Table, key: tuple[str, ...], given: str) -> pa.Table:
+        got = table.group_by(list(key)).aggregate([(given + n, how[n]) for n in own[key]])
+        names = [*key, *own[key]]
+        return got.select([*key, *(f"{given}{n}_{how[n]}" for n in own[key])]).rename_columns(names)
+
+    def run(batches):
+        held = {key: [] for key in keys}
+
+        def handed_on(i: int, key: tuple[str, ...]):
+            for batch in pa.concat_tables(held[key], promote_options="permissive").combine_chunks().to_batches():
+                have = {n: batch.column(n) for n in batch.schema.names}
+                yield pa.RecordBatch.from_arrays([pa.array([i] * len(batch), pa.int32()) if f.name == "__tag" else have[f.name].cast(f.type) if f.name in have else pa.nulls(len(batch), f.type) for f in target], schema=target)
+            held[key] = []
+
+        for batch in batches:
+            table = pa.Table.from_batches([batch])
+            for i, key in enumerate(keys):
+                held[key].append(folded(table, key, "in_"))
+                if sum(map(len, held[key])) > most:
+                    held[key] = [folded(pa.concat_tables(held[key], promote_options="permissive"), key, "")]
+                    if 2 * len(held[key][0]) > most:
+                        yield from handed_on(i, key)
+        for i, key in enumerate(keys):
+            if held[key]:
+                yield from handed_on(i, key)
+
+    parts = materialise(rows.mapInArrow(run, schema))
+    return {key: parts.filter(F.col("__tag") == i).groupBy(*key).agg(*(merge[type(f.acc)][1](f.name).alias(f.name) for f in feeds if f.key == key)) for i, key in enumerate(keys)}
+
+
 def post_accumulate(state: DataFrame, assign: list[tuple[str, Column]]) -> DataFrame:
     """Statements in order over one row per vertex; a later one sees earlier assignments, and `<name>__prev` the old values."""
     for name, _ in assign:

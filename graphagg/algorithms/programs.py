@@ -104,8 +104,9 @@ def max_per_vertex(spark: SparkSession, sf_dir: str) -> DataFrame:
     return accumulate(bought(spark, sf_dir), [Feed("v", Max(), F.col("quantity"), ("src",))])["src",]
 
 
-def client_loop(edges: DataFrame, passes: int, damping: float = 0.85, most: int = 1_000_000) -> DataFrame:
-    """G12, a baseline: PageRank whose state leaves the engine after each pass. Refuses more than `most` vertices."""
+def client_loop(edges: DataFrame, passes: int, damping: float = 0.85, most: int = 1_000_000, log: list | None = None) -> DataFrame:
+    """G12, a baseline: PageRank whose state leaves the engine after each pass. Refuses more than `most` vertices. log gets
+    the rows (sent, received) of each pass."""
     spark = edges.sparkSession
     degree = edges.groupBy("src").agg(F.count(F.lit(1)).alias("deg"))
     state = [(r[0], 1.0) for r in degree.select("src").limit(most + 1).collect()]
@@ -114,5 +115,8 @@ def client_loop(edges: DataFrame, passes: int, damping: float = 0.85, most: int
     for _ in range(passes):
         s = spark.createDataFrame(state, "src long, score double")
         got = edges.join(s, "src").join(degree, "src").groupBy(F.col("dst").alias("src")).agg(F.sum(F.col("score") / F.col("deg")).alias("got"))
+        sent = len(state)
         state = [(r[0], 1 - damping + damping * (r[1] or 0.0)) for r in s.select("src").join(got, "src", "left").collect()]
+        if log is not None:
+            log.append((sent, len(state)))
     return spark.createDataFrame(state, "vid long, score double").select("vid", F.round("score", 6).alias("score"))

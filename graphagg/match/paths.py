@@ -38,8 +38,12 @@ def count_shortest(graph: Graph, path, sources: DataFrame, max_levels: int | Non
 
 
 def _joins(steps: DataFrame, dfa: Dfa, sources: DataFrame, max_levels: int | None) -> DataFrame:
-    spark = sources.sparkSession
-    steps = materialise(steps.join(_delta(spark, dfa), "sym").select("src", "dst", "q", "q2"))
+    return count_product(steps.join(_delta(sources.sparkSession, dfa), "sym").select("src", "dst", "q", "q2"), dfa, sources, max_levels)
+
+
+def count_product(steps: DataFrame, dfa: Dfa, sources: DataFrame, max_levels: int | None = None) -> DataFrame:
+    """The kernel of joins over steps (src, dst, q, q2) of the product of graph and automaton."""
+    steps = materialise(steps)
     front = materialise(sources.select("s", F.col("s").alias("v"), F.lit(dfa.start).alias("q"), F.lit(0).alias("dist"), F.lit(1).cast("long").alias("mu")))
     seen, level = front, 0
     while not front.isEmpty() and (max_levels is None or level < max_levels):

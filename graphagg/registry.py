@@ -11,9 +11,12 @@ from graphagg.accum.types import Feed
 from graphagg.algorithms import programs as Z
 from graphagg.algorithms.wcc import components
 from graphagg.graph import Graph, bought, diamonds, follows, knows, literal, read
+from graphagg.match.meeting import count_pair, count_to_targets
 from graphagg.match.paths import any_shortest, bind_edge, count_shortest, enumerate_paths, flavours, walks
 from graphagg.operators.relational import OPERATORS
 from graphagg.streaming.events import STREAMS
+from graphagg.text import Library
+from graphagg.measures import aggregate_evaluations
 from graphagg.workloads import groupings as G
 from graphagg.workloads import social
 
@@ -39,7 +42,7 @@ _REV = {
 }
 for _k, _sql in _REV.items():
     query(f"z1_rev_{'per_' if _k != 'total' else ''}{_k}", _sql)(lambda s, d, k=_k: Z.revenue(s, d)[k])
-for _st in ("shared", "tagged", "lattice"):
+for _st in ("shared", "tagged", "lattice", "arrow"):
     query(f"g1_{_st}", _REV["part"])(lambda s, d, st=_st: Z.revenue(s, d, strategy=st)["part"])
 
 query("z2_recommend", f"WITH {V.LIKES}, lc AS (SELECT src, ln(1 + count(*)) AS lc FROM likes WHERE src <> 0 AND dst IN (SELECT dst FROM likes WHERE src = 0) GROUP BY src) SELECT dst AS p_partkey, round(sum(lc), 6) AS rank FROM likes JOIN lc USING (src) GROUP BY dst ORDER BY rank DESC, p_partkey LIMIT 10")(lambda s, d: Z.recommend(s, d))
@@ -106,6 +109,8 @@ def _counts_sql(n: int, tail: str) -> str:
 _ALL = "SELECT b.s, b.t, CAST(b.dist AS INTEGER) AS dist, w.mu FROM best b JOIN w ON w.s = b.s AND w.t = b.t AND w.h = b.dist"
 query("w11_source", _counts_sql(1, _ALL))(lambda s, d: count_shortest(_friend_graph(s, d), "Knows*1..3", _sources(s, d, 1)))
 query("w11_sources", _counts_sql(20, _ALL))(lambda s, d: count_shortest(_friend_graph(s, d), "Knows*1..3", _sources(s, d, 20)))
+query("r14_meeting", _pow(30) + " WHERE n = 30")(lambda s, d: _hubs(count_pair(diamonds(s, d), "E>*", 0, 90)))
+query("r14_pruned", _counts_sql(20, _ALL + " WHERE b.t = 7"))(lambda s, d: count_to_targets(_friend_graph(s, d), "Knows*1..3", _sources(s, d, 20), s.createDataFrame([(7,)], "t long")))
 query("w11_source_joins", _counts_sql(1, _ALL))(lambda s, d: count_shortest(_friend_graph(s, d), "Knows*1..3", _sources(s, d, 1), kernel="joins"))
 query("l2_pair", _counts_sql(1, _ALL + " WHERE b.t = 7"))(lambda s, d: count_shortest(_friend_graph(s, d), "Knows*1..3", _sources(s, d, 1)).filter("t = 7"))
 query("l5_exists", _counts_sql(5, "SELECT s, t, true AS found FROM best WHERE t < 50"))(lambda s, d: count_shortest(_friend_graph(s, d), "Knows*1..3", _sources(s, d, 5), counted=False).filter("t < 50").select("s", "t", F.lit(True).alias("found")))
@@ -222,6 +227,45 @@ query("c1_script_while", "SELECT 5 AS n")(lambda s, d: s.sql("BEGIN DECLARE n IN
 query("c2_recursive_cte", "SELECT CAST(i AS INTEGER) AS n, CAST(pow(2, i) AS BIGINT) AS c FROM range(11) AS r(i)")(lambda s, d: s.sql("WITH RECURSIVE r(n, c) AS (SELECT 0, CAST(1 AS BIGINT) UNION ALL SELECT n + 1, c * 2 FROM r WHERE n < 10) SELECT n, c FROM r"))
 query("z9_sample_path", f"WITH {V.FOLLOWS}, {V.KNOWS} SELECT '0,' || min(dst) AS path FROM k WHERE src = 0")(lambda s, d: any_shortest(_friend_graph(s, d), "Knows", _sources(s, d, 1), 1).orderBy("t").limit(1).select(F.array_join("path", ",").alias("path")))
 
+# Named queries as text
+LIBRARY = Library()
+LIBRARY.define("""
+query top_parts(category = 'PROMO', k = 5) {
+  from bought join part on dst = p_partkey;
+  where p_type = $category;
+  let price = cast(quantity AS decimal(18,2)) * cast(p_retailprice AS decimal(18,2)) * (1 - cast(discount AS decimal(18,2)));
+  acc rev = sum(cast(price AS decimal(28,6))) per dst;
+  acc matches = sum(1L);
+  acc revenue = sum(cast(price AS decimal(28,6)));
+  print matches, round(cast(revenue AS double), 4) AS revenue to total;
+  return dst AS p_partkey, round(cast(rev AS double), 4) AS rev per dst order rev desc, dst limit 5;
+}
+""")
+LIBRARY.define("""
+query followed(hops = 1) {
+  match Follows>*1..2 from seeds.s;
+  where dist <= $hops and t <> s;
+  acc paths = sum(1L) per t;
+  post t : twice = paths * 2;
+  return t, paths, twice per t;
+}
+""")
+_text = lambda s, d, name, out="return", **args: LIBRARY.run(name, {"bought": bought(s, d), "part": read(s, d, "part"), "seeds": _sources(s, d, 1)}, Graph({"Follows": follows(s, d)}), **args)[out]
+query("b16_named_total", f"WITH {V.PROMO} SELECT CAST(count(*) AS BIGINT) AS matches, round(CAST(sum(price) AS DOUBLE), 4) AS revenue FROM m")(lambda s, d: _text(s, d, "top_parts", "total"))
+query("b17_text_top", f"WITH {V.PROMO} SELECT dst AS p_partkey, round(CAST(sum(price) AS DOUBLE), 4) AS rev FROM m GROUP BY 1 ORDER BY sum(price) DESC, dst LIMIT 5")(lambda s, d: _text(s, d, "top_parts"))
+query("b17_text_match", f"WITH {V.FOLLOWS} SELECT dst AS t, count(*) AS paths, CAST(count(*) * 2 AS BIGINT) AS twice FROM follows WHERE src = 0 AND dst <> 0 GROUP BY dst")(lambda s, d: _text(s, d, "followed", hops=1))
+
+
+def _crossed(s, d):
+    """Rows that cross the client's border in a pass of the client loop."""
+    log: list = []
+    Z.client_loop(follows(s, d), 2, log=log)
+    return s.createDataFrame([(i, *x) for i, x in enumerate(log)], "pass int, sent long, received long")
+
+
+query("m10_rows_crossing", f"WITH {V.FOLLOWS}, n AS (SELECT count(DISTINCT src) AS n FROM follows) SELECT CAST(i AS INTEGER) AS pass, n AS sent, n AS received FROM n, range(2) AS r(i)")(_crossed)
+query("m7_aggregate_evaluations", "SELECT CAST(8 AS BIGINT) AS wanted, CAST(24 AS BIGINT) AS computed")(lambda s, d: s.createDataFrame([aggregate_evaluations({("year",): len(G.HEAPS), ("city", "browser", "year", "month", "length"): 1, ("city", "gender", "browser", "year", "month"): 1})], "wanted long, computed long"))
+
 for _name, (_f, _sql) in {**OPERATORS, **STREAMS}.items():
     query(_name, _sql)(_f)
 
