@@ -24,6 +24,9 @@ from graphagg.llm.base import blocks, lean, materialise, spaced, words
 
 SEED = 42
 SHINGLE, DISTANCE, MOST = 3, 3, 1000
+#: Fingerprints that a task deals out to the tables, at about 70 rows each: few while the session's shuffle partitions
+#: suffice for that, else many.
+FEW, MANY = 10_000, 1_000_000
 #: Fixed values of the published XXH64 algorithm.
 P1, P2, P3, P4, P5 = (np.uint64(x) for x in (11400714785074694791, 14029467366897019727, 1609587929392839161, 9650029242287828579, 2870177450012600261))
 #: The segments, as (lowest bit, bits).
@@ -189,7 +192,11 @@ def links(fps: DataFrame, distance: int = DISTANCE, most: int = MOST) -> DataFra
             pairs = np.array(out, np.uint64).reshape(-1, 2).view(np.int64)
             yield pa.RecordBatch.from_arrays([pa.array(np.ascontiguousarray(pairs[:, 0])), pa.array(np.ascontiguousarray(pairs[:, 1]))], ["src", "dst"])
 
-    rows, found = _tables(fps), None
+    fps = materialise(fps)
+    n = fps.count()
+    # by their bytes they would be few tasks
+    tasks = max(1, n // MANY, min(n // FEW, int(fps.sparkSession.conf.get("spark.sql.shuffle.partitions"))))
+    rows, found = _tables(fps.repartition(tasks, "fp")), None
     for level in range(4):
         counts = rows.groupBy("bucket").agg(F.count(F.lit(1)).alias("__n")).filter("__n > 1")
         # a bucket with one side only has nothing to compare; the forest is then empty
