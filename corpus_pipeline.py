@@ -1,4 +1,4 @@
-"""The corpus pipeline: host-level quality rules, site-relative line dedup, SimHash near-dedup, secret masking, packing.
+"""The corpus pipeline: host-level quality rules, site-relative line dedup, near-dedup, secret masking, packing.
 
 Each stage works on all that its predecessor kept and returns the columns of documents; the last returns packed pieces.
 """
@@ -7,9 +7,8 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
-from pyspark.sql.window import Window
 
-from graphagg.llm import lines, packing, quality, secrets, simhash
+from graphagg.llm import lines, near, packing, quality, secrets
 from graphagg.llm.base import materialise
 from graphagg.llm.queries import tokenizer
 
@@ -23,9 +22,9 @@ def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of each group of near-duplicates the document with the smallest id stays; shingles of five words here."""
-    groups = simhash.near_duplicates(docs, shingle=5)
-    kept = groups.filter("doc_id = component_id").select("doc_id").distinct()
+    """Of each group of documents with a similarity of five-word shingles of 0.8 or more one row stays, that of the smallest id."""
+    rows = docs.select(F.col("doc_id").alias("id"), F.xxhash64(*docs.columns).alias("row"), "text")
+    kept = near.groups(rows).groupBy("component").agg(F.min("id").alias("doc_id")).select("doc_id")
     return docs.join(materialise(kept), "doc_id", "left_semi").dropDuplicates(["doc_id"]).select(*docs.columns)
 
 
