@@ -6,7 +6,6 @@ Each stage works on all that its predecessor kept and returns the columns of doc
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import functions as F
 
 from graphagg.llm import lines, near, packing, quality, secrets
 from graphagg.llm.base import materialise
@@ -23,9 +22,7 @@ def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Of each group of documents with a similarity of five-word shingles of 0.8 or more one row stays, that of the smallest id."""
-    rows = docs.select(F.col("doc_id").alias("id"), F.xxhash64(*docs.columns).alias("row"), "text")
-    kept = near.groups(rows).groupBy("component").agg(F.min("id").alias("doc_id")).select("doc_id")
-    return docs.join(materialise(kept), "doc_id", "left_semi").dropDuplicates(["doc_id"]).select(*docs.columns)
+    return near.one_of_each(docs)
 
 
 def secret_scan(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

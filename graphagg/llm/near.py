@@ -182,3 +182,13 @@ def groups(rows: DataFrame, shingle: int = SHINGLE) -> DataFrame:
     joined = materialise(components(links))
     return described.select("id", "row", "node").join(joined, "node", "left").select("id", "row", F.coalesce("component", "node").alias("component"))
 
+
+def one_of_each(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = SHINGLE) -> DataFrame:
+    """Of each group the row with the smallest id, all columns: null ids come last, and rows of equal ids in the order of a hash
+    of all their columns."""
+    row = F.xxhash64(*docs.columns)
+    rows = docs.select(F.col(id_col).alias("id"), row.alias("row"), F.col(text_col).alias("text"))
+    best = groups(rows, shingle).groupBy("component").agg(F.min(F.struct(F.col("id").isNull().alias("none"), "id", "row")).alias("best"))
+    kept = materialise(best.select(F.col("best.row").alias("own")))
+    hidden = docs.select(row.alias("own"), *(F.col(c).alias(f"c{i}") for i, c in enumerate(docs.columns)))
+    return hidden.join(kept, "own", "left_semi").dropDuplicates(["own"]).select(*(F.col(f"c{i}").alias(c) for i, c in enumerate(docs.columns)))

@@ -5,7 +5,7 @@ import random
 import re
 
 import corpus_pipeline
-from tests.llm.test_operators import SCHEMA, SF
+from tests.llm.test_operators import SCHEMA, SF, awkward
 
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
 
@@ -71,3 +71,17 @@ def test_given_documents(spark):
     want = {min(given[k].doc_id for k in g) for g in groups_of([r.text for r in given])}
     kept = [r.doc_id for r in corpus_pipeline.near_dedup(spark, rows, SF).collect()]
     assert set(kept) == want and len(kept) == len(want)
+
+
+def test_rows_without_id_and_repeated_ids(spark):
+    rows = awkward()
+    texts = [f"only here {k} " + " ".join(f"u{k}x{j}" for j in range(60)) for k in range(4)]
+    rows += [(None, texts[0], "en", "s1", 0, "k", 1), (5, texts[1], "en", "s1", 0, "k", 1), (5, texts[2], "en", "s1", 0, "k", 1), (None, texts[3], None, None, 0, "k", 1), (None, texts[3], None, None, 0, "k", 1)]
+    kept = corpus_pipeline.near_dedup(spark, spark.createDataFrame(rows, SCHEMA).repartition(3), SF).collect()
+    left = collections.Counter()
+    for group in groups_of([r[1] for r in rows]):
+        ids = {rows[k][0] for k in group}
+        own = [r for r in kept if r.text in {rows[k][1] for k in group}]
+        assert len(own) == 1 and own[0].doc_id == min((i for i in ids if i is not None), default=None)
+        left[own[0].text] += 1
+    assert len(kept) == sum(left.values()) and all(left[t] == 1 for t in texts)
