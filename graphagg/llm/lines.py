@@ -1,9 +1,12 @@
 """Line dedup by site-relative frequency, in DataFrame functions.
 
-The share of a line is the number of its host's pages that have it, over all pages of the host. Lines whose share is
-above `ratio`, on `least` pages or more, are the host's boilerplate and go from all its pages. A host has at most
-(mean lines a page) / ratio such lines, so its list is short however many pages it has, and pages are joined with
-the list of their host.
+The share of a line is the number of its host's pages that have it, over all pages of the host. Of the lines on `least`
+pages or more, the host's boilerplate, which goes from all its pages, are those whose share is above `ratio`, and those
+whose share stands out from the host's common lines: these are on one page of a hundred or more, and ordinary ones get rarer
+by a constant factor with each step of the share, at the rate of the host's other common lines. A line stands out if fewer
+than `CHANCE` lines of its share or above are to be expected of them. Shares don't depend on how many pages a host has.
+A host has at most (mean lines a page) / COMMON common lines, so its list is short however many pages it has, and pages
+are joined with the list of their host.
 
 Lines are compared trimmed; blank lines are no lines and stay. A null text has no lines and stays null, but its row counts
 as a page. Null hosts are one host. Repeated rows are pages of their own.
@@ -17,6 +20,8 @@ from pyspark.sql import functions as F
 from graphagg.llm.base import materialise
 
 RATIO, LEAST = 0.2, 10
+#: The share from which on lines are common, and how many ordinary lines of a share are to be expected where one stands out.
+COMMON, CHANCE = 0.01, 0.05
 
 
 def host_of(url: Column) -> Column:
@@ -32,9 +37,17 @@ def boilerplate(docs: DataFrame, host: Column, text_col: str = "text", ratio: fl
     """(host, line, pages, total): hashes of the lines to drop."""
     rows = docs.select(host.alias("host"), F.col(text_col).alias("text"))
     own = F.array_distinct(F.transform(F.filter(F.split("text", "\n"), lambda x: F.trim(x) != ""), _hash))
-    pages = rows.select("host", F.explode(own).alias("line")).groupBy("host", "line").agg(F.count(F.lit(1)).alias("pages")).filter(F.col("pages") >= least)
+    pages = rows.select("host", F.explode(own).alias("line")).groupBy("host", "line").agg(F.count(F.lit(1)).alias("pages"))
     totals = rows.groupBy(F.col("host").alias("h")).agg(F.count(F.lit(1)).alias("total"))
-    return pages.join(totals, F.col("host").eqNullSafe(F.col("h"))).filter(F.col("pages") > ratio * F.col("total")).select("host", "line", "pages", "total")
+    common = pages.join(totals, F.col("host").eqNullSafe(F.col("h"))).filter(F.col("pages") >= COMMON * F.col("total"))
+    several = F.collect_list(F.when(F.col("pages") >= least, F.struct("line", "pages")))
+    by_host = common.groupBy("host", "total").agg(F.count(F.lit(1)).alias("n"), F.sum("pages").alias("sum"), several.alias("several"))
+    each = by_host.select("host", "total", "n", "sum", F.inline("several"))
+    # the mean excess of the other common lines, in pages; of one page at least
+    excess = F.greatest((F.col("sum") - F.col("pages")) / F.greatest(F.col("n") - 1, F.lit(1)) - COMMON * F.col("total"), F.lit(1.0))
+    expected = (F.col("n") - 1) * F.exp((COMMON * F.col("total") - F.col("pages")) / excess)
+    stands_out = (F.col("n") > 1) & (expected < CHANCE)
+    return each.filter((F.col("pages") > ratio * F.col("total")) | stands_out).select("host", "line", "pages", "total")
 
 
 def without_boilerplate(docs: DataFrame, host: Column | None = None, text_col: str = "text", ratio: float = RATIO, least: int = LEAST, counts: bool = False) -> DataFrame:
