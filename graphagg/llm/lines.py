@@ -9,7 +9,8 @@ A host has at most (mean lines a page) / COMMON common lines, so its list is sho
 are joined with the list of their host.
 
 Lines are compared trimmed; blank lines are no lines and stay. A null text has no lines and stays null, but its row counts
-as a page. Null hosts are one host. Repeated rows are pages of their own.
+as a page. Null hosts are one host. A host's equal texts are one page, so that copies alone never make lines of their own
+boilerplate; a line that goes, goes from all of them.
 """
 
 from __future__ import annotations
@@ -37,8 +38,9 @@ def boilerplate(docs: DataFrame, host: Column, text_col: str = "text", ratio: fl
     """(host, line, pages, total): hashes of the lines to drop."""
     rows = docs.select(host.alias("host"), F.col(text_col).alias("text"))
     own = F.array_distinct(F.transform(F.filter(F.split("text", "\n"), lambda x: F.trim(x) != ""), _hash))
-    pages = rows.select("host", F.explode(own).alias("line")).groupBy("host", "line").agg(F.count(F.lit(1)).alias("pages"))
-    totals = rows.groupBy(F.col("host").alias("h")).agg(F.count(F.lit(1)).alias("total"))
+    page = F.xxhash64("text").alias("page")
+    pages = rows.select("host", page, F.explode(own).alias("line")).distinct().groupBy("host", "line").agg(F.count(F.lit(1)).alias("pages"))
+    totals = rows.select(F.col("host").alias("h"), page).distinct().groupBy("h").agg(F.count(F.lit(1)).alias("total"))
     common = pages.join(totals, F.col("host").eqNullSafe(F.col("h"))).filter(F.col("pages") >= COMMON * F.col("total"))
     several = F.collect_list(F.when(F.col("pages") >= least, F.struct("line", "pages")))
     by_host = common.groupBy("host", "total").agg(F.count(F.lit(1)).alias("n"), F.sum("pages").alias("sum"), several.alias("several"))

@@ -19,3 +19,12 @@ def test_common_line_of_a_site_goes(spark):
     df = spark.createDataFrame([(i, "\n".join(p), "h") for i, p in enumerate(pages)], ONLY)
     kept = {r.doc_id: r.text for r in lines.without_boilerplate(df).collect()}
     assert kept == {i: "\n".join(x for x in p if x != "All rights reserved") for i, p in enumerate(pages)}
+
+
+def test_copies_are_one_page(spark):
+    """A text whose copies are a third of a site keeps its lines."""
+    copied = "\n".join(f"body {k}" for k in range(6))
+    texts = [copied] * 30 + [f"menu\nown {i}" for i in range(60)]
+    df = spark.createDataFrame([(i, t, "h") for i, t in enumerate(texts)], ONLY)
+    kept = [r.text for r in lines.without_boilerplate(df).collect()]
+    assert sorted(kept) == sorted([copied] * 30 + [f"own {i}" for i in range(60)])
