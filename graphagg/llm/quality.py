@@ -3,8 +3,9 @@
 Each text gets its counts and rule failures. Failures are added up by host, and hosts' failure rates are shrunk by a
 beta prior that is fitted to all hosts by moments, so that a host of few documents isn't judged by them alone. A host
 whose shrunk rate is above `limit` is bad. A document is dropped if it fails a base rule, or if it fails one of the
-softer rules and its host is bad: what a document of a good host does is taken for style. A clean document stays,
-whatever its host.
+softer rules and its host is bad, or if it fails one by so much that the excess (the measure over the bound) times its host's
+rate over the prior's mean is above `GROSS`: what a document of a good host does mildly is taken for style, a worse host
+has less room, and gross junk is junk on any host of a usual rate. A clean document stays, whatever its host.
 
 Null text has no words and fails. Null hosts count as one host. Repeated rows count and are judged each on its own.
 """
@@ -20,6 +21,8 @@ LEAST_WORDS, REPEATED_PERCENT = 50, 50
 #: Soft rules: symbols a word, duplicate lines a line, and the range of the mean word length.
 SYMBOLS, DUPLICATES, SHORT, LONG = 0.1, 0.3, 2.0, 12.0
 LIMIT = 0.3
+#: How far beyond a soft bound a document of a host of the mean rate may be: twice.
+GROSS = 2.0
 
 
 def counts(docs: DataFrame, *keys, text_col: str = "text") -> DataFrame:
@@ -51,11 +54,13 @@ def counts(docs: DataFrame, *keys, text_col: str = "text") -> DataFrame:
     base = (F.col("n_words") < LEAST_WORDS) | (100 * F.col("n_repeat_words") > REPEATED_PERCENT * F.col("n_words"))
     mean = F.col("word_chars") / F.col("n_words")
     soft = (F.col("n_symbols") > SYMBOLS * F.col("n_words")) | (F.col("n_dup_lines") > DUPLICATES * F.col("n_lines")) | ~mean.between(SHORT, LONG)
+    e = e.withColumn("excess", F.when(F.col("n_words") > 0, F.greatest(F.col("n_symbols") / (SYMBOLS * F.col("n_words")), F.col("n_dup_lines") / (DUPLICATES * F.greatest(F.col("n_lines"), F.lit(1))), F.lit(SHORT) / mean, mean / LONG)))
     return e.withColumn("base_failed", base).withColumn("soft_failed", F.when(F.col("n_words") > 0, soft).otherwise(F.lit(True)))
 
 
 def hosts(judged: DataFrame, limit: float = LIMIT) -> DataFrame:
-    """(host, n, failed, rate, bad): rate is shrunk by the beta prior of all hosts' rates."""
+    """(host, n, failed, rate, bad, most): rate is shrunk by the beta prior of all hosts' rates; most is the excess that the
+    host's documents may have."""
     fails = F.sum((F.col("base_failed") | F.col("soft_failed")).cast("long"))
     by_host = judged.groupBy("host").agg(F.count(F.lit(1)).alias("n"), fails.alias("failed"))
     rate = F.col("failed") / F.col("n")
@@ -64,24 +69,26 @@ def hosts(judged: DataFrame, limit: float = LIMIT) -> DataFrame:
     weight = F.when(F.col("v") > 0, F.greatest(F.lit(1.0), F.col("m") * (1 - F.col("m")) / F.col("v") - 1)).otherwise(F.lit(1000.0))
     prior = prior.select("m", F.least(F.lit(1000.0), weight).alias("weight"))
     shrunk = (F.col("failed") + F.col("m") * F.col("weight")) / (F.col("n") + F.col("weight"))
-    return by_host.crossJoin(F.broadcast(prior)).select("host", "n", "failed", shrunk.alias("rate"), (shrunk > limit).alias("bad"))
+    return by_host.crossJoin(F.broadcast(prior)).select("host", "n", "failed", shrunk.alias("rate"), (shrunk > limit).alias("bad"), F.when(shrunk > limit, 0.0).when(shrunk > 0, GROSS * F.col("m") / shrunk).alias("most"))
 
 
 def judge(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", host_col: str = "source", limit: float = LIMIT) -> DataFrame:
     """Per row of docs: id_col, the counts, base_failed, soft_failed, host_rate and kept."""
     judged = materialise(counts(docs, F.col(id_col), F.col(host_col), text_col=text_col).withColumnsRenamed({"k0": "id", "k1": "host"}))
-    known = hosts(judged, limit).select(F.col("host").alias("h"), F.round("rate", 9).alias("host_rate"), "bad")
+    known = hosts(judged, limit).select(F.col("host").alias("h"), F.round("rate", 9).alias("host_rate"), "most")
     both = judged.join(known, F.col("host").eqNullSafe(F.col("h")), "left")
-    return both.withColumn("kept", ~F.col("base_failed") & ~(F.col("soft_failed") & F.col("bad"))).select(F.col("id").alias(id_col), "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "soft_failed", "host_rate", "kept")
+    return both.withColumn("kept", ~F.col("base_failed") & ~(F.col("soft_failed") & (F.col("excess") > F.col("most")))).select(F.col("id").alias(id_col), "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "soft_failed", "host_rate", "kept")
 
 
 def good(docs: DataFrame, text_col: str = "text", host_col: str = "source", limit: float = LIMIT) -> DataFrame:
     """The rows of docs that are kept, all columns. They are written once beside their flags (without the texts of base
-    failures), from which hosts are counted, and read again to meet their host's verdict: no text is shuffled."""
+    failures), from which hosts are counted, and read again to meet their host's verdict: no text of a clean document is shuffled."""
     names = {c: f"k{i}" for i, c in enumerate(docs.columns)}
     rows = counts(docs, *(F.col(c) for c in docs.columns), text_col=text_col)
     text = F.when(~F.col("base_failed"), F.col(names[text_col])).alias(names[text_col])
-    flagged = materialise(rows.select(*(text if c == text_col else n for c, n in names.items()), "base_failed", "soft_failed"))
-    bad = hosts(flagged.withColumnRenamed(names[host_col], "host"), limit).filter("bad").select(F.col("host").alias("h"))
-    left = flagged.filter("NOT base_failed").join(small(bad), F.col("soft_failed") & F.col(names[host_col]).eqNullSafe(F.col("h")), "left_anti")
+    flagged = materialise(rows.select(*(text if c == text_col else n for c, n in names.items()), "base_failed", "soft_failed", "excess"))
+    known = hosts(flagged.withColumnRenamed(names[host_col], "host"), limit).select(F.col("host").alias("h"), "most")
+    left = flagged.filter("NOT base_failed")
+    soft = left.filter("soft_failed").join(small(known), F.col(names[host_col]).eqNullSafe(F.col("h")) & (F.col("excess") > F.col("most")), "left_anti")
+    left = left.filter("NOT soft_failed").union(soft)
     return left.select(*(F.col(n).alias(c) for c, n in names.items()))
