@@ -86,6 +86,8 @@ def sssp(edges: DataFrame, source: int, weight: Column | None = None, max_rounds
         if front.isEmpty():
             break
         best = materialise(best.union(front).groupBy("vid").agg(F.min("dist").alias("dist")))
+    else:
+        raise RuntimeError(f"distances still fall after {max_rounds} rounds")
     return best
 
 
