@@ -19,7 +19,7 @@ def components(edges: DataFrame, src: str = "src", dst: str = "dst", max_rounds:
     pairs = pairs.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct()
     links, before = materialise(pairs), None
     for _ in range(max_rounds):
-        links = materialise(_small_star(_large_star(links)))
+        links = materialise(_small_star(_large_star(links)), old=links)
         now = links.agg(F.count(F.lit(1)), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
         if now == before:
             break

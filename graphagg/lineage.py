@@ -2,26 +2,58 @@
 
 from __future__ import annotations
 
+import contextlib
 import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 
+#: A runtime setting: what a statement shuffled is removed when it ends, not when the driver's garbage is collected.
+CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that all executors share; one of our own only where the cluster names none."""
+    """The folder that all executors share. Only where everything is one machine, as in tests, is there one of our own."""
     where = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir", None)
     if not where:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("spark.checkpoint.dir must name a folder that all executors share")
         where = "file://" + tempfile.mkdtemp(prefix="graphagg-")
         spark.conf.set("spark.checkpoint.dir", where)
     return where
 
 
-def materialise(df: DataFrame) -> DataFrame:
-    """Writes df to the shared folder and reads it back. What was shuffled for it is then free to go, which the
-    collection at the end lets Spark's cleaner see at once."""
+@contextlib.contextmanager
+def _cleaned_up(spark: SparkSession):
+    before = spark.conf.get(CLEANUP, None)
+    spark.conf.set(CLEANUP, "true")
+    try:
+        yield
+    finally:
+        if before is None:
+            spark.conf.unset(CLEANUP)
+        else:
+            spark.conf.set(CLEANUP, before)
+
+
+def materialise(df: DataFrame, old: DataFrame | None = None) -> DataFrame:
+    """Writes df to the shared folder and reads it back; what was shuffled for it is removed. old: an earlier
+    materialised frame that nothing needs from then on."""
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/{spark.sparkContext.applicationId}/{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    spark.sparkContext._jvm.System.gc()
-    return spark.read.schema(df.schema).parquet(path)
+    with _cleaned_up(spark):
+        df.write.parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    out._materialised_at = path
+    if old is not None:
+        discard(old)
+    return out
+
+
+def discard(df: DataFrame) -> None:
+    """Removes a materialised frame's files; other frames are left alone."""
+    if path := getattr(df, "_materialised_at", None):
+        jvm, spark = df.sparkSession.sparkContext._jvm, df.sparkSession
+        where = jvm.org.apache.hadoop.fs.Path(path)
+        where.getFileSystem(spark._jsparkSession.sessionState().newHadoopConf()).delete(where, True)
+        df._materialised_at = None
