@@ -9,6 +9,7 @@ from __future__ import annotations
 
 import ctypes
 import functools
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
@@ -24,6 +25,9 @@ SPACES = r"[\x20\x09-\x0D]+"
 IS_WORD = np.ones(256, bool)
 IS_WORD[[0x20, *range(0x09, 0x0E)]] = False
 BLOCK = 1 << 18
+#: Bytes with A-Z in lower case.
+LOWER = np.arange(256, dtype=np.uint8)
+LOWER[65:91] += 32
 
 
 def lean(run):
@@ -79,26 +83,6 @@ def words(data: np.ndarray, offs: np.ndarray) -> tuple[np.ndarray, np.ndarray, n
     return start, end, np.searchsorted(start, offs)
 
 
-def powers(base: int, n: int) -> tuple[np.ndarray, np.ndarray]:
-    """base ** i and its inverse modulo 2 ** 64, for i below n."""
-    key = (base, int(n - 1).bit_length())
-    if key not in _POWERS:
-        if len(_POWERS) > 8:
-            _POWERS.clear()
-        size, inv = 1 << key[1], pow(base, -1, 1 << 64)
-        both = []
-        for b in (base, inv):
-            p = np.ones(size, np.uint64)
-            p[1:] = np.uint64(b)
-            both.append(np.multiply.accumulate(p))
-        _POWERS[key] = tuple(both)
-    up, down = _POWERS[key]
-    return up[:n], down[:n]
-
-
-_POWERS: dict = {}
-
-
 def mix(x: np.ndarray, seed: int = 0) -> np.ndarray:
     """A bijection of 64-bit words in which every input bit reaches every output bit."""
     x = x + np.uint64((0x9E3779B97F4A7C15 * (seed + 1)) % 2**64)
@@ -107,12 +91,91 @@ def mix(x: np.ndarray, seed: int = 0) -> np.ndarray:
     return x ^ (x >> np.uint64(31))
 
 
-def span_hashes(values: np.ndarray, start: np.ndarray, end: np.ndarray, base: int) -> np.ndarray:
-    """Polynomial hashes of values[start:end], from prefix sums modulo 2 ** 64, then mixed."""
-    up, down = powers(base, len(values) + 1)
-    sums = np.zeros(len(values) + 1, np.uint64)
-    np.cumsum(values * up[:-1], out=sums[1:])
-    return mix((sums[end] - sums[start]) * down[start] + (end - start).astype(np.uint64))
+#: Prime moduli of the rolling hashes: products of two residues stay below 2 ** 62.
+PRIMES = (2**31 - 1, 2**31 - 19)
+_POWERS: dict = {}
+
+
+def powers(base: int, n: int, prime: int) -> tuple[np.ndarray, np.ndarray]:
+    """base ** i and its inverse modulo a prime, for i below n."""
+    size = 1 << int(n - 1).bit_length()
+    if (base, prime) not in _POWERS or len(_POWERS[base, prime][0]) < size:
+        if len(_POWERS) > 16:
+            _POWERS.clear()
+        both = []
+        for b in (base, pow(base, -1, prime)):
+            p = np.ones(size, np.uint64)
+            have = 1
+            while have < size:
+                p[have : 2 * have] = p[:have] * np.uint64(pow(b, have, prime)) % np.uint64(prime)
+                have *= 2
+            both.append(p)
+        _POWERS[base, prime] = tuple(both)
+    up, down = _POWERS[base, prime]
+    return up[:n], down[:n]
+
+
+def span_hashes(values: np.ndarray, start: np.ndarray, end: np.ndarray, seed: int) -> np.ndarray:
+    """Hashes of values[start:end]: polynomials over two prime fields at points that the seed tells, from prefix sums, mixed."""
+    out = np.zeros(len(start), np.uint64)
+    for k, p in enumerate(PRIMES):
+        prime, base = np.uint64(p), int(mix(np.array([2 * seed + k], np.uint64))[0]) % (p - 2) + 2
+        up, down = powers(base, len(values) + 1, p)
+        sums = np.zeros(len(values) + 1, np.uint64)
+        np.cumsum(values % prime * up[:-1] % prime, out=sums[1:])
+        out = (out << np.uint64(31)) | ((sums[end] - sums[start]) % prime * down[start] % prime)
+    return mix(out ^ mix((end - start).astype(np.uint64), 1))
+
+
+def _rotl(x: np.ndarray, r: int) -> np.ndarray:
+    return (x << np.uint64(r)) | (x >> np.uint64(64 - r))
+
+
+#: Fixed values of the published XXH64 algorithm.
+P1, P2, P3, P4, P5 = (np.uint64(x) for x in (11400714785074694791, 14029467366897019727, 1609587929392839161, 9650029242287828579, 2870177450012600261))
+
+
+def xxh64(data: np.ndarray, start: np.ndarray, end: np.ndarray, seed: int = 42) -> np.ndarray:
+    """XXH64 of data[start:end] for all spans at once."""
+    padded = np.concatenate([data, np.zeros(8, np.uint8)])
+    n = len(padded) - 7
+    by8, by4 = np.ndarray((n,), "<u8", padded, strides=(1,)), np.ndarray((n,), "<u4", padded, strides=(1,))
+    length, at = end - start, start.copy()
+    h = np.full(len(start), np.uint64(seed) + P5)
+    if len(long := np.flatnonzero(length >= 32)):
+        with np.errstate(over="ignore"):
+            acc = [np.full(len(long), np.uint64((seed + x) % 2**64)) for x in (int(P1) + int(P2), int(P2), 0, -int(P1))]
+        live, left = np.arange(len(long)), length[long] // 32
+        stripe = 0
+        while len(live):
+            for k in range(4):
+                lane = by8[start[long[live]] + 32 * stripe + 8 * k]
+                acc[k][live] = _rotl(acc[k][live] + lane * P2, 31) * P1
+            stripe += 1
+            live = live[left[live] > stripe]
+        v = _rotl(acc[0], 1) + _rotl(acc[1], 7) + _rotl(acc[2], 12) + _rotl(acc[3], 18)
+        for x in acc:
+            v = (v ^ (_rotl(x * P2, 31) * P1)) * P1 + P4
+        h[long] = v
+        at[long] += 32 * left
+    h += length.astype(np.uint64)
+    live = np.flatnonzero(end - at >= 8)
+    while len(live):
+        lane = _rotl(by8[at[live]] * P2, 31) * P1
+        h[live] = _rotl(h[live] ^ lane, 27) * P1 + P4
+        at[live] += 8
+        live = live[end[live] - at[live] >= 8]
+    if len(live := np.flatnonzero(end - at >= 4)):
+        h[live] = _rotl(h[live] ^ (by4[at[live]].astype(np.uint64) * P1), 23) * P2 + P3
+        at[live] += 4
+    live = np.flatnonzero(end > at)
+    while len(live):
+        h[live] = _rotl(h[live] ^ (padded[at[live]].astype(np.uint64) * P5), 11) * P1
+        at[live] += 1
+        live = live[end[live] > at[live]]
+    h = (h ^ (h >> np.uint64(33))) * P2
+    h = (h ^ (h >> np.uint64(29))) * P3
+    return h ^ (h >> np.uint64(32))
 
 
 def spaced(data: np.ndarray, start: np.ndarray, end: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -132,3 +195,26 @@ def small(df: DataFrame, most: int = 100_000) -> DataFrame:
     """df, written and counted, and marked for broadcast if it has at most `most` (short) rows."""
     written = materialise(df)
     return F.broadcast(written) if written.count() <= most else written
+
+
+#: Keys of more rows than this may be hot; at most HOT_KEYS of them are told apart, and split over SALTS tasks each.
+HOT_ROWS, HOT_KEYS, SALTS = 100_000, 1000, 64
+
+
+def hot_join(left: DataFrame, right: DataFrame, on: list[str], n: str, salt: list[str], how: str = "inner") -> DataFrame:
+    """left joined with right (how: inner or left) on columns `on`, nulls equal. right is a written frame with one row for
+    each value of `on`; its column n, which goes, is the number of left's rows with that value (or a bound of it). Rows of
+    values that have over a thousandth of all rows are dealt out by a hash of the columns `salt`; right's rows are repeated for them."""
+    total, most = right.agg(F.coalesce(F.sum(n), F.lit(0)), F.coalesce(F.max(n), F.lit(0))).first()
+    least = max(HOT_ROWS, int(total) // HOT_KEYS)
+    marks = [f"__r{i}" for i in range(len(on))]
+    right = right.withColumnsRenamed(dict(zip(on, marks, strict=True)))
+    same = reduce(lambda a, b: a & b, (F.col(a).eqNullSafe(F.col(b)) for a, b in zip(on, marks, strict=True)))
+    if most <= least:
+        return left.join(right, same, how).drop(n, *marks)
+    hot = right.filter(F.col(n) > least).select(*(F.col(m).alias(f"{m}h") for m in marks), F.lit(True).alias("__hot"))  # HOT_KEYS rows at most
+    is_hot = reduce(lambda a, b: a & b, (F.col(a).eqNullSafe(F.col(f"{b}h")) for a, b in zip(on, marks, strict=True)))
+    left = left.join(F.broadcast(hot), is_hot, "left").withColumn("__salt", F.when(F.col("__hot"), F.pmod(F.xxhash64(*salt), F.lit(SALTS))).otherwise(F.lit(0).cast("long")))
+    salts = F.when(F.col(n) > least, F.sequence(F.lit(0).cast("long"), F.lit(SALTS - 1).cast("long"))).otherwise(F.array(F.lit(0).cast("long")))
+    right = right.withColumn("__s", F.explode(salts))
+    return left.join(right, same & (F.col("__salt") == F.col("__s")), how).drop(n, "__salt", "__s", "__hot", *marks, *(f"{m}h" for m in marks))

@@ -20,92 +20,47 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from graphagg.algorithms.wcc import components
-from graphagg.llm.base import blocks, lean, materialise, spaced, words
+from graphagg.llm.base import LOWER, blocks, lean, materialise, spaced, words, xxh64
 
-SEED = 42
 SHINGLE, DISTANCE, MOST = 3, 3, 1000
 #: Fingerprints that a task deals out to the tables, at about 70 rows each: few while the session's shuffle partitions
 #: suffice for that, else many.
 FEW, MANY = 10_000, 1_000_000
-#: Fixed values of the published XXH64 algorithm.
-P1, P2, P3, P4, P5 = (np.uint64(x) for x in (11400714785074694791, 14029467366897019727, 1609587929392839161, 9650029242287828579, 2870177450012600261))
 #: The segments, as (lowest bit, bits).
 SEGMENTS = ((0, 32), (32, 32))
 
 
-def _rotl(x: np.ndarray, r: int) -> np.ndarray:
-    return (x << np.uint64(r)) | (x >> np.uint64(64 - r))
-
-
-def xxh64(data: np.ndarray, start: np.ndarray, end: np.ndarray, seed: int = SEED) -> np.ndarray:
-    """XXH64 of data[start:end] for all spans at once."""
-    padded = np.concatenate([data, np.zeros(8, np.uint8)])
-    n = len(padded) - 7
-    by8, by4 = np.ndarray((n,), "<u8", padded, strides=(1,)), np.ndarray((n,), "<u4", padded, strides=(1,))
-    length, at = end - start, start.copy()
-    h = np.full(len(start), np.uint64(seed) + P5)
-    if len(long := np.flatnonzero(length >= 32)):
-        with np.errstate(over="ignore"):
-            acc = [np.full(len(long), np.uint64((seed + x) % 2**64)) for x in (int(P1) + int(P2), int(P2), 0, -int(P1))]
-        live, left = np.arange(len(long)), length[long] // 32
-        stripe = 0
-        while len(live):
-            for k in range(4):
-                lane = by8[start[long[live]] + 32 * stripe + 8 * k]
-                acc[k][live] = _rotl(acc[k][live] + lane * P2, 31) * P1
-            stripe += 1
-            live = live[left[live] > stripe]
-        v = _rotl(acc[0], 1) + _rotl(acc[1], 7) + _rotl(acc[2], 12) + _rotl(acc[3], 18)
-        for x in acc:
-            v = (v ^ (_rotl(x * P2, 31) * P1)) * P1 + P4
-        h[long] = v
-        at[long] += 32 * left
-    h += length.astype(np.uint64)
-    live = np.flatnonzero(end - at >= 8)
-    while len(live):
-        lane = _rotl(by8[at[live]] * P2, 31) * P1
-        h[live] = _rotl(h[live] ^ lane, 27) * P1 + P4
-        at[live] += 8
-        live = live[end[live] - at[live] >= 8]
-    if len(live := np.flatnonzero(end - at >= 4)):
-        h[live] = _rotl(h[live] ^ (by4[at[live]].astype(np.uint64) * P1), 23) * P2 + P3
-        at[live] += 4
-    live = np.flatnonzero(end > at)
-    while len(live):
-        h[live] = _rotl(h[live] ^ (padded[at[live]].astype(np.uint64) * P5), 11) * P1
-        at[live] += 1
-        live = live[end[live] > at[live]]
-    h = (h ^ (h >> np.uint64(33))) * P2
-    h = (h ^ (h >> np.uint64(29))) * P3
-    return h ^ (h >> np.uint64(32))
-
-
-_LOWER = np.arange(256, dtype=np.uint8)
-_LOWER[65:91] += 32
-
-
-def block_fingerprints(data: np.ndarray, offs: np.ndarray, shingle: int = SHINGLE) -> np.ndarray:
-    """A fingerprint for each text of a block."""
-    out = np.zeros(len(offs) - 1, np.uint64)
+def shingle_hashes(data: np.ndarray, offs: np.ndarray, shingle: int = SHINGLE) -> tuple[np.ndarray, np.ndarray]:
+    """XXH64 of all shingles of a block, text after text, and how many each text has."""
     start, end, first = words(data, offs)
-    if not len(start):
-        return out
-    line, to = spaced(_LOWER[data], start, end)
-    size = end - start
     n = np.diff(first)
     spans = np.maximum(n - shingle + 1, (n > 0).astype(n.dtype))
+    if not len(start):
+        return np.zeros(0, np.uint64), spans
+    line, to = spaced(LOWER[data], start, end)
+    size = end - start
     row = np.repeat(np.arange(len(n)), spans)
-    ends = np.cumsum(spans)
-    a = first[:-1][row] + np.arange(len(row)) - (ends - spans)[row]
+    a = first[:-1][row] + np.arange(len(row)) - (np.cumsum(spans) - spans)[row]
     b = np.minimum(a + shingle, first[1:][row]) - 1
-    h = xxh64(line, to[a], to[b] + size[b])
-    some = np.flatnonzero(spans)
+    return xxh64(line, to[a], to[b] + size[b]), spans
+
+
+def voted(h: np.ndarray, spans: np.ndarray) -> np.ndarray:
+    """The fingerprint of each text from its shingles' hashes: the bits that over half of them have."""
+    out, some, ends = np.zeros(len(spans), np.uint64), np.flatnonzero(spans), np.cumsum(spans)
+    if not len(some):
+        return out
     bits = np.unpackbits(h.astype("<u8").view(np.uint8).reshape(-1, 8), axis=1, bitorder="little")
     votes = np.add.reduceat(bits, (ends - spans)[some], axis=0, dtype=np.int32)
     out[some] = np.packbits(2 * votes > spans[some, None], axis=1, bitorder="little").view("<u8").ravel()
     return out
 
 
+def block_fingerprints(data: np.ndarray, offs: np.ndarray, shingle: int = SHINGLE) -> np.ndarray:
+    """A fingerprint for each text of a block."""
+    return voted(*shingle_hashes(data, offs, shingle))
+
+
 def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = SHINGLE) -> DataFrame:
     """id_col and fp, the fingerprint as a (signed) long."""
     kept = docs.select(id_col, text_col)
