@@ -1,4 +1,9 @@
-"""Groups of documents whose shingle sets have a Jaccard similarity of at least 0.8, without misses.
+"""Near-duplicate groups by multi-index hashing at a given similarity, without misses.
+
+Operator 5 at a similarity instead of a distance: documents are near if their sets of shingles have a Jaccard similarity of at
+least 0.8. SimHash fingerprints of the same shingles propose links by multi-index hashing (simhash.links), and the true
+similarity of each proposed pair decides. That groups copies and close copies; a pair just above 0.8 differs in about ten bits of
+64, which no small Hamming ball reaches. An exact way does the rest, for texts that the links left apart:
 
 The shingles of a text, each once, are put in one order for all texts: those that are frequent in a sample come last, the
 rest stand by a hash. Two sets that are similar enough share at least four fifths of the larger one, so they share a shingle
@@ -21,29 +26,24 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from graphagg.algorithms.wcc import components
-from graphagg.llm.base import blocks, lean, materialise, mix, small, span_hashes, words
-from graphagg.llm.simhash import _LOWER
+from graphagg.llm.base import blocks, hot_join, lean, materialise, mix, small
+from graphagg.llm.simhash import links as hashed_links
+from graphagg.llm.simhash import shingle_hashes, voted
 
 SHINGLE = 5
 #: Texts of the sample, and how many of them make a shingle frequent.
 SAMPLE, FREQUENT = 4000, 8
-BASES = 0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F
+#: Texts of one shingle that are compared in one piece.
+BLOCK = 2048
 
 
 def shingle_sets(col: pa.Array, shingle: int = SHINGLE):
-    """For each text its shingles' hashes, sorted, each once."""
+    """For each text its shingles' hashes, sorted, each once, and its fingerprint."""
     for _, _, data, offs in blocks(col):
-        start, end, first = words(data, offs)
-        if not len(start):
-            yield from [np.zeros(0, np.uint64)] * (len(offs) - 1)
-            continue
-        word = span_hashes(_LOWER[data].astype(np.uint64), start, end, BASES[0])
-        for lo, hi in zip(first[:-1].tolist(), first[1:].tolist(), strict=True):
-            if hi == lo:
-                yield np.zeros(0, np.uint64)
-                continue
-            a = np.arange(max(1, hi - lo - shingle + 1))
-            yield np.unique(span_hashes(word[lo:hi], a, np.minimum(a + shingle, hi - lo), BASES[1]))
+        h, spans = shingle_hashes(data, offs, shingle)
+        ends = np.cumsum(spans)
+        for lo, hi, fp in zip((ends - spans).tolist(), ends.tolist(), voted(h, spans).view(np.int64).tolist(), strict=True):
+            yield np.unique(h[lo:hi]), fp
 
 
 def bitmap(tokens: np.ndarray) -> bytes:
@@ -71,7 +71,7 @@ def _frequent(docs: DataFrame, text_col: str, shingle: int) -> np.ndarray:
 
     def run(batches):
         for batch in batches:
-            for tokens in shingle_sets(batch.column(0), shingle):
+            for tokens, _ in shingle_sets(batch.column(0), shingle):
                 yield pa.RecordBatch.from_arrays([pa.array(tokens.view(np.int64))], ["token"])
 
     chosen = docs.select(text_col).filter(F.pmod(F.xxhash64(text_col), F.lit(step)) == 0)
@@ -80,31 +80,33 @@ def _frequent(docs: DataFrame, text_col: str, shingle: int) -> np.ndarray:
     return np.sort(np.array(got, np.int64).view(np.uint64))
 
 
-def _described(rows: DataFrame, often: np.ndarray, shingle: int) -> DataFrame:
-    """rows (id, row, text) as (id, row, node, n, bits, tokens): tokens are those under which the text meets others. They and
-    the bits are null where the task has had the node already."""
+def _described(rows: DataFrame, often: np.ndarray, shingle: int, seed: int) -> DataFrame:
+    """rows (id, row, text) as (id, row, node, proof, n, fp, bits, tokens): node is a hash of the text's set, proof another one;
+    tokens are those under which the text meets others. They and the bits are null where the task has had the node already."""
     shared = rows.sparkSession.sparkContext.broadcast(often)
 
+    def whole(tokens: np.ndarray, k: int) -> int:
+        return int(mix(mix(tokens, k).sum(dtype=np.uint64)[None] + np.uint64(len(tokens)), k).view(np.int64)[0])
+
     def run(batches):
         hot, seen = shared.value, set()
         for batch in batches:
             out = []
-            for tokens in shingle_sets(batch.column(2), shingle):
+            for tokens, fp in shingle_sets(batch.column(2), shingle):
                 n = len(tokens)
-                node = int(mix(mix(tokens, 1).sum(dtype=np.uint64)[None] + np.uint64(n), 2).view(np.int64)[0])
-                if node in seen:
-                    out.append((node, n, None, None))
+                node, proof = whole(tokens, seed), whole(tokens, seed + 1)
+                if (node, proof) in seen:
+                    out.append((node, proof, n, fp, None, None))
                     continue
-                seen.add(node)
+                seen.add((node, proof))
                 last = hot[np.minimum(np.searchsorted(hot, tokens), len(hot) - 1)] == tokens if len(hot) else np.zeros(n, bool)
                 first = np.lexsort((mix(tokens, 3), last))[: n - (4 * n + 4) // 5 + 1] if n else []
-                out.append((node, n, bitmap(tokens), tokens[first].view(np.int64)))
-            node, n, bits, tokens = zip(*out, strict=True) if out else ([], [], [], [])
-            yield pa.RecordBatch.from_arrays(
-                [batch.column(0), batch.column(1), pa.array(node, pa.int64()), pa.array(n, pa.int32()), pa.array(bits, pa.binary()), pa.array(tokens, pa.list_(pa.int64()))], ["id", "row", "node", "n", "bits", "tokens"]
-            )
+                out.append((node, proof, n, fp, bitmap(tokens), tokens[first].view(np.int64)))
+            cols = zip(*out, strict=True) if out else [[]] * 6
+            types = (pa.int64(), pa.int64(), pa.int32(), pa.int64(), pa.binary(), pa.list_(pa.int64()))
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), *(pa.array(c, t) for c, t in zip(cols, types, strict=True))], ["id", "row", "node", "proof", "n", "fp", "bits", "tokens"])
 
-    return materialise(rows.mapInArrow(lean(run), f"id {rows.schema['id'].dataType.simpleString()}, row long, node long, n int, bits binary, tokens array<long>"))
+    return materialise(rows.mapInArrow(lean(run), f"id {rows.schema['id'].dataType.simpleString()}, row string, node long, proof long, n int, fp long, bits binary, tokens array<long>"))
 
 
 def _star(batches):
@@ -116,13 +118,13 @@ def _star(batches):
 
 
 def _across(batches):
-    """(a, b): of each list of members (node, n, bits, component) those of different components that can be near."""
+    """(a, b): of each list (side, node, n, bits, component) the pairs of side 0 and side 1, of different components, that can be near."""
     for batch in batches:
         for got in batch.column(0):
-            node, n, comp = (got.values.field(c).to_numpy(zero_copy_only=False) for c in ("node", "n", "component"))
-            bits, a, b = got.values.field("bits").to_pylist(), [], []
-            for i in range(1, len(node)):
-                at = np.flatnonzero(comp[:i] != comp[i])
+            side, node, n, comp = (got.values.field(c).to_numpy(zero_copy_only=False) for c in ("side", "node", "n", "component"))
+            bits, a, b, left = got.values.field("bits").to_pylist(), [], [], np.flatnonzero(side == 0)
+            for i in np.flatnonzero(side == 1).tolist():
+                at = left[(comp[left] != comp[i]) & (5 * np.minimum(n[left], n[i]) >= 4 * np.maximum(n[left], n[i]))]
                 if len(at) and len(near := at[may_be_near(int(n[i]), bits[i], n[at], [bits[k] for k in at])]):
                     a.append(np.minimum(node[near], node[i]))
                     b.append(np.maximum(node[near], node[i]))
@@ -130,6 +132,19 @@ def _across(batches):
                 yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(v)) for v in (a, b)], ["a", "b"])
 
 
+def _blocks(members: DataFrame, size: int) -> DataFrame:
+    """members (token, node, n, bits, component) as lists for _across, in which every two members of one token and different
+    components meet: all members on side 0, those outside the token's largest component on side 1, `size` of each at most, about."""
+    per = members.groupBy("token", "component").agg(F.count(F.lit(1)).alias("k"))
+    tokens = per.groupBy("token").agg(F.sum("k").alias("k"), F.max(F.struct("k", "component")).alias("top"), F.count(F.lit(1)).alias("parts")).filter("parts > 1")
+    tokens = materialise(tokens.select("token", "k", F.col("top.component").alias("main"), F.ceil(F.col("k") / size).alias("n_left"), F.ceil((F.col("k") - F.col("top.k")) / size).alias("n_right")))
+    rows = hot_join(members, tokens, ["token"], "k", ["node"])
+    own, every = lambda n: F.pmod(F.xxhash64("node"), n), lambda n: F.explode(F.sequence(F.lit(0).cast("long"), n - 1))
+    sides = [rows.withColumn("i", own(F.col("n_left"))).withColumn("j", every(F.col("n_right"))).withColumn("side", F.lit(0))]
+    sides.append(rows.filter("component <> main").withColumn("j", own(F.col("n_right"))).withColumn("i", every(F.col("n_left"))).withColumn("side", F.lit(1)))
+    return sides[0].unionByName(sides[1]).groupBy("token", "i", "j").agg(F.collect_list(F.struct("side", "node", "n", "bits", "component")).alias("x")).select("x")
+
+
 def _similar(batches):
     """Those rows (a, b, tokens of a, tokens of b) whose similarity is at least 0.8, as (src, dst)."""
     for batch in batches:
@@ -142,15 +157,20 @@ def _similar(batches):
         yield pa.RecordBatch.from_arrays([batch.column(k).take(pa.array(keep, pa.int64())) for k in (0, 1)], ["src", "dst"])
 
 
-def groups(rows: DataFrame, shingle: int = SHINGLE) -> DataFrame:
+def groups(rows: DataFrame, shingle: int = SHINGLE, block: int = BLOCK) -> DataFrame:
     """Per row of rows (id, row, text): id, row, and component, a number of its group. row: a hash of the row, from which
     equal texts can be read again."""
-    described = _described(rows, _frequent(rows, "text", shingle), shingle)
+    often = _frequent(rows, "text", shingle)
+    for seed in range(4, 12, 2):
+        described = _described(rows, often, shingle, seed)
+        nodes = materialise(described.filter("bits IS NOT NULL").groupBy("node").agg(*(F.min(c).alias(c) for c in ("n", "fp", "bits", "row", "proof")), F.max("proof").alias("other")))
+        if nodes.filter("proof <> other").isEmpty():
+            break
+    else:
+        raise RuntimeError("different sets of shingles hash alike under all seeds")
     meets = described.filter("tokens IS NOT NULL").select(F.explode("tokens").alias("token"), "node")
-    shared = materialise(meets.groupBy("token").agg(F.min("node").alias("lo"), F.max("node").alias("hi")).filter("lo < hi"))
-    entries = materialise(meets.join(shared, "token").distinct())
-    nodes = described.filter("bits IS NOT NULL").groupBy("node").agg(F.min("n").alias("n"), F.min("bits").alias("bits"), F.min("row").alias("row"))
-    nodes = materialise(nodes.join(entries.select("node").distinct(), "node", "left_semi"))
+    shared = materialise(meets.groupBy("token").agg(F.min("node").alias("lo"), F.max("node").alias("hi"), F.count(F.lit(1)).alias("k")).filter("lo < hi"))
+    entries = materialise(hot_join(meets, shared, ["token"], "k", ["node"]).distinct(), old=shared)
 
     def similar(pairs: DataFrame) -> DataFrame:
         """The links among pairs (a, b)."""
@@ -160,7 +180,7 @@ def groups(rows: DataFrame, shingle: int = SHINGLE) -> DataFrame:
 
         def run(batches):
             for batch in batches:
-                sets = [x.tobytes() for x in shingle_sets(batch.column(1), shingle)]
+                sets = [x.tobytes() for x, _ in shingle_sets(batch.column(1), shingle)]
                 yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(sets, pa.binary())], ["node", "tokens"])
 
         texts = rows.select("row", "text").join(wanted, F.col("row") == F.col("own")).select("node", "text")
@@ -168,17 +188,26 @@ def groups(rows: DataFrame, shingle: int = SHINGLE) -> DataFrame:
         sides = [sets.select(F.col("node").alias(c), F.col("tokens").alias(f"tokens_{c}")) for c in "ab"]
         return materialise(pairs.join(sides[0], "a").join(sides[1], "b").select("a", "b", "tokens_a", "tokens_b").mapInArrow(lean(_similar), "src long, dst long"))
 
-    ends = [nodes.select(F.col("node").alias(c), F.col("n").alias(f"n_{c}"), F.col("bits").alias(f"bits_{c}")) for c in "ab"]
+    # multi-index hashing over the fingerprints: one node stands for those of equal ones
+    prints = materialise(nodes.groupBy("fp").agg(F.min("node").alias("lead"), F.count(F.lit(1)).alias("k")))
+    equal = hot_join(nodes.select("fp", "node"), prints, ["fp"], "k", ["node"]).filter("node <> lead").select("lead", "node")
+    leads = [prints.select(F.col("fp").alias(c), F.col("lead").alias(f"{c}_lead")) for c in ("src", "dst")]
+    balls = hashed_links(prints.select("fp")).join(leads[0], "src").join(leads[1], "dst").select("src_lead", "dst_lead")
+    linked = similar(equal.union(balls).toDF("x", "y").select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")))
+
+    def labelled(links: DataFrame) -> DataFrame:
+        return materialise(nodes.join(components(links), "node", "left").select("node", "n", "bits", F.coalesce("component", "node").alias("component")))
+
+    # what is still apart and shares a shingle of its prefix with the least or the greatest of those that have it
+    known = labelled(linked)
+    ends = [known.select(F.col("node").alias(c), F.col("n").alias(f"n_{c}"), F.col("bits").alias(f"bits_{c}"), F.col("component").alias(f"c_{c}")) for c in "ab"]
     star = entries.select(F.explode(F.array("lo", "hi")).alias("a"), F.col("node").alias("b")).filter("a <> b").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
-    star = star.join(ends[0], "a").join(ends[1], "b").select("a", "n_a", "bits_a", "b", "n_b", "bits_b")
-    links = similar(star.mapInArrow(lean(_star), "a long, b long"))
+    star = star.join(ends[0], "a").join(ends[1], "b").filter("c_a <> c_b").select("a", "n_a", "bits_a", "b", "n_b", "bits_b")
+    links = linked.union(similar(star.mapInArrow(lean(_star), "a long, b long")))
     # what is still apart under a shingle
-    found = materialise(components(links))
-    known = materialise(nodes.join(found, "node", "left").select("node", "n", "bits", F.coalesce("component", "node").alias("component")))
+    known = labelled(links)
     members = entries.select("token", "node").join(known, "node")
-    apart = members.groupBy("token").agg(F.min("component").alias("x"), F.max("component").alias("y"), F.count(F.lit(1)).alias("k")).filter("x < y AND k > 2")
-    lists = members.join(apart.select("token"), "token", "left_semi").groupBy("token").agg(F.collect_list(F.struct("node", "n", "bits", "component")).alias("x")).select("x")
-    links = links.union(similar(lists.mapInArrow(lean(_across), "a long, b long")))
+    links = links.union(similar(_blocks(members, block).mapInArrow(lean(_across), "a long, b long")))
     joined = materialise(components(links))
     return described.select("id", "row", "node").join(joined, "node", "left").select("id", "row", F.coalesce("component", "node").alias("component"))
 
@@ -186,7 +215,7 @@ def groups(rows: DataFrame, shingle: int = SHINGLE) -> DataFrame:
 def one_of_each(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = SHINGLE) -> DataFrame:
     """Of each group the row with the smallest id, all columns: null ids come last, and rows of equal ids in the order of a hash
     of all their columns."""
-    row = F.xxhash64(*docs.columns)
+    row = F.concat_ws(":", F.xxhash64(*docs.columns), F.xxhash64(F.lit(1), *docs.columns))
     rows = docs.select(F.col(id_col).alias("id"), row.alias("row"), F.col(text_col).alias("text"))
     best = groups(rows, shingle).groupBy("component").agg(F.min(F.struct(F.col("id").isNull().alias("none"), "id", "row")).alias("best"))
     kept = materialise(best.select(F.col("best.row").alias("own")))
