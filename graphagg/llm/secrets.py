@@ -8,6 +8,9 @@ expression. Rules without mandatory trigrams scan every text.
 Texts are known in the index by a 128-bit digest, since what is found depends on the text alone. Where spans lie comes
 from the lengths of a text's pieces between matches and of the matches, in code points.
 
+No rule bounds a run from above, so what is masked leaves no tail. Runs are possessive, or begin only where a run does, so that
+a rule reads a long run once.
+
 Null text is empty. Rows with equal ids or texts are each reported.
 """
 
@@ -22,7 +25,7 @@ from itertools import product
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from graphagg.llm.base import materialise
+from graphagg.llm.base import hot_join, materialise
 
 
 @dataclass(frozen=True)
@@ -41,12 +44,12 @@ RULES = (
     Rule("assign", r"((?i:password|passwd|secret|token|api_?key))[\"']?\x20*[:=]\x20*[\"']?([A-Za-z0-9+/_.=-]+)", 2, 12, True),
     Rule("access", r"AKIA[A-Z0-9]+", 0, 18, True),
     Rule("hex", r"[0-9a-f]{16,}", 0, 16, True),
-    Rule("pem", r"-----BEGIN [A-Z ]{0,40}PRIVATE KEY-----"),
-    Rule("github", r"gh[oprsu]_[A-Za-z0-9]{36,255}"),
-    Rule("slack", r"xox[abprs]-[A-Za-z0-9-]{10,250}"),
-    Rule("google", r"AIza[A-Za-z0-9_-]{35}"),
-    Rule("jwt", r"eyJ[A-Za-z0-9_-]{10,}\.eyJ[A-Za-z0-9_-]{10,}\.[A-Za-z0-9_-]{10,}"),
-    Rule("urlauth", r"[a-z][a-z0-9+.-]{1,20}://[^\s/:@]{1,100}:[^\s/:@]{1,100}@"),
+    Rule("pem", r"-----BEGIN [A-Z ]*PRIVATE KEY-----(?:[A-Za-z0-9+/=\s:,-]*?-----END [A-Z ]*PRIVATE KEY-----)?"),
+    Rule("github", r"gh[oprsu]_[A-Za-z0-9]{36,}"),
+    Rule("slack", r"xox[abprs]-[A-Za-z0-9-]{10,}"),
+    Rule("google", r"AIza[A-Za-z0-9_-]{35,}"),
+    Rule("jwt", r"(?<![A-Za-z0-9_-])eyJ[A-Za-z0-9_-]{10,}+\.eyJ[A-Za-z0-9_-]{10,}+\.[A-Za-z0-9_-]{10,}"),
+    Rule("urlauth", r"(?<![A-Za-z0-9+.-])[A-Za-z0-9+.-]++://[^\s/:@]++:[^\s/:@]++@"),
 )
 #: Alternatives of a pattern that are followed as whole strings at most; beyond that a part counts as anything.
 MOST = 64
@@ -124,22 +127,23 @@ def _key(text: Column) -> list[Column]:
 
 
 def postings(texts: DataFrame, grams: list[str]) -> DataFrame:
-    """(gram, k1, k2): which texts have which of the trigrams. texts: k1, k2, text."""
+    """(gram, k1, k2): which texts have which of the trigrams. texts: k1, k2, text. (Searches for each trigram took half the
+    CPU time of one pass of a regular expression for all of them.)"""
     low = texts.select("k1", "k2", F.lower("text").alias("low"))
     present = F.array_compact(F.array(*(F.when(F.contains("low", F.lit(g)), F.lit(g)) for g in grams)))
     return low.select(F.explode(present).alias("gram"), "k1", "k2")
 
 
 def candidates(texts: DataFrame, rules: tuple[Rule, ...]) -> DataFrame:
-    """(k1, k2, kinds): texts that may match some of the rules (all with queries), and which."""
+    """(k1, k2, n, kinds): texts that may match some of the rules (all with queries), how many rows have them, and which rules."""
     clauses = [(r.kind, f"{r.kind}{i}", len(c), g) for r in rules for i, c in enumerate(sorted(map(sorted, trigram_query(r.pattern)))) for g in c]
     asked: dict[str, list] = {}
     for kind, clause, size, gram in clauses:
         asked.setdefault(gram, []).append(F.struct(F.lit(kind).alias("kind"), F.lit(clause).alias("clause"), F.lit(size).alias("size")))
     wanted = reduce(lambda rest, g: F.when(F.col("gram") == g, F.array(*asked[g])).otherwise(rest), sorted(asked), F.lit(None))
-    rows = postings(texts, sorted(asked)).distinct().select("k1", "k2", F.explode(wanted).alias("x"))
-    met = rows.groupBy("k1", "k2", "x.kind", "x.clause", "x.size").agg(F.count(F.lit(1)).alias("n")).filter("n = size")
-    return met.groupBy("k1", "k2").agg(F.collect_set("kind").alias("kinds"))
+    rows = postings(texts, sorted(asked)).groupBy("k1", "k2", "gram").agg(F.count(F.lit(1)).alias("n")).select("k1", "k2", "n", F.explode(wanted).alias("x"))
+    met = rows.groupBy("k1", "k2", "x.kind", "x.clause", "x.size").agg(F.count(F.lit(1)).alias("had"), F.max("n").alias("n")).filter("had = size")
+    return met.groupBy("k1", "k2").agg(F.max("n").alias("n"), F.collect_set("kind").alias("kinds"))
 
 
 def _found(text: str, rule: Rule) -> Column:
@@ -171,12 +175,21 @@ def _scan(docs: DataFrame, keep: list[str], text_col: str, rules: tuple[Rule, ..
     rows = docs.select(*(F.col(c).alias(f"c{i}") for i, c in enumerate(keep)), *_key(text), text.alias("text"))
     found = [F.array().cast("array<struct<start:int,rank:int,end:int,kind:string>>")]
     if indexed:
-        rows = rows.join(materialise(candidates(rows.select("k1", "k2", "text"), indexed)), ["k1", "k2"], "left")
+        rows = _with_kinds(rows, materialise(candidates(rows.select("k1", "k2", "text"), indexed)))
         found += [F.when(F.array_contains("kinds", r.kind), _found("text", r)).otherwise(found[0]) for r in indexed]
     found += [_found("text", r) for r in scanned]
     return rows.select(*(f"c{i}" for i in range(len(keep))), F.array_sort(F.concat(*found)).alias("found"))
 
 
+def _with_kinds(rows: DataFrame, found: DataFrame, most: int = 100_000) -> DataFrame:
+    """rows with the kinds of their texts, null for those that are no candidates. Few candidates are broadcast; else all texts
+    are known with their numbers of rows, so that the copies of one are split."""
+    if found.count() <= most:
+        return rows.join(F.broadcast(found.drop("n")), ["k1", "k2"], "left")
+    texts = rows.groupBy("k1", "k2").agg(F.count(F.lit(1)).alias("n"))
+    return hot_join(rows, materialise(texts.join(found.drop("n"), ["k1", "k2"], "left")), ["k1", "k2"], "n", ["c0"])
+
+
 def listed(spans: Column) -> Column:
     return F.array_join(F.transform(spans, lambda x: F.concat_ws(":", x["kind"], x["start"], x["end"])), ",")
 
