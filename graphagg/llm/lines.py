@@ -6,7 +6,7 @@ whose share stands out from the host's common lines: these are on one page of a
 by a constant factor with each step of the share, at the rate of the host's other common lines. A line stands out if fewer
 than `CHANCE` lines of its share or above are to be expected of them. Shares don't depend on how many pages a host has.
 A host has at most (mean lines a page) / COMMON common lines, so its list is short however many pages it has, and pages
-are joined with the list of their host.
+are joined with the list of their host: few lists are broadcast, else a host of many pages is split.
 
 Lines are compared trimmed; blank lines are no lines and stay. A null text has no lines and stays null, but its row counts
 as a page. Null hosts are one host. A host's equal texts are one page, so that copies alone never make lines of their own
@@ -18,11 +18,13 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from graphagg.llm.base import materialise
+from graphagg.llm.base import hot_join, materialise
 
 RATIO, LEAST = 0.2, 10
 #: The share from which on lines are common, and how many ordinary lines of a share are to be expected where one stands out.
 COMMON, CHANCE = 0.01, 0.05
+#: Lines (and eight times hosts) that are broadcast at most.
+FEW_LINES = 1_000_000
 
 
 def host_of(url: Column) -> Column:
@@ -55,10 +57,15 @@ def boilerplate(docs: DataFrame, host: Column, text_col: str = "text", ratio: fl
 def without_boilerplate(docs: DataFrame, host: Column | None = None, text_col: str = "text", ratio: float = RATIO, least: int = LEAST, counts: bool = False) -> DataFrame:
     """docs with those lines taken from the texts; if counts, n_lines and n_dropped (long) after the columns of docs."""
     host = F.col("source") if host is None else host
-    lists = boilerplate(docs, host, text_col, ratio, least).groupBy("host").agg(F.collect_list("line").alias("drop"))
-    hidden = docs.select(*(F.col(c).alias(f"c{i}") for i, c in enumerate(docs.columns)), host.alias("own_host"))
+    lists = materialise(boilerplate(docs, host, text_col, ratio, least).groupBy("host").agg(F.collect_list("line").alias("drop")))
+    hidden = docs.select(*(F.col(c).alias(f"c{i}") for i, c in enumerate(docs.columns)), host.alias("host"))
     text = F.col(f"c{docs.columns.index(text_col)}")
-    both = hidden.join(materialise(lists), F.col("own_host").eqNullSafe(F.col("host")), "left")
+    if lists.agg(F.coalesce(F.sum(F.size("drop") + 8), F.lit(0))).first()[0] <= FEW_LINES:
+        both = hidden.join(F.broadcast(lists.withColumnRenamed("host", "h")), F.col("host").eqNullSafe(F.col("h")), "left")
+    else:
+        rows = hidden.groupBy("host").agg(F.count(F.lit(1)).alias("n"))
+        known = rows.join(lists.withColumnRenamed("host", "h"), F.col("host").eqNullSafe(F.col("h")), "left").select("host", "n", "drop")
+        both = hot_join(hidden, materialise(known), ["host"], "n", [f"c{docs.columns.index(text_col)}"], "left")
     both = both.withColumn("lines", F.split(text, "\n"))
     kept = F.when(F.col("drop").isNull(), F.col("lines")).otherwise(F.filter("lines", lambda x: (F.trim(x) == "") | ~F.array_contains("drop", _hash(x))))
     both = both.withColumn("kept", kept)

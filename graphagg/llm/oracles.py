@@ -32,11 +32,14 @@ ORACLES: dict[str, str] = {
         WINDOW w AS (PARTITION BY query_id ORDER BY score DESC, vec_id) QUALIFY row_number() OVER w <= 5""",
     "op6_site_lines": """
         WITH d AS (SELECT doc_id, source, text, string_split(text, chr(10)) AS ls FROM documents),
-        own AS (SELECT DISTINCT doc_id, source, trim(x, ' ') AS line FROM d, unnest(ls) AS u(x) WHERE trim(x, ' ') <> ''),
+        page AS (SELECT DISTINCT source, text, ls FROM d),
+        own AS (SELECT DISTINCT source, text, trim(x, ' ') AS line FROM page, unnest(ls) AS u(x) WHERE trim(x, ' ') <> ''),
         pages AS (SELECT source, line, count(*) AS n FROM own GROUP BY ALL),
-        total AS (SELECT source, count(*) AS all_pages FROM d GROUP BY source),
-        bad AS (SELECT source, list(line) AS lines FROM pages JOIN total USING (source) WHERE n >= 10 AND n > 0.2 * all_pages GROUP BY source),
-        k AS (SELECT d.*, list_filter(ls, lambda x: trim(x, ' ') = '' OR NOT list_contains(coalesce(lines, []), trim(x, ' '))) AS kept FROM d LEFT JOIN bad USING (source))
+        total AS (SELECT source, count(*) AS all_pages FROM page GROUP BY source),
+        common AS (SELECT *, count(*) OVER s AS k, sum(n) OVER s AS every FROM pages JOIN total ON pages.source IS NOT DISTINCT FROM total.source WHERE 100 * n >= all_pages WINDOW s AS (PARTITION BY total.source)),
+        rare AS (SELECT *, greatest((every - n) / greatest(k - 1, 1) - 0.01 * all_pages, 1.0) AS mean_excess FROM common WHERE n >= 10),
+        bad AS (SELECT source, list(line) AS lines FROM rare WHERE n > 0.2 * all_pages OR k > 1 AND (k - 1) * exp((0.01 * all_pages - n) / mean_excess) < 0.05 GROUP BY source),
+        k AS (SELECT d.*, list_filter(ls, lambda x: trim(x, ' ') = '' OR NOT list_contains(coalesce(lines, []), trim(x, ' '))) AS kept FROM d LEFT JOIN bad ON d.source IS NOT DISTINCT FROM bad.source)
         SELECT doc_id, CAST(coalesce(len(ls), 0) AS BIGINT) AS n_lines, CAST(coalesce(len(ls) - len(kept), 0) AS BIGINT) AS n_dropped,
             sha256(coalesce(array_to_string(kept, chr(10)), '')) AS kept_sha256 FROM k""",
     "op9_host_quality": rf"""
@@ -48,10 +51,14 @@ ORACLES: dict[str, str] = {
         f AS (SELECT *, len(ls) - len(list_distinct(ls)) AS n_dup_lines, n_words < 50 OR 100 * n_repeat_words > 50 * n_words AS base_failed,
             n_words = 0 OR n_symbols > 0.1 * n_words OR len(ls) - len(list_distinct(ls)) > 0.3 * len(ls) OR NOT word_chars / n_words BETWEEN 2 AND 12 AS soft_failed FROM c),
         h AS (SELECT source, count(*) AS n, sum((base_failed OR soft_failed)::INT) AS failed FROM f GROUP BY source),
-        m AS (SELECT avg(failed / n) AS m, coalesce(var_samp(failed / n), 0) AS v FROM h),
-        prior AS (SELECT m, least(1000.0, CASE WHEN v > 0 THEN greatest(1.0, m * (1 - m) / v - 1) ELSE 1000.0 END) AS k FROM m),
-        rate AS (SELECT source, (failed + m * k) / (n + k) AS host_rate FROM h, prior)
+        t AS (SELECT count(*) AS h, sum(n) AS s, sum(failed) / sum(n) AS m, sum(n * n) AS s2, sum(failed * failed / n) AS q FROM h),
+        spread AS (SELECT m, m * (1 - m) AS chance, CASE WHEN h > 1 THEN (q - s * m * m - m * (1 - m) * (h - 1)) / (s - s2 / s) END AS v FROM t),
+        prior AS (SELECT m, CASE WHEN v > 0 THEN greatest(1.0, least(1000.0, chance / v - 1)) ELSE 1000.0 END AS k FROM spread),
+        rate AS (SELECT source, m, (failed + m * k) / (n + k) AS host_rate FROM h, prior),
+        e AS (SELECT f.*, host_rate, m, CASE WHEN n_words > 0 THEN greatest(n_symbols / (0.1 * n_words), n_dup_lines / (0.3 * greatest(len(ls), 1)), 2 * n_words / word_chars, word_chars / n_words / 12) END AS excess
+            FROM f JOIN rate ON f.source IS NOT DISTINCT FROM rate.source)
         SELECT doc_id, CAST(n_words AS BIGINT) AS n_words, CAST(word_chars AS BIGINT) AS word_chars, CAST(n_symbols AS BIGINT) AS n_symbols, CAST(n_dup_lines AS BIGINT) AS n_dup_lines,
-            CAST(n_repeat_words AS BIGINT) AS n_repeat_words, base_failed, soft_failed, round(host_rate, 9) AS host_rate, NOT base_failed AND NOT (soft_failed AND host_rate > 0.3) AS kept
-        FROM f JOIN rate ON f.source IS NOT DISTINCT FROM rate.source""",
+            CAST(n_repeat_words AS BIGINT) AS n_repeat_words, base_failed, soft_failed, round(host_rate, 9) AS host_rate,
+            NOT base_failed AND NOT (soft_failed AND excess > CASE WHEN host_rate > 0.3 THEN 0 ELSE 2 * m / host_rate END) AS kept
+        FROM e""",
 }

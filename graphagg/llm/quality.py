@@ -1,7 +1,7 @@
 """Host-level quality rules, in DataFrame functions alone.
 
 Each text gets its counts and rule failures. Failures are added up by host, and hosts' failure rates are shrunk by a
-beta prior that is fitted to all hosts by moments, so that a host of few documents isn't judged by them alone. A host
+beta prior that is fitted to all hosts by moments (what chance alone does to the rates taken off), so that a host of few documents isn't judged by them alone. A host
 whose shrunk rate is above `limit` is bad. A document is dropped if it fails a base rule, or if it fails one of the
 softer rules and its host is bad, or if it fails one by so much that the excess (the measure over the bound) times its host's
 rate over the prior's mean is above `GROSS`: what a document of a good host does mildly is taken for style, a worse host
@@ -15,12 +15,14 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from graphagg.llm.base import SPACES, materialise, small
+from graphagg.llm.base import SPACES, hot_join, materialise
 
 LEAST_WORDS, REPEATED_PERCENT = 50, 50
 #: Soft rules: symbols a word, duplicate lines a line, and the range of the mean word length.
 SYMBOLS, DUPLICATES, SHORT, LONG = 0.1, 0.3, 2.0, 12.0
 LIMIT = 0.3
+#: The most documents that the prior counts for, and how many hosts are broadcast at most.
+MOST_WEIGHT, FEW_HOSTS = 1000.0, 100_000
 #: How far beyond a soft bound a document of a host of the mean rate may be: twice.
 GROSS = 2.0
 
@@ -63,20 +65,30 @@ def hosts(judged: DataFrame, limit: float = LIMIT) -> DataFrame:
     host's documents may have."""
     fails = F.sum((F.col("base_failed") | F.col("soft_failed")).cast("long"))
     by_host = judged.groupBy("host").agg(F.count(F.lit(1)).alias("n"), fails.alias("failed"))
-    rate = F.col("failed") / F.col("n")
-    prior = by_host.agg(F.avg(rate).alias("m"), F.coalesce(F.var_samp(rate), F.lit(0.0)).alias("v"))
-    # a beta of mean m and variance v; without a spread among hosts the prior is strong, and never weaker than one document
-    weight = F.when(F.col("v") > 0, F.greatest(F.lit(1.0), F.col("m") * (1 - F.col("m")) / F.col("v") - 1)).otherwise(F.lit(1000.0))
-    prior = prior.select("m", F.least(F.lit(1000.0), weight).alias("weight"))
+    # moments of a beta-binomial, hosts weighted by their documents: what the rates differ beyond chance is the prior's variance
+    sums = by_host.agg(F.count(F.lit(1)).alias("h"), F.sum("n").alias("s"), F.sum("failed").alias("f"), F.sum(F.col("n").cast("double") * F.col("n")).alias("s2"), F.sum(F.col("failed").cast("double") * F.col("failed") / F.col("n")).alias("q"))
+    sums = sums.withColumn("m", F.col("f") / F.col("s"))
+    within = F.col("m") * (1 - F.col("m"))
+    between = F.when(F.col("h") > 1, (F.col("q") - F.col("f") * F.col("m") - within * (F.col("h") - 1)) / (F.col("s") - F.col("s2") / F.col("s")))
+    # without a spread among hosts the prior is strong, and it is never weaker than one document
+    weight = F.when(between > 0, F.greatest(F.lit(1.0), F.least(F.lit(MOST_WEIGHT), within / between - 1))).otherwise(F.lit(MOST_WEIGHT))
+    prior = sums.select("m", weight.alias("weight"))
     shrunk = (F.col("failed") + F.col("m") * F.col("weight")) / (F.col("n") + F.col("weight"))
     return by_host.crossJoin(F.broadcast(prior)).select("host", "n", "failed", shrunk.alias("rate"), (shrunk > limit).alias("bad"), F.when(shrunk > limit, 0.0).when(shrunk > 0, GROSS * F.col("m") / shrunk).alias("most"))
 
 
+def _with_host(rows: DataFrame, known: DataFrame, salt: list[str]) -> DataFrame:
+    """rows with the columns of their hosts' verdict. Few hosts are broadcast; else those of many documents are split."""
+    known = materialise(known)
+    if known.count() <= FEW_HOSTS:
+        return rows.join(F.broadcast(known.drop("n").withColumnRenamed("host", "h")), F.col("host").eqNullSafe(F.col("h"))).drop("h")
+    return hot_join(rows, known, ["host"], "n", salt)
+
+
 def judge(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", host_col: str = "source", limit: float = LIMIT) -> DataFrame:
     """Per row of docs: id_col, the counts, base_failed, soft_failed, host_rate and kept."""
     judged = materialise(counts(docs, F.col(id_col), F.col(host_col), text_col=text_col).withColumnsRenamed({"k0": "id", "k1": "host"}))
-    known = hosts(judged, limit).select(F.col("host").alias("h"), F.round("rate", 9).alias("host_rate"), "most")
-    both = judged.join(known, F.col("host").eqNullSafe(F.col("h")), "left")
+    both = _with_host(judged, hosts(judged, limit).select("host", "n", F.round("rate", 9).alias("host_rate"), "most"), ["id"])
     return both.withColumn("kept", ~F.col("base_failed") & ~(F.col("soft_failed") & (F.col("excess") > F.col("most")))).select(F.col("id").alias(id_col), "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "soft_failed", "host_rate", "kept")
 
 
@@ -87,8 +99,8 @@ def good(docs: DataFrame, text_col: str = "text", host_col: str = "source", limi
     rows = counts(docs, *(F.col(c) for c in docs.columns), text_col=text_col)
     text = F.when(~F.col("base_failed"), F.col(names[text_col])).alias(names[text_col])
     flagged = materialise(rows.select(*(text if c == text_col else n for c, n in names.items()), "base_failed", "soft_failed", "excess"))
-    known = hosts(flagged.withColumnRenamed(names[host_col], "host"), limit).select(F.col("host").alias("h"), "most")
+    known = hosts(flagged.withColumnRenamed(names[host_col], "host"), limit).select("host", "n", "most")
     left = flagged.filter("NOT base_failed")
-    soft = left.filter("soft_failed").join(small(known), F.col(names[host_col]).eqNullSafe(F.col("h")) & (F.col("excess") > F.col("most")), "left_anti")
-    left = left.filter("NOT soft_failed").union(soft)
+    soft = _with_host(left.filter("soft_failed").withColumn("host", F.col(names[host_col])), known, [names[text_col]]).filter("NOT excess > most")
+    left = left.filter("NOT soft_failed").union(soft.select(*left.columns))
     return left.select(*(F.col(n).alias(c) for c, n in names.items()))
