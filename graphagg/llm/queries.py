@@ -5,6 +5,7 @@ from __future__ import annotations
 from graphagg import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from graphagg.llm import fixity, language, lines, packing, pivots, quality, secrets, simhash, substrings, tokens
 from graphagg.llm.base import materialise
@@ -31,18 +32,22 @@ def op2_de_bruijn_repeats(spark, sf_dir):
 
 
 def replicas(pages: DataFrame) -> tuple[DataFrame, DataFrame]:
-    """Two copies of an archive of the pages. In the second, in one record of 97, one byte of the page's markup is another."""
-    file = F.floor(F.col("page_id") / RECORDS_PER_FILE)
-    rows = pages.select("page_id", file.alias("file"), "url", "html")
-    first = fixity.laid_out(rows.withColumn("data", fixity.warc_record(F.col("url"), F.col("page_id"), F.col("html"))), "file", ["page_id", "url"], "data")
+    """Two copies of an archive of the pages, as measured records (file, offset, length, digest; record is its number in the file).
+    In the second, in one record of 97, one byte of the page's markup is another."""
     flipped = F.when(F.col("page_id") % 97 == 13, F.concat(F.lit("?"), F.substring("html", 2, 1 << 30))).otherwise(F.col("html"))
-    return first, first.withColumn("data", fixity.warc_record(F.col("url"), F.col("page_id"), flipped))
+    sides = [fixity.measured(fixity.warc_record(F.col("url"), F.col("page_id"), body)) for body in (F.col("html"), flipped)]
+    file = F.floor(F.col("page_id") / RECORDS_PER_FILE).alias("file")
+    rows = pages.select("page_id", file, "url", *sides[0], sides[1][1].alias("digest_b"))
+    placed = fixity.laid_out(rows, "file", ["page_id", "url", "digest"])
+    placed = materialise(placed.withColumn("record", F.row_number().over(Window.partitionBy("file").orderBy("page_id", "url", "digest")).cast("long") - 1).drop("url"))
+    return placed.drop("digest_b"), placed.drop("digest").withColumnRenamed("digest_b", "digest")
 
 
 def op3_merkle_fixity(spark, sf_dir):
-    pages = spark.read.parquet(f"{sf_dir}/pages.parquet")
-    a, b = (fixity.tree(x.select("file", "offset", "length", "data")) for x in replicas(pages))
-    return fixity.audit(a, b).select("file", F.col("node").alias("record"), F.col("first").alias("start_offset"), F.col("past").alias("end_offset"), "digest_a", "digest_b")
+    a, b = replicas(spark.read.parquet(f"{sf_dir}/pages.parquet"))
+    found = fixity.audit(*(fixity.tree(x.select("file", "offset", "length", "digest")) for x in (a, b)))
+    numbered = found.join(a.select(F.col("file").alias("f"), "offset", "record"), F.col("file").eqNullSafe(F.col("f")) & (F.col("first") == F.col("offset")))
+    return numbered.select("file", "record", F.col("first").alias("start_offset"), F.col("past").alias("end_offset"), "digest_a", "digest_b")
 
 
 def op4_pivot_distance(spark, sf_dir):
