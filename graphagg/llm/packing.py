@@ -1,9 +1,9 @@
 """Best-fit packing by exact-complement hashing.
 
 A document's pieces (at most `capacity` tokens) differ for packing by their length alone, and there are at most
-`capacity` lengths. So the plan is made over the histogram of lengths, which is bounded whatever the corpus: counts of
-available lengths serve as a hash of singles, and pairs and triples are looked up as complements in it. Whole runs of
-equal sequences are planned at once. The pieces then take their places by their rank among those of equal length; ranks
+`capacity` lengths. So the plan is made over the histogram of lengths, which is bounded whatever the corpus: the sums of single
+pieces, of pairs and of triples are indexed under their availability, and a gap is filled exactly where the index has its
+length; only what no combination fills takes the best fit. Whole runs of equal sequences are planned at once. The pieces then take their places by their rank among those of equal length; ranks
 come from salted counts, so that a length which a third of all pieces have is no hot group.
 """
 
@@ -59,10 +59,24 @@ def pieces(docs: DataFrame, tokenizer: str, capacity: int = CAPACITY, end_id: in
 
 
 class Lengths:
-    """Available pieces by length, and the lookup of one, two or three of them with a given sum."""
+    """Available pieces by length, with an index of the sums of one, two or three of them.
+
+    counts[x] is the number of pieces of length x, and pairs[s] how many different pairs of available pieces have the sum s (two
+    of one length count where there are two). Both follow every change. A triple of sum s is a length x and a pair of sum s - x;
+    the one pair that has x itself is counted apart, since it needs another piece of that length."""
 
     def __init__(self, counts: np.ndarray):
-        self.counts = counts
+        self.counts, self.pairs = np.zeros_like(counts), np.zeros(2 * len(counts), np.int64)
+        for x in np.flatnonzero(counts).tolist():
+            self.change(x, int(counts[x]))
+
+    def change(self, x: int, by: int) -> None:
+        before, after = int(self.counts[x]), int(self.counts[x]) + by
+        self.counts[x] = 0
+        if (step := (after > 0) - (before > 0)):
+            self.pairs[x + np.flatnonzero(self.counts)] += step
+        self.pairs[2 * x] += (after > 1) - (before > 1)
+        self.counts[x] = after
 
     def taken(self, parts: tuple[int, ...]) -> np.ndarray:
         return np.bincount(np.array(parts, np.int64), minlength=len(self.counts))
@@ -71,25 +85,34 @@ class Lengths:
         lengths, times = np.unique(np.array(parts), return_counts=True)
         return bool((self.counts[lengths] >= times).all())
 
-    def pair(self, total: int, most: int) -> tuple[int, ...] | None:
-        """The pair whose larger part is largest, no part above most."""
-        a = np.arange(min(total - 1, most), (total - 1) // 2, -1)
-        ok = (self.counts[a] > 0) & (self.counts[total - a] > 0)
-        for x in a[ok][:2].tolist():
-            if self.possible((x, total - x)):
+    def pair(self, total: int, besides: int = 0) -> tuple[int, ...] | None:
+        """The pair of a sum whose larger part is largest, one piece of length `besides` (if not 0) being taken."""
+        if self.pairs[total] <= 0:
+            return None
+        a = np.arange(min(total - 1, len(self.counts) - 1), (total - 1) // 2, -1)
+        for x in a[(self.counts[a] > 0) & (self.counts[total - a] > 0)].tolist():
+            if self.possible((x, total - x, besides) if besides else (x, total - x)):
                 return x, total - x
         return None
 
+    def triple(self, total: int) -> tuple[int, ...] | None:
+        """The triple of a sum whose first part is largest among those that have a pair for the rest."""
+        x = np.flatnonzero(self.counts[: max(0, total - 1)])[::-1]
+        rest = total - x
+        again = rest - x  # the third part, if x is used twice
+        third = np.where((again > 0) & (again < len(self.counts)), again, 0)
+        with_itself = np.where(again == x, self.counts[x] >= 2, (third > 0) & (self.counts[third] > 0))
+        needs = np.where(again == x, self.counts[x] >= 3, (third > 0) & (self.counts[x] >= 2) & (self.counts[third] > 0))
+        for a in x[(self.pairs[rest] - with_itself > 0) | needs].tolist():
+            if pair := self.pair(total - a, a):
+                return (a, *pair)
+        return None
+
     def exact(self, gap: int) -> tuple[int, ...] | None:
+        """Available pieces, three at most, that fill a gap; the fewest."""
         if self.counts[gap] > 0:
             return (gap,)
-        if pair := self.pair(gap, gap):
-            return pair
-        a = np.arange(gap - 2, (gap + 2) // 3 - 1, -1)
-        for x in a[self.counts[a] > 0].tolist():
-            if (rest := self.pair(gap - x, x)) and self.possible((x, *rest)):
-                return (x, *rest)
-        return None
+        return self.pair(gap) or self.triple(gap)
 
     def best(self, gap: int) -> int:
         """The longest available length that fits, or 0."""
@@ -99,23 +122,25 @@ class Lengths:
 
 def plan(histogram: dict[int, int], capacity: int = CAPACITY) -> list[tuple[tuple[int, ...], int]]:
     """Sequences as (lengths, how many such), every available piece used once; longest first."""
-    stock = Lengths(np.zeros(capacity + 1, np.int64))
+    counts = np.zeros(capacity + 1, np.int64)
     for length, n in histogram.items():
-        stock.counts[length] = n
-    out = []
+        counts[length] = n
+    stock, out = Lengths(counts), []
     while first := stock.best(capacity):
         parts, gap = (first,), capacity - first
-        stock.counts[first] -= 1
+        stock.change(first, -1)
         while gap:
             # an exact complement ends the sequence; failing that the best fit goes in, and the gap that is left is tried
             more = stock.exact(gap) or ((x,) if (x := stock.best(gap)) else ())
             if not more:
                 break
             parts, gap = (*parts, *more), gap - sum(more)
-            np.subtract.at(stock.counts, list(more), 1)
+            for x in more:
+                stock.change(x, -1)
         need = stock.taken(parts)
         again = int((stock.counts[need > 0] // need[need > 0]).min())
-        stock.counts -= again * need
+        for x in np.flatnonzero(need).tolist() if again else ():
+            stock.change(x, -again * int(need[x]))
         out.append((parts, 1 + again))
     return out
 
@@ -140,7 +165,7 @@ def pack(rows: DataFrame, capacity: int = CAPACITY, keys: tuple[str, ...] = ("do
     Equal rows are interchangeable: they get different places, in no particular order. An empty table gives an empty one.
     """
     salted = rows.withColumn("__salt", F.pmod(F.xxhash64(*keys), F.lit(salts)))
-    counts = salted.groupBy("length", "__salt").agg(F.count(F.lit(1)).alias("__n")).persist()
+    counts = materialise(salted.groupBy("length", "__salt").agg(F.count(F.lit(1)).alias("__n")))
     by_length = Window.partitionBy("length").orderBy("__salt").rowsBetween(Window.unboundedPreceding, -1)
     before = counts.select("length", "__salt", F.coalesce(F.sum("__n").over(by_length), F.lit(0)).alias("__before"))
     histogram = {r[0]: r[1] for r in counts.groupBy("length").agg(F.sum("__n")).collect()}  # at most `capacity` rows
