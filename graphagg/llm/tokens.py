@@ -7,6 +7,9 @@ encoded at once, and neighbours are joined upwards: a window of tokens around th
 encoded anew until its outermost tokens are the ones that stood there. By induction over merges, a BPE sequence is right
 if and only if every two neighbours in it are, so the join is then exact; at worst the window grows to the whole.
 
+A piece of over `deal` characters is no task's own: its parts of that length are dealt out as rows, encoded in parallel (each by
+leaves, as above), and neighbours are joined level by level, in as many tasks as there are pairs.
+
 Null is the empty text: no ids, and decoded to the empty string.
 """
 
@@ -14,16 +17,19 @@ from __future__ import annotations
 
 import functools
 import hashlib
+import itertools
 import json
 import os
 import re
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
+from pyspark.sql.types import ArrayType, IntegerType, LongType, StringType, StructField, StructType
 
-from graphagg.llm.base import binary, lean
+from graphagg.llm.base import binary, lean, materialise
 
-LEAF = 256
+LEAF, DEAL = 256, 1 << 20
 #: Words that a worker remembers in each of two generations; those of the older one that aren't met again are forgotten.
 REMEMBERED = 125_000
 #: Letters below are composed and lower-cased alike everywhere (Latin, with its extensions A and B).
@@ -89,23 +95,35 @@ class Encoder:
                 return [t.id for t in self.model.tokenize(low if low.isascii() else low.encode().decode("latin-1").translate(BYTE_LETTERS))]
             return self.whole.encode(word, add_special_tokens=False).ids
         out: list[int] = []
+        for one, piece in self.pieces(word):
+            out += [one] if piece is None else self.tree(piece)
+        return out
+
+    def pieces(self, word: str):
+        """The parts of a word that are encoded apart, as (id, None) for special tokens or (None, piece)."""
         for part in self.cut.split(word) if self.cut else [word]:
             if part in self.special:
-                out.append(self.special[part])
+                yield self.special[part], None
             elif part:
                 for piece, _ in self.whole.pre_tokenizer.pre_tokenize_str(self.whole.normalizer.normalize_str(part)):
-                    out += self.tree(piece)
+                    yield None, piece
+
+    def with_given(self, word: str, given: dict[int, list[int]]) -> list[int]:
+        """The ids of a word, some of whose pieces (by their numbers) are encoded already."""
+        out: list[int] = []
+        for p, (one, piece) in enumerate(self.pieces(word)):
+            out += [one] if piece is None else given[p] if p in given else self.tree(piece)
         return out
 
-    def tree(self, piece: str) -> list[int]:
-        """The ids of one piece, of which only the end takes the end-of-word suffix."""
+    def tree(self, piece: str, ends: bool = True) -> list[int]:
+        """The ids of one piece, of which only the end takes the end-of-word suffix; ends=False: of a part that goes on."""
         cuts = [piece[i : i + self.leaf] for i in range(0, len(piece), self.leaf)]
         parts = [e.ids for e in self.inner.encode_batch(cuts[:-1], add_special_tokens=False)]
-        parts.append(self.last.encode(cuts[-1], add_special_tokens=False).ids)
+        parts.append((self.last if ends else self.inner).encode(cuts[-1], add_special_tokens=False).ids)
         while len(parts) > 1:
             odd = [parts.pop()] if len(parts) % 2 else []
-            ends = not odd
-            parts = [self.join(a, b, ends and i == len(parts) // 2 - 1) for i, (a, b) in enumerate(zip(parts[::2], parts[1::2], strict=True))] + odd
+            at_end = ends and not odd
+            parts = [self.join(a, b, at_end and i == len(parts) // 2 - 1) for i, (a, b) in enumerate(zip(parts[::2], parts[1::2], strict=True))] + odd
         return parts[0]
 
     def join(self, left: list[int], right: list[int], ends: bool) -> list[int]:
@@ -163,12 +181,47 @@ def _after(a: tuple[int, bytes, bytes], b: tuple[int, bytes, bytes]) -> tuple[in
     return (a[0] + b[0], a[1] + b" " + b[1], a[2] + b" " + b[2]) if a[0] and b[0] else a if a[0] else b
 
 
-def encode_texts(docs: DataFrame, tokenizer: str, id_col: str = "doc_id", text_col: str = "text", leaf: int = LEAF, ids: bool = True) -> DataFrame:
-    """Per row: id_col, n_tokens, ids_sha256, decoded_sha256 and, if ids, the ids and the decoded text themselves."""
-    from pyspark.sql.types import ArrayType, IntegerType, LongType, StringType, StructField, StructType
+def dealt_pieces(texts: DataFrame, tokenizer: str, leaf: int = LEAF, deal: int = DEAL) -> DataFrame:
+    """(key, given): of each of the texts (key, text) its long pieces, as (number of the word, number of the piece, ids)."""
 
-    kept = docs.select(id_col, text_col)
-    fields = [StructField(id_col, kept.schema[id_col].dataType), StructField("n_tokens", LongType()), StructField("ids_sha256", StringType()), StructField("decoded_sha256", StringType())]
+    def cut(batches):
+        enc = encoder(tokenizer, leaf)
+        split = split_words if enc.simple else bytes.split
+        for batch in batches:
+            rows = []
+            for key, value in zip(batch.column(0).to_pylist(), binary(batch.column(1)), strict=True):
+                for w, word in enumerate(split(value.as_py())):
+                    if len(word) > deal and len(text := word.decode()) > deal:
+                        long = [(p, piece) for p, (_, piece) in enumerate(enc.pieces(text)) if piece is not None and len(piece) > deal]
+                        rows += [(key, w, p, i, i + deal >= len(piece), piece[i : i + deal]) for p, piece in long for i in range(0, len(piece), deal)]
+            cols = list(zip(*rows, strict=True)) or [[]] * 6
+            types = (pa.string(), pa.int32(), pa.int32(), pa.int64(), pa.bool_(), pa.string())
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, types, strict=True)], ["key", "w", "p", "i", "ends", "text"])
+
+    def leaves(batches):
+        enc = encoder(tokenizer, leaf)
+        for batch in batches:
+            ids = [enc.tree(text, ends) for ends, text in zip(batch.column(4).to_pylist(), batch.column(5).to_pylist(), strict=True)]
+            yield pa.RecordBatch.from_arrays([*batch.columns[:5], pa.array(ids, pa.list_(pa.int32()))], ["key", "w", "p", "i", "ends", "ids"])
+
+    def joined(table: pa.Table) -> pa.Table:
+        rows = sorted(table.to_pylist(), key=lambda r: r["i"])
+        first, last = rows[0], rows[-1]
+        ids = encoder(tokenizer, leaf).join(first["ids"], last["ids"], last["ends"]) if len(rows) == 2 else first["ids"]
+        return pa.Table.from_pylist([first | {"i": first["i"] // 2, "ends": last["ends"], "ids": ids}], schema=table.schema)
+
+    fields = "key string, w int, p int, i long, ends boolean"
+    parts = materialise(texts.select("key", "text").mapInArrow(lean(cut), f"{fields}, text string").withColumn("i", F.floor(F.col("i") / deal)))
+    rows = materialise(parts.repartition("key", "w", "p", "i").mapInArrow(lean(leaves), f"{fields}, ids array<int>"), old=parts)
+    while rows.filter("i > 0").limit(1).count():
+        rows = materialise(rows.groupBy("key", "w", "p", F.floor(F.col("i") / 2).alias("__pair")).applyInArrow(joined, f"{fields}, ids array<int>"), old=rows)
+    return rows.groupBy("key").agg(F.collect_list(F.struct("w", "p", "ids")).alias("given"))
+
+
+def encode_texts(docs: DataFrame, tokenizer: str, id_col: str = "doc_id", text_col: str = "text", leaf: int = LEAF, ids: bool = True, deal: int = DEAL) -> DataFrame:
+    """Per row: id_col, n_tokens, ids_sha256, decoded_sha256 and, if ids, the ids and the decoded text themselves."""
+    kept = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"))
+    fields = [StructField(id_col, kept.schema["id"].dataType), StructField("n_tokens", LongType()), StructField("ids_sha256", StringType()), StructField("decoded_sha256", StringType())]
     if ids:
         fields += [StructField("ids", ArrayType(IntegerType())), StructField("decoded", StringType())]
 
@@ -178,8 +231,17 @@ def encode_texts(docs: DataFrame, tokenizer: str, id_col: str = "doc_id", text_c
         sha = lambda b: hashlib.sha256(b).hexdigest()
         for batch in batches:
             n, a, b, all_ids, texts = [], [], [], [], []
-            for value in binary(batch.column(1)):
-                got = [x for x in map(get, words_of(value.as_py())) if x[0]]
+            given_of = batch.column(2).to_pylist() if batch.num_columns > 2 else itertools.repeat(None)
+            for value, given in zip(binary(batch.column(1)), given_of):
+                words = words_of(value.as_py())
+                if given:
+                    by_word: dict[int, dict] = {}
+                    for g in given:
+                        by_word.setdefault(g["w"], {})[g["p"]] = g["ids"]
+                    got = [_listed(known.enc, known.enc.with_given(x.decode(), by_word[w])) if w in by_word else get(x) for w, x in enumerate(words)]
+                else:
+                    got = map(get, words)
+                got = [x for x in got if x[0]]
                 n.append(sum([x[0] for x in got]))
                 listed, decoded = b" ".join([x[1] for x in got]), b" ".join([x[2] for x in got])
                 a.append(sha(listed))
@@ -192,4 +254,11 @@ def encode_texts(docs: DataFrame, tokenizer: str, id_col: str = "doc_id", text_c
                 cols += [pa.array(all_ids, pa.list_(pa.int32())), pa.array(texts, pa.string())]
             yield pa.RecordBatch.from_arrays(cols, [f.name for f in fields])
 
-    return kept.mapInArrow(lean(run), StructType(fields))
+    schema = StructType(fields)
+    long = F.coalesce(F.octet_length("text"), F.lit(0)) > deal
+    if kept.filter(long).isEmpty():
+        return kept.mapInArrow(lean(run), schema)
+    big = kept.filter(long).withColumn("key", F.sha2("text", 256))
+    given = dealt_pieces(big.groupBy("key").agg(F.first("text").alias("text")), tokenizer, leaf, deal)
+    rest = kept.filter(~long).mapInArrow(lean(run), schema)
+    return rest.union(big.join(given, "key", "left").select("id", "text", "given").mapInArrow(lean(run), schema))
