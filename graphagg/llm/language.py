@@ -26,7 +26,8 @@ from pyspark.sql.window import Window
 
 from graphagg.llm.base import blocks, lean, mix
 
-MOST_LANGUAGES = 4096
+#: Languages, and n-grams of all filters together, that come to the driver at most.
+MOST_LANGUAGES, MOST_GRAMS = 4096, 4_000_000
 SAMPLE, GRAMS, SHARE, HASHES, SLOTS_PER_GRAM = 3000, 20_000, 0.2, 3, 12
 _PLAIN = np.arange(256, dtype=np.uint8)
 _PLAIN[:128] = 0x20
@@ -94,6 +95,7 @@ def fit(labelled: DataFrame, text_col: str = "text", lang_col: str = "lang", key
         raise ValueError(f"more than {MOST_LANGUAGES} languages")
     if not sizes:
         return Filters({})
+    n_grams = min(n_grams, MOST_GRAMS // len(sizes))
     limits = F.create_map(*(F.lit(x) for r in sizes for x in (r[0], sample * (1 << 20) // r[1])))
     part = known.select(F.col(lang_col).alias("__lang"), F.col(text_col).alias("__text"), F.pmod(F.xxhash64(*key_cols), F.lit(1 << 20)).alias("__at"))
     part = part.filter(F.col("__at") < limits[F.col("__lang")]).select("__lang", "__text")
@@ -114,7 +116,7 @@ def fit(labelled: DataFrame, text_col: str = "text", lang_col: str = "lang", key
     rates = counts.withColumn("rate", rate).withColumn("most", F.max("rate").over(Window.partitionBy("gram"))).filter(F.col("rate") >= share * F.col("most"))
     top = rates.withColumn("k", F.row_number().over(Window.partitionBy("lang").orderBy(F.desc("n"), "gram"))).filter(F.col("k") <= n_grams)
     profiles: dict[str, list[int]] = {}
-    for r in top.select("lang", "gram").collect():  # n_grams rows a language at most
+    for r in top.select("lang", "gram").collect():  # MOST_GRAMS rows at most
         profiles.setdefault(r[0], []).append(r[1])
     return Filters(profiles)
 
