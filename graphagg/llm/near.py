@@ -11,8 +11,8 @@ among the first n - ceil(4 n / 5) + 1 of each. Texts meet under those shingles,
 similarity. The sample changes what meets in vain, never what is found.
 
 What meets is first told apart by small bitmaps, in each of which a bit is the parity of the shingles that fall on it: bitmaps
-differ in no more bits than sets differ in members. The texts under a shingle are compared with the least and the greatest of
-them, and then only where these links left them in different groups.
+differ in no more bits than sets differ in members. The texts under a shingle are compared with the least (and the greatest) of
+them, at first under the first shingles of their prefixes only, and then all with all where these links left them in different groups.
 
 Texts of equal sets are one node, so copies are compared once. Null and empty texts have the empty set and are one group.
 Shingles are lower case; a text of fewer words is one shingle.
@@ -22,10 +22,11 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from graphagg.algorithms.wcc import components
+from graphagg.lineage import discard
 from graphagg.llm.base import blocks, hot_join, lean, materialise, mix, small
 from graphagg.llm.simhash import links as hashed_links
 from graphagg.llm.simhash import shingle_hashes, voted
@@ -163,18 +164,19 @@ def groups(rows: DataFrame, shingle: int = SHINGLE, block: int = BLOCK) -> DataF
     often = _frequent(rows, "text", shingle)
     for seed in range(4, 12, 2):
         described = _described(rows, often, shingle, seed)
-        nodes = materialise(described.filter("bits IS NOT NULL").groupBy("node").agg(*(F.min(c).alias(c) for c in ("n", "fp", "bits", "row", "proof")), F.max("proof").alias("other")))
+        firsts = [F.min(c).alias(c) for c in ("n", "fp", "bits", "row", "proof", "tokens")]
+        nodes = materialise(described.filter("bits IS NOT NULL").groupBy("node").agg(*firsts, F.max("proof").alias("other")))
         if nodes.filter("proof <> other").isEmpty():
             break
     else:
         raise RuntimeError("different sets of shingles hash alike under all seeds")
-    meets = described.filter("tokens IS NOT NULL").select(F.explode("tokens").alias("token"), "node")
-    shared = materialise(meets.groupBy("token").agg(F.min("node").alias("lo"), F.max("node").alias("hi"), F.count(F.lit(1)).alias("k")).filter("lo < hi"))
-    entries = materialise(hot_join(meets, shared, ["token"], "k", ["node"]).distinct(), old=shared)
+    members = materialise(described.select("id", "row", "node"), old=described)
 
     def similar(pairs: DataFrame) -> DataFrame:
         """The links among pairs (a, b)."""
         pairs = materialise(pairs.distinct())
+        if pairs.isEmpty():
+            return pairs.toDF("src", "dst")
         ends = pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct()
         wanted = small(nodes.join(ends, "node", "left_semi").select("node", F.col("row").alias("own")))
 
@@ -184,32 +186,49 @@ def groups(rows: DataFrame, shingle: int = SHINGLE, block: int = BLOCK) -> DataF
                 yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(sets, pa.binary())], ["node", "tokens"])
 
         texts = rows.select("row", "text").join(wanted, F.col("row") == F.col("own")).select("node", "text")
-        sets = materialise(texts.mapInArrow(lean(run), "node long, tokens binary").dropDuplicates(["node"]))
+        sets = materialise(texts.mapInArrow(lean(run), "node long, tokens binary").dropDuplicates(["node"]), old=wanted)
         sides = [sets.select(F.col("node").alias(c), F.col("tokens").alias(f"tokens_{c}")) for c in "ab"]
-        return materialise(pairs.join(sides[0], "a").join(sides[1], "b").select("a", "b", "tokens_a", "tokens_b").mapInArrow(lean(_similar), "src long, dst long"))
+        found = materialise(pairs.join(sides[0], "a").join(sides[1], "b").select("a", "b", "tokens_a", "tokens_b").mapInArrow(lean(_similar), "src long, dst long"), old=pairs)
+        discard(sets)
+        return found
+
+    def merged(known: DataFrame, links: DataFrame) -> DataFrame:
+        """known (node, component) after links among its nodes."""
+        if links.isEmpty():
+            return known
+        named = [known.select(F.col("node").alias(c), F.col("component").alias(f"c_{c}")) for c in ("src", "dst")]
+        parts = components(links.join(named[0], "src").join(named[1], "dst").select(F.col("c_src").alias("src"), F.col("c_dst").alias("dst")))
+        parts = parts.select(F.col("node").alias("part"), F.col("component").alias("whole"))
+        return materialise(known.join(parts, F.col("component") == F.col("part"), "left").select("node", F.coalesce("whole", "component").alias("component")), old=known)
+
+    def apart(known: DataFrame, cut: Column) -> tuple[DataFrame, DataFrame]:
+        """(token, node, component) of those of the nodes' tokens that are in different components, and those tokens: (token, lo, hi, k)."""
+        entries = nodes.select("node", cut.alias("tokens")).join(known, "node").select(F.explode("tokens").alias("token"), "node", "component")
+        spans = entries.groupBy("token").agg(F.min("component").alias("x"), F.max("component").alias("y"), F.min("node").alias("lo"), F.max("node").alias("hi"), F.count(F.lit(1)).alias("k"))
+        return entries, materialise(spans.filter("x < y").select("token", "lo", "hi", "k"))
 
     # multi-index hashing over the fingerprints: one node stands for those of equal ones
     prints = materialise(nodes.groupBy("fp").agg(F.min("node").alias("lead"), F.count(F.lit(1)).alias("k")))
     equal = hot_join(nodes.select("fp", "node"), prints, ["fp"], "k", ["node"]).filter("node <> lead").select("lead", "node")
     leads = [prints.select(F.col("fp").alias(c), F.col("lead").alias(f"{c}_lead")) for c in ("src", "dst")]
     balls = hashed_links(prints.select("fp")).join(leads[0], "src").join(leads[1], "dst").select("src_lead", "dst_lead")
-    linked = similar(equal.union(balls).toDF("x", "y").select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")))
-
-    def labelled(links: DataFrame) -> DataFrame:
-        return materialise(nodes.join(components(links), "node", "left").select("node", "n", "bits", F.coalesce("component", "node").alias("component")))
-
-    # what is still apart and shares a shingle of its prefix with the least or the greatest of those that have it
-    known = labelled(linked)
-    ends = [known.select(F.col("node").alias(c), F.col("n").alias(f"n_{c}"), F.col("bits").alias(f"bits_{c}"), F.col("component").alias(f"c_{c}")) for c in "ab"]
-    star = entries.select(F.explode(F.array("lo", "hi")).alias("a"), F.col("node").alias("b")).filter("a <> b").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
-    star = star.join(ends[0], "a").join(ends[1], "b").filter("c_a <> c_b").select("a", "n_a", "bits_a", "b", "n_b", "bits_b")
-    links = linked.union(similar(star.mapInArrow(lean(_star), "a long, b long")))
+    links = similar(equal.union(balls).toDF("x", "y").select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")))
+    known = merged(materialise(nodes.select("node", F.col("node").alias("component"))), links)
+    # the exact way: nodes that are apart meet the least (and greatest) node under the first shingle of their prefixes, the
+    # first few, all: most near ones share their first, so that few are left for the rest
+    for cut, centres in ((F.slice("tokens", 1, 1), ["lo"]), (F.slice("tokens", 1, 4), ["lo"]), (F.col("tokens"), ["lo", "hi"])):
+        entries, spans = apart(known, cut)
+        star = hot_join(entries, spans, ["token"], "k", ["node"]).select(F.explode(F.array(*centres)).alias("centre"), "node", "component")
+        other = known.withColumnsRenamed({"node": "centre", "component": "other"})
+        star = star.distinct().join(other, "centre").filter("component <> other").select(F.least("centre", "node").alias("a"), F.greatest("centre", "node").alias("b")).distinct()
+        ends = [nodes.select(F.col("node").alias(c), F.col("n").alias(f"n_{c}"), F.col("bits").alias(f"bits_{c}")) for c in "ab"]
+        met = materialise(star.join(ends[0], "a").join(ends[1], "b").select("a", "n_a", "bits_a", "b", "n_b", "bits_b").mapInArrow(lean(_star), "a long, b long"), old=spans)
+        known = merged(known, similar(met))
     # what is still apart under a shingle
-    known = labelled(links)
-    members = entries.select("token", "node").join(known, "node")
-    links = links.union(similar(_blocks(members, block).mapInArrow(lean(_across), "a long, b long")))
-    joined = materialise(components(links))
-    return described.select("id", "row", "node").join(joined, "node", "left").select("id", "row", F.coalesce("component", "node").alias("component"))
+    entries, spans = apart(known, F.col("tokens"))
+    left = materialise(entries.join(spans.select("token"), "token", "left_semi").join(nodes.select("node", "n", "bits"), "node"), old=spans)
+    known = merged(known, similar(_blocks(left, block).mapInArrow(lean(_across), "a long, b long")))
+    return members.join(known, "node").select("id", "row", "component")
 
 
 def one_of_each(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = SHINGLE) -> DataFrame:
