@@ -32,8 +32,8 @@ from graphagg.llm.simhash import links as hashed_links
 from graphagg.llm.simhash import shingle_hashes, voted
 
 SHINGLE = 5
-#: Texts of the sample, and how many of them make a shingle frequent.
-SAMPLE, FREQUENT = 4000, 8
+#: One text of so many is in the sample, how many of them make a shingle frequent, and how many shingles count as that at most.
+SAMPLED, FREQUENT, MOST_FREQUENT = 8, 8, 500_000
 #: Texts of one shingle that are compared in one piece.
 BLOCK = 2048
 
@@ -68,17 +68,15 @@ def may_be_near(n: int, bits: bytes, ns: np.ndarray, maps: list[bytes]) -> np.nd
 
 
 def _frequent(docs: DataFrame, text_col: str, shingle: int) -> np.ndarray:
-    step = max(1, docs.count() // SAMPLE)
-
     def run(batches):
         for batch in batches:
             for tokens, _ in shingle_sets(batch.column(0), shingle):
                 yield pa.RecordBatch.from_arrays([pa.array(tokens.view(np.int64))], ["token"])
 
-    chosen = docs.select(text_col).filter(F.pmod(F.xxhash64(text_col), F.lit(step)) == 0)
+    chosen = docs.select(text_col).filter(F.pmod(F.xxhash64(text_col), F.lit(SAMPLED)) == 0)
     often = chosen.mapInArrow(lean(run), "token long").groupBy("token").agg(F.count(F.lit(1)).alias("n")).filter(F.col("n") >= FREQUENT)
-    got = [r.token for r in often.orderBy(F.desc("n"), "token").limit(100_000).collect()]
-    return np.sort(np.array(got, np.int64).view(np.uint64))
+    got = often.orderBy(F.desc("n"), "token").limit(MOST_FREQUENT).select("token").toArrow().column(0)
+    return np.sort(np.asarray(got, np.int64).view(np.uint64))
 
 
 def _described(rows: DataFrame, often: np.ndarray, shingle: int, seed: int) -> DataFrame:
@@ -119,23 +117,22 @@ def _star(batches):
 
 
 def _across(batches):
-    """(a, b): of each list (side, node, n, bits, component) the pairs of side 0 and side 1, of different components, that can be near."""
+    """(a, b): of each list (side, node, n, component) the pairs of side 0 and side 1, of different components, whose sizes fit."""
     for batch in batches:
+        found = []
         for got in batch.column(0):
             side, node, n, comp = (got.values.field(c).to_numpy(zero_copy_only=False) for c in ("side", "node", "n", "component"))
-            bits, a, b, left = got.values.field("bits").to_pylist(), [], [], np.flatnonzero(side == 0)
+            left = np.flatnonzero(side == 0)
             for i in np.flatnonzero(side == 1).tolist():
                 at = left[(comp[left] != comp[i]) & (5 * np.minimum(n[left], n[i]) >= 4 * np.maximum(n[left], n[i]))]
-                if len(at) and len(near := at[may_be_near(int(n[i]), bits[i], n[at], [bits[k] for k in at])]):
-                    a.append(np.minimum(node[near], node[i]))
-                    b.append(np.maximum(node[near], node[i]))
-            if a:
-                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(v)) for v in (a, b)], ["a", "b"])
+                found.append(np.stack([np.minimum(node[at], node[i]), np.maximum(node[at], node[i])]))
+        a, b = np.unique(np.concatenate(found, axis=1), axis=1) if found else np.zeros((2, 0), np.int64)
+        yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], ["a", "b"])
 
 
 def _blocks(members: DataFrame, size: int) -> DataFrame:
-    """members (token, node, n, bits, component) as lists for _across, in which every two members of one token and different
-    components meet: all members on side 0, those outside the token's largest component on side 1, `size` of each at most, about."""
+    """members (token, node, n, component) as lists for _across, in which every two members of one token and different components
+    meet: all members on side 0, those outside the token's largest component on side 1, `size` of each at most, about."""
     per = members.groupBy("token", "component").agg(F.count(F.lit(1)).alias("k"))
     tokens = per.groupBy("token").agg(F.sum("k").alias("k"), F.max(F.struct("k", "component")).alias("top"), F.count(F.lit(1)).alias("parts")).filter("parts > 1")
     tokens = materialise(tokens.select("token", "k", F.col("top.component").alias("main"), F.ceil(F.col("k") / size).alias("n_left"), F.ceil((F.col("k") - F.col("top.k")) / size).alias("n_right")))
@@ -143,7 +140,7 @@ def _blocks(members: DataFrame, size: int) -> DataFrame:
     own, every = lambda n: F.pmod(F.xxhash64("node"), n), lambda n: F.explode(F.sequence(F.lit(0).cast("long"), n - 1))
     sides = [rows.withColumn("i", own(F.col("n_left"))).withColumn("j", every(F.col("n_right"))).withColumn("side", F.lit(0))]
     sides.append(rows.filter("component <> main").withColumn("j", own(F.col("n_right"))).withColumn("i", every(F.col("n_left"))).withColumn("side", F.lit(1)))
-    return sides[0].unionByName(sides[1]).groupBy("token", "i", "j").agg(F.collect_list(F.struct("side", "node", "n", "bits", "component")).alias("x")).select("x")
+    return sides[0].unionByName(sides[1]).groupBy("token", "i", "j").agg(F.collect_list(F.struct("side", "node", "n", "component")).alias("x")).select("x")
 
 
 def _similar(batches):
@@ -207,6 +204,14 @@ def groups(rows: DataFrame, shingle: int = SHINGLE, block: int = BLOCK) -> DataF
         spans = entries.groupBy("token").agg(F.min("component").alias("x"), F.max("component").alias("y"), F.min("node").alias("lo"), F.max("node").alias("hi"), F.count(F.lit(1)).alias("k"))
         return entries, materialise(spans.filter("x < y").select("token", "lo", "hi", "k"))
 
+    def may_match(pairs: DataFrame, old: DataFrame | None = None) -> DataFrame:
+        """Those of the pairs (a, b) that their sizes and bitmaps allow."""
+        sizes = [nodes.select(F.col("node").alias(c), F.col("n").alias(f"n_{c}")) for c in "ab"]
+        fit = pairs.distinct().join(sizes[0], "a").join(sizes[1], "b").filter("5 * least(n_a, n_b) >= 4 * greatest(n_a, n_b) AND n_a > 0")
+        maps = [nodes.select(F.col("node").alias(c), F.col("bits").alias(f"bits_{c}")) for c in "ab"]
+        both = fit.join(maps[0], "a").join(maps[1], "b").select("a", "n_a", "bits_a", "b", "n_b", "bits_b")
+        return materialise(both.mapInArrow(lean(_star), "a long, b long"), old=old)
+
     # multi-index hashing over the fingerprints: one node stands for those of equal ones
     prints = materialise(nodes.groupBy("fp").agg(F.min("node").alias("lead"), F.count(F.lit(1)).alias("k")))
     equal = hot_join(nodes.select("fp", "node"), prints, ["fp"], "k", ["node"]).filter("node <> lead").select("lead", "node")
@@ -220,14 +225,14 @@ def groups(rows: DataFrame, shingle: int = SHINGLE, block: int = BLOCK) -> DataF
         entries, spans = apart(known, cut)
         star = hot_join(entries, spans, ["token"], "k", ["node"]).select(F.explode(F.array(*centres)).alias("centre"), "node", "component")
         other = known.withColumnsRenamed({"node": "centre", "component": "other"})
-        star = star.distinct().join(other, "centre").filter("component <> other").select(F.least("centre", "node").alias("a"), F.greatest("centre", "node").alias("b")).distinct()
-        ends = [nodes.select(F.col("node").alias(c), F.col("n").alias(f"n_{c}"), F.col("bits").alias(f"bits_{c}")) for c in "ab"]
-        met = materialise(star.join(ends[0], "a").join(ends[1], "b").select("a", "n_a", "bits_a", "b", "n_b", "bits_b").mapInArrow(lean(_star), "a long, b long"), old=spans)
+        star = star.distinct().join(other, "centre").filter("component <> other").select(F.least("centre", "node").alias("a"), F.greatest("centre", "node").alias("b"))
+        met = may_match(star, old=spans)
         known = merged(known, similar(met))
-    # what is still apart under a shingle
+    # what is still apart under a shingle that more than its least and greatest node have
     entries, spans = apart(known, F.col("tokens"))
-    left = materialise(entries.join(spans.select("token"), "token", "left_semi").join(nodes.select("node", "n", "bits"), "node"), old=spans)
-    known = merged(known, similar(_blocks(left, block).mapInArrow(lean(_across), "a long, b long")))
+    left = entries.join(spans.filter("k > 2").select("token"), "token", "left_semi").join(nodes.select("node", "n"), "node")
+    met = may_match(_blocks(materialise(left, old=spans), block).mapInArrow(lean(_across), "a long, b long"))
+    known = merged(known, similar(met))
     return members.join(known, "node").select("id", "row", "component")
 
 
