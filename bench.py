@@ -24,8 +24,7 @@ def main() -> None:
     runs = {n: (lambda f=q[n]: [f(spark, SF_DIR)]) for n in names}
 
     def acc():
-        b = groupings.browsing(spark, SF_DIR)
-        return [*(groupings.heap(b, k) for k in groupings.HEAPS), groupings.dedicated_count(b), groupings.dedicated_average(b)]
+        return list(groupings.dedicated(groupings.browsing(spark, SF_DIR)).values())
 
     runs |= {"w3_q_acc": acc, "w3_q_gs": lambda: [groupings.wasteful_study(groupings.browsing(spark, SF_DIR))]}
     took = {}

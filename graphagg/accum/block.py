@@ -13,7 +13,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.pandas.types import to_arrow_type
 from pyspark.sql.types import IntegerType, StructField, StructType
 
-from graphagg.accum.types import Feed, Max, Min, Sum
+from graphagg.accum.types import MULT, VALUE, Feed, Max, Min, Sum, joined
 from graphagg.lineage import materialise
 
 MU = "__mu"
@@ -38,18 +38,27 @@ def check_tractable(feeds: list[Feed], starred_path_variable: bool = False, vari
     return out + ["a path variable on a starred pattern"] * starred_path_variable + ["a variable under a star"] * variable_under_star
 
 
-def accumulate(bindings: DataFrame, feeds: list[Feed], lets: dict[str, Column] | None = None, where: str | None = None, strategy: str = "shared") -> dict[tuple[str, ...], DataFrame]:
+#: How multiplicities are counted: exactly in 64 or 128 bits (both end with an error beyond), or as doubles.
+MU_TYPES = ("bigint", "decimal(38,0)", "double")
+
+
+def accumulate(bindings: DataFrame, feeds: list[Feed], lets: dict[str, Column] | None = None, where: str | None = None, strategy: str = "shared", mu_type: str = "bigint", finished: bool = True, ordered: bool = True) -> dict[tuple[str, ...], DataFrame]:
     """One pass: a state frame per key, with a column for each accumulator that is fed by that key.
 
     shared: the narrow projection of the bindings is written once and aggregated per key. lattice: sums are first taken over
     all keys together, which every state is then rolled up from. tagged: each binding becomes a row per key, and a single
     aggregate by (tag, key) makes all states (sums only). arrow: one pass over the bindings in which each task keeps partial
-    states of all accumulators (sums, minima, maxima).
+    states of all accumulators (sums, minima, maxima). ordered=False refuses accumulators that depend on the order of inputs, as
+    programs and patterns do wherever counts stand for paths. finished=False gives states, not what they show.
     """
+    if not ordered and (reasons := check_tractable(feeds)):
+        raise ValueError("; ".join(reasons))
+    if mu_type not in MU_TYPES:
+        raise ValueError(f"mu_type must be one of {MU_TYPES}")
     rows = bindings.filter(where) if where else bindings
     for name, value in (lets or {}).items():
         rows = rows.withColumn(name, value)
-    mu = F.col(MU) if MU in bindings.columns else F.lit(1).cast("long")
+    mu = F.col(MU).cast(mu_type) if MU in bindings.columns else F.lit(1).cast("long")
     keys = list(dict.fromkeys(f.key for f in feeds))
     values = {f.name: f.value for f in feeds}
     narrow = rows.select(*sorted({k for key in keys for k in key}), *(v.alias(f"in_{n}") for n, v in values.items()), mu.alias(MU), *(f.acc.order_by for f in feeds if getattr(f.acc, "order_by", "")))
@@ -72,7 +81,16 @@ def accumulate(bindings: DataFrame, feeds: list[Feed], lets: dict[str, Column] |
     else:
         base = narrow
     base = materialise(base) if len(keys) > 1 else base
-    return {key: base.groupBy(*key).agg(*(f.acc.fold(F.col(f"in_{f.name}"), F.col(MU)).alias(f.name) for f in feeds if f.key == key)) for key in keys}
+    show = lambda f, x: (f.acc.finish(x) if finished else x).alias(f.name)
+    out = {}
+    for key in keys:
+        plain, levels = ([f for f in feeds if f.key == key and f.acc.levels is x] for x in (False, True))
+        states = base.groupBy(*key).agg(*(show(f, f.acc.state(F.col(f"in_{f.name}"), F.col(MU))) for f in plain)) if plain else base.select(*key).distinct() if key else None
+        for f in levels:
+            own = f.acc.evaluate(base.select(*key, F.col(f"in_{f.name}").alias(VALUE), F.col(MU).alias(MULT)), list(key)).select(*key, show(f, F.col(VALUE)))
+            states = own if states is None else joined(states, own, list(key))
+        out[key] = states
+    return out
 
 
 def single_pass(narrow: DataFrame, feeds: list[Feed], keys: list[tuple[str, ...]], most: int = PARTIALS) -> dict[tuple[str, ...], DataFrame]:

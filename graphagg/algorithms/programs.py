@@ -49,6 +49,11 @@ def recommend(spark: SparkSession, sf_dir: str, c: int = 0, k: int = 10, exclude
     return ranked.select(F.col("dst").alias("p_partkey"), F.round("rank", 6).alias("rank")).orderBy(F.desc("rank"), "p_partkey").limit(k)
 
 
+def both_ways(edges: DataFrame) -> DataFrame:
+    """(src, dst) of undirected edges, a row each way."""
+    return edges.select("src", "dst").union(edges.select(F.col("dst").alias("src"), F.col("src").alias("dst")))
+
+
 def pagerank(edges: DataFrame, max_change: float = 0.0, max_iter: int = 10, damping: float = 0.85, update: str = "sources") -> DataFrame:
     """Z3: scores start at 1; a vertex gets (1 - d) + d times what its in-neighbours pass on, score / outdegree each. No
     redistribution, no normalization. update "sources": vertices with an out-edge only; "all": sinks too."""
@@ -74,7 +79,7 @@ def pagerank(edges: DataFrame, max_change: float = 0.0, max_iter: int = 10, damp
     return state.select("vid", F.round("score", 6).alias("score"))
 
 
-def sssp(edges: DataFrame, source: int, weight: Column | None = None, max_rounds: int = 100) -> DataFrame:
+def sssp(edges: DataFrame, source: int, weight: Column | None = None, max_rounds: int = 10_000) -> DataFrame:
     """(vid, dist), by relaxation from the vertices whose distance fell in the last round."""
     steps = materialise(edges.select("src", "dst", (F.lit(1) if weight is None else weight).cast("double").alias("w")).groupBy("src", "dst").agg(F.min("w").alias("w")))
     spark = edges.sparkSession
@@ -85,7 +90,7 @@ def sssp(edges: DataFrame, source: int, weight: Column | None = None, max_rounds
         front = materialise(got.join(best, F.col("v") == F.col("vid"), "left").filter("dist IS NULL OR d < dist").select(F.col("v").alias("vid"), F.col("d").alias("dist")))
         if front.isEmpty():
             break
-        best = materialise(best.union(front).groupBy("vid").agg(F.min("dist").alias("dist")))
+        best = materialise(best.union(front).groupBy("vid").agg(F.min("dist").alias("dist")), old=best)
     else:
         raise RuntimeError(f"distances still fall after {max_rounds} rounds")
     return best

@@ -78,3 +78,29 @@ def diamonds(spark, sf_dir, n: int = 30) -> Graph:
     both = c.join(p, F.floor(F.col("b") / 2) == F.col("i")).withColumn("mid", 3 * F.col("i") + 1 + F.col("b") % 2)
     e = both.select(F.inline(F.array(F.struct((2 * F.col("b")).alias("eid"), (3 * F.col("i")).alias("src"), F.col("mid").alias("dst")), F.struct((2 * F.col("b") + 1).alias("eid"), F.col("mid").alias("src"), (3 * F.col("i") + 3).alias("dst")))))
     return Graph({"E": e})
+
+
+def linked_pages(spark, sf_dir) -> DataFrame:
+    """LinksTo and OnSite: pages to the words of their anchors, and pages to their site and back. Words and sites have negative ids."""
+    p = read(spark, sf_dir, "pages").select(F.col("page_id").alias("src"), F.regexp_extract("url", "^[a-z]+://([^/]+)", 1).alias("host"), F.regexp_extract_all("html", F.lit('href="/([^"]*)"'), F.lit(1)).alias("words"))
+    links = p.select("src", F.explode("words").alias("word")).select("src", F.concat(F.lit("w"), "word").alias("name"))
+    on = p.select("src", F.concat(F.lit("h"), "host").alias("name"))
+    names = links.select("name").union(on.select("name")).distinct().orderBy("name").collect()  # words and hosts, for ids in the order of names
+    if len(names) > 1_000_000:
+        raise ValueError("more words and hosts than the driver numbers")
+    ids = spark.createDataFrame([(r[0], -2 - i) for i, r in enumerate(names)], "name string, dst long")
+    links, on = (x.join(ids, "name").select("src", "dst") for x in (links, on))
+    return links.union(on).union(on.select(F.col("dst").alias("src"), F.col("src").alias("dst")))
+
+
+EVENT_TYPES = ("click", "error", "purchase", "signup", "view")
+
+
+def steps(spark, sf_dir) -> Graph:
+    """Step: from each of a user's events to the next, between types of events (numbered in the order of their names)."""
+    e = read(spark, sf_dir, "events")
+    if unknown := [r[0] for r in e.select("event_type").distinct().collect() if r[0] not in EVENT_TYPES]:
+        raise ValueError(f"unknown types of events: {unknown}")
+    number = F.array_position(F.array(*(F.lit(x) for x in EVENT_TYPES)), F.col("event_type"))
+    rows = e.select("event_id", "ts", "user_id", number.alias("dst")).withColumn("src", F.lag("dst").over(Window.partitionBy("user_id").orderBy("ts", "event_id")))
+    return Graph({"Step": rows.filter("src IS NOT NULL").select(F.col("event_id").alias("eid"), "src", "dst")})

@@ -10,8 +10,10 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Observation
 from pyspark.sql import functions as F
+from pyspark.sql.types import StructType
+from pyspark.sql.window import Window
 
 from graphagg.graph import Graph
 from graphagg.lineage import materialise
@@ -20,46 +22,58 @@ from graphagg.pathexpr.automaton import Dfa, compile_path
 #: Traversals that the in-task kernel takes to every task at most (24 bytes each).
 LOCAL_TRAVERSALS = 2_000_000
 COUNTS = "s long, t long, dist int, mu long"
+#: Levels of an enumeration that are joined before they are written, while paths are few.
+LAZY_ROWS = 20_000
 
 
 def _delta(spark, dfa: Dfa) -> DataFrame:
     return F.broadcast(spark.createDataFrame([(q, i, r) for (q, i), r in dfa.delta.items()], "q int, sym int, q2 int"))
 
 
-def count_shortest(graph: Graph, path, sources: DataFrame, max_levels: int | None = None, kernel: str = "auto", counted: bool = True) -> DataFrame:
+def count_shortest(graph: Graph, path, sources: DataFrame, max_levels: int | None = None, kernel: str = "auto", counted: bool = True, mu_type: str = "bigint", counters: list | None = None) -> DataFrame:
     """(s, t, dist, mu): shortest distance and number of shortest satisfying paths, from each `s` of sources.
-    counted=False is the reachability test: mu is 1. The distance is the length of the shortest satisfying path."""
+    counted=False is the reachability test: mu is 1. The distance is the length of the shortest satisfying path. mu_type: what
+    counts are kept in; beyond bigint and decimal(38,0) there is an error, double rounds. counters (joins only) gets (level,
+    rows of the front, product edges) of each level."""
     dfa = compile_path(path, graph.schema) if isinstance(path, str) else path
     steps = graph.traversals(dfa)
-    if kernel == "auto":
-        kernel = "local" if steps.limit(LOCAL_TRAVERSALS + 1).count() <= LOCAL_TRAVERSALS else "joins"
-    out = (_local if kernel == "local" else _joins)(steps, dfa, sources.select(F.col("s").cast("long")).distinct(), max_levels)
+    sources = sources.select(F.col("s").cast("long")).distinct()
+    table = None
+    if mu_type == "bigint" and kernel in ("auto", "local"):
+        limited = steps.select("src", "dst", "sym")
+        table = (limited.limit(LOCAL_TRAVERSALS + 1) if kernel == "auto" else limited).toArrow()  # the bound's rows at most
+    if table is not None and (kernel == "local" or len(table) <= LOCAL_TRAVERSALS):
+        out = _local(table, dfa, sources, max_levels)
+    else:
+        out = _joins(steps, dfa, sources, max_levels, mu_type, counted, counters)
     return out if counted else out.withColumn("mu", F.lit(1).cast("long"))
 
 
-def _joins(steps: DataFrame, dfa: Dfa, sources: DataFrame, max_levels: int | None) -> DataFrame:
-    return count_product(steps.join(_delta(sources.sparkSession, dfa), "sym").select("src", "dst", "q", "q2"), dfa, sources, max_levels)
+def _joins(steps: DataFrame, dfa: Dfa, sources: DataFrame, max_levels: int | None, mu_type: str = "bigint", counted: bool = True, counters: list | None = None) -> DataFrame:
+    return count_product(steps.join(_delta(sources.sparkSession, dfa), "sym").select("src", "dst", "q", "q2"), dfa, sources, max_levels, mu_type, counted, counters)
 
 
-def count_product(steps: DataFrame, dfa: Dfa, sources: DataFrame, max_levels: int | None = None) -> DataFrame:
-    """The kernel of joins over steps (src, dst, q, q2) of the product of graph and automaton."""
-    steps = materialise(steps)
-    front = materialise(sources.select("s", F.col("s").alias("v"), F.lit(dfa.start).alias("q"), F.lit(0).alias("dist"), F.lit(1).cast("long").alias("mu")))
+def count_product(steps: DataFrame, dfa: Dfa, sources: DataFrame, max_levels: int | None = None, mu_type: str = "bigint", counted: bool = True, counters: list | None = None) -> DataFrame:
+    """The kernel of joins over steps (src, dst, q, q2) of the product of graph and automaton. Not counted, parallel steps are one."""
+    steps = materialise(steps if counted else steps.distinct())
+    front = materialise(sources.select("s", F.col("s").alias("v"), F.lit(dfa.start).alias("q"), F.lit(0).alias("dist"), F.lit(1).cast(mu_type).alias("mu")))
     seen, level = front, 0
     while not front.isEmpty() and (max_levels is None or level < max_levels):
         level += 1
         moved = front.join(steps.withColumnRenamed("q", "q1"), (F.col("v") == F.col("src")) & (F.col("q") == F.col("q1")))
-        summed = moved.groupBy("s", F.col("dst").alias("v"), F.col("q2").alias("q")).agg(F.sum("mu").alias("mu"))
+        if counters is not None:
+            counters.append((level, front.count(), moved.count()))
+        total = F.sum("mu").cast(mu_type) if counted else F.first("mu")
+        summed = moved.groupBy("s", F.col("dst").alias("v"), F.col("q2").alias("q")).agg(total.alias("mu"))
         fresh = summed.join(seen.select("s", "v", "q"), ["s", "v", "q"], "left_anti")
         front = materialise(fresh.select("s", "v", "q", F.lit(level).alias("dist"), "mu"))
         seen = seen.union(front)
     ends = seen.filter(F.col("q").isin(sorted(dfa.accept)))
-    per = ends.groupBy("s", F.col("v").alias("t"), "dist").agg(F.sum("mu").alias("mu"))
+    per = ends.groupBy("s", F.col("v").alias("t"), "dist").agg(F.sum("mu").cast(mu_type).alias("mu"))
     return per.groupBy("s", "t").agg(F.min(F.struct("dist", "mu")).alias("x")).select("s", "t", "x.dist", "x.mu")
 
 
-def _local(steps: DataFrame, dfa: Dfa, sources: DataFrame, max_levels: int | None) -> DataFrame:
-    rows = steps.select("src", "dst", "sym").toArrow()  # LOCAL_TRAVERSALS rows at most
+def _local(rows: pa.Table, dfa: Dfa, sources: DataFrame, max_levels: int | None) -> DataFrame:
     src, dst, sym = (rows.column(c).to_numpy() for c in ("src", "dst", "sym"))
     k, names = dfa.states, np.unique(np.concatenate([src, dst])) if len(src) else np.zeros(0, np.int64)
     a, b = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
@@ -70,8 +84,10 @@ def _local(steps: DataFrame, dfa: Dfa, sources: DataFrame, max_levels: int | Non
     order = np.argsort(a, kind="stable")
     b, first = b[order], np.searchsorted(a[order], np.arange(len(names) * k + 1))
     accept = np.isin(np.arange(k), sorted(dfa.accept))
+    shared = sources.sparkSession.sparkContext.broadcast((names, b, first))
 
     def search(s: int):
+        names, b, first = shared.value
         at = int(np.searchsorted(names, s)) if len(names) else 0
         if at >= len(names) or names[at] != s:
             return ([s], [0], [1]) if accept[dfa.start] else ([], [], [])
@@ -126,24 +142,33 @@ def enumerate_paths(graph: Graph, path, sources: DataFrame, flavour: str, max_le
     """(s, t, dist, mu) by enumeration, a row per path in between: flavour "trail", "simple" or "shortest"."""
     dfa = compile_path(path, graph.schema)
     spark = sources.sparkSession
-    steps = materialise(graph.traversals(dfa).join(_delta(spark, dfa), "sym").select("src", "dst", F.to_json(F.struct("eid", F.col("sym") * 0)).alias("eid"), F.col("q").alias("q1"), "q2"))
-    marks = F.array(F.col("s").cast("string")) if flavour == "simple" else F.array().cast("array<string>")
+    steps = graph.traversals(dfa).join(_delta(spark, dfa), "sym").select("src", "dst", "eid", F.col("q").alias("q1"), "q2")
+    if isinstance(steps.schema["eid"].dataType, StructType):  # arrays of edges are searched at each step: a number for each
+        ids = materialise(steps.select("eid").distinct().withColumn("__id", F.row_number().over(Window.partitionBy(F.pmod(F.xxhash64("eid"), F.lit(1 << 16)).alias("__part")).orderBy("eid")).cast("long") * (1 << 16) + F.pmod(F.xxhash64("eid"), F.lit(1 << 16))))
+        steps = steps.join(ids, "eid").withColumn("eid", F.col("__id")).drop("__id")
+    steps = materialise(steps)
+    degree = steps.groupBy("src", "q1").agg(F.count(F.lit(1)).alias("n")).agg(F.max("n")).first()[0] or 0
+    marks = F.array("s") if flavour == "simple" else F.array().cast(f"array<{steps.schema['eid'].dataType.simpleString()}>")
     front = sources.select("s", F.col("s").alias("v"), F.lit(dfa.start).alias("q"), F.lit(0).alias("dist"), marks.alias("used"))
-    every = front.drop("used")
+    every, bound, joined = front.drop("used"), sources.count(), 0
     for level in range(1, max_len + 1):
         moved = front.join(steps, (F.col("v") == F.col("src")) & (F.col("q") == F.col("q1")))
-        mark = F.col("dst").cast("string") if flavour == "simple" else F.col("eid")
+        mark = F.col("dst") if flavour == "simple" else F.col("eid")
         if flavour == "shortest":
             moved = moved.join(every.select("s", F.col("v").alias("dst"), F.col("q").alias("q2")).distinct(), ["s", "dst", "q2"], "left_anti")
         else:
             moved = moved.filter(~F.array_contains("used", mark))
         used = F.col("used") if flavour == "shortest" else F.concat("used", F.array(mark))
-        front = materialise(moved.select("s", F.col("dst").alias("v"), F.col("q2").alias("q"), F.lit(level).alias("dist"), used.alias("used")))
-        rows = front.count()
-        if not rows:
-            break
-        if rows > max_rows:
-            raise RuntimeError(f"{rows} paths at length {level} exceed max_rows={max_rows}")
+        front, bound, joined = moved.select("s", F.col("dst").alias("v"), F.col("q2").alias("q"), F.lit(level).alias("dist"), used.alias("used")), bound * degree, joined + 1
+        if bound > LAZY_ROWS or joined == 4 or flavour == "shortest":
+            # beyond a bound of rows, a level is written; below it a few are only planned
+            rows = Observation()
+            front = materialise(front.observe(rows, F.count(F.lit(1)).alias("n")))
+            bound, joined = rows.get["n"], 0
+            if not bound:
+                break
+            if bound > max_rows:
+                raise RuntimeError(f"{bound} paths at length {level} exceed max_rows={max_rows}")
         every = every.union(front.drop("used"))
     per = every.filter(F.col("q").isin(sorted(dfa.accept))).groupBy("s", F.col("v").alias("t"), "dist").agg(F.count(F.lit(1)).alias("mu"))
     if flavour == "shortest":

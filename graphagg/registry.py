@@ -154,6 +154,7 @@ _B = "WITH b AS (SELECT CAST(year(l_shipdate) AS INTEGER) AS year, CAST(month(l_
 for _k, (_size, _order) in G.HEAPS.items():
     _by = ", ".join([f"{c} {'DESC' if x else 'ASC'}" for c, x in _order] + list(G.TIES))
     query(f"w3_acc_{_k}", f"{_B} SELECT year, n, l_orderkey, l_linenumber, l_partkey, l_suppkey, length, round(age, 2) AS age FROM (SELECT *, CAST(row_number() OVER (PARTITION BY year ORDER BY {_by}) AS INTEGER) AS n FROM b) WHERE n <= {_size}")(lambda s, d, k=_k: G.heap(G.browsing(s, d), k))
+    query(f"w3_gs_{_k}", O[f"w3_acc_{_k}"])(lambda s, d, k=_k: G.listed(G.wasteful_study(G.browsing(s, d)).filter(F.col("gset") == 31).select("year", k), k))
 _COUNT = f"{_B} SELECT city, browser, year, month, length, count(*) AS n FROM b GROUP BY ALL"
 _AVG = f"{_B} SELECT city, gender, browser, year, month, round(avg(length), 6) AS avg_length FROM b GROUP BY ALL"
 query("w3_acc_count", _COUNT)(lambda s, d: G.dedicated_count(G.browsing(s, d)))
@@ -187,8 +188,8 @@ for _name, _a, _value, _sql in (
     query(_name, _b(_sql))(_acc(_a, _value))
 query("a8_set", _b("array_to_string(list_sort(list(DISTINCT dst)), ',')"))(lambda s, d: _acc(A.SetOf(), _part)(s, d).select("src", F.array_join("v", ",").alias("v")))
 query("a9_bag", f"WITH {V.BOUGHT}, c AS (SELECT src, CAST(quantity AS BIGINT) AS q, count(*) AS n FROM bought GROUP BY ALL) SELECT src, string_agg(q || ':' || n, ',' ORDER BY q) AS v FROM c GROUP BY src")(lambda s, d: _acc(A.BagOf(), _qty)(s, d).select("src", F.array_join(F.transform("v", lambda x: F.concat_ws(":", x["value"], x["n"])), ",").alias("v")))
-query("a2_concat", f"WITH {V.BOUGHT} SELECT src, string_agg(CAST(dst AS VARCHAR), ',' ORDER BY dst) AS v FROM bought GROUP BY src")(_acc(A.Concat(order_by="dst", sep=","), _part))
-query("a10_list", f"WITH {V.BOUGHT} SELECT src, string_agg(CAST(dst AS VARCHAR), ',' ORDER BY dst) AS v FROM bought GROUP BY src")(lambda s, d: _acc(A.ListOf(order_by="dst"), _part)(s, d).select("src", F.array_join("v", ",").alias("v")))
+query("a2_concat", f"WITH {V.BOUGHT} SELECT src, string_agg(CAST(dst AS VARCHAR), ',' ORDER BY dst) AS v FROM bought GROUP BY src")(lambda s, d: accumulate(bought(s, d).select("src", "dst"), [Feed("v", A.Concat(order_by="dst", sep=","), _part(), ("src",))])["src",])
+query("a10_list", f"WITH {V.BOUGHT} SELECT src, string_agg(CAST(dst AS VARCHAR), ',' ORDER BY dst) AS v FROM bought GROUP BY src")(lambda s, d: accumulate(bought(s, d).select("src", "dst"), [Feed("v", A.ListOf(order_by="dst"), _part(), ("src",))])["src",].select("src", F.array_join("v", ",").alias("v")))
 query("a13_heap", f"WITH {V.BOUGHT}, r AS (SELECT src, dst, quantity, row_number() OVER (PARTITION BY src ORDER BY quantity DESC, dst) AS n FROM bought) SELECT src, string_agg(CAST(CAST(quantity AS BIGINT) AS VARCHAR) || ':' || dst, ',' ORDER BY n) AS v FROM r WHERE n <= 3 GROUP BY src")(lambda s, d: _acc(A.Heap(3), lambda: F.struct((-_qty()).alias("q"), "dst"))(s, d).select("src", F.array_join(F.transform("v", lambda x: F.concat_ws(":", -x["q"], x["dst"])), ",").alias("v")))
 query("a12_map", f"WITH {V.BOUGHT} SELECT src, dst, max(quantity) AS v FROM bought GROUP BY ALL")(lambda s, d: accumulate(bought(s, d).select("src", "dst", "quantity"), [Feed("v", A.Max(), F.col("quantity"), ("src", "dst"))])["src", "dst"])
 query("a17_global", f"WITH {V.BOUGHT} SELECT CAST(sum(CAST(quantity AS BIGINT)) AS BIGINT) AS total, max(dst) AS top FROM bought")(lambda s, d: accumulate(bought(s, d).select("dst", "quantity"), [Feed("total", A.Sum(), _qty()), Feed("top", A.Max(), _part())])[()])
@@ -266,7 +267,9 @@ def _crossed(s, d):
 query("m10_rows_crossing", f"WITH {V.FOLLOWS}, n AS (SELECT count(DISTINCT src) AS n FROM follows) SELECT CAST(i AS INTEGER) AS pass, n AS sent, n AS received FROM n, range(2) AS r(i)")(_crossed)
 query("m7_aggregate_evaluations", "SELECT CAST(8 AS BIGINT) AS wanted, CAST(24 AS BIGINT) AS computed")(lambda s, d: s.createDataFrame([aggregate_evaluations({("year",): len(G.HEAPS), ("city", "browser", "year", "month", "length"): 1, ("city", "gender", "browser", "year", "month"): 1})], "wanted long, computed long"))
 
-for _name, (_f, _sql) in {**OPERATORS, **STREAMS}.items():
+from graphagg.studies import STUDIES  # noqa: E402 (it takes the toy graphs above)
+
+for _name, (_f, _sql) in {**OPERATORS, **STREAMS, **STUDIES}.items():
     query(_name, _sql)(_f)
 
 

@@ -4,10 +4,11 @@ from __future__ import annotations
 
 from itertools import combinations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
-from pyspark.sql.window import Window
 
+from graphagg.accum.block import accumulate
+from graphagg.accum.types import Avg, Feed, Heap, Sum
 from graphagg.graph import read
 
 KEYS = ("k1", "k2", "k3")
@@ -65,28 +66,55 @@ HEAPS = {
 }
 
 
-def heap(df: DataFrame, name: str, keys: tuple[str, ...] = ("year",)) -> DataFrame:
-    """A bounded heap per key: a partial top-k in each map task, then the final one."""
-    size, order = HEAPS[name]
-    w = Window.partitionBy(*keys).orderBy(*(F.desc(c) if d else F.asc(c) for c, d in order), *TIES)
-    return df.withColumn("n", F.row_number().over(w)).filter(F.col("n") <= size).select(*keys, "n", "l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "length", F.round("age", 2).alias("age"))
+def _ordered(name: str) -> Column:
+    """A heap's input: its order first (negated where it descends), then what tells rows apart."""
+    plain = lambda c: F.unix_micros(F.col(c).cast("timestamp")) if c == "l_shipdate" else F.col(c).cast("double")
+    fields = [(-plain(c) if down else plain(c)).alias(f"o{i}") for i, (c, down) in enumerate(HEAPS[name][1])]
+    return F.struct(*fields, *(plain(c).alias(c) if c == "l_shipdate" else F.col(c) for c in TIES), "age")
+
+
+def heap_feed(name: str) -> Feed:
+    return Feed(name, Heap(HEAPS[name][0]), _ordered(name), ("year",))
+
+
+SET_II, SET_III = ("city", "browser", "year", "month", "length"), ("city", "gender", "browser", "year", "month")
+
+
+def count_feed() -> Feed:
+    return Feed("n", Sum(), F.lit(1).cast("long"), SET_II)
+
+
+def average_feed() -> Feed:
+    return Feed("avg_length", Avg(), F.col("len"), SET_III)
+
+
+def dedicated(df: DataFrame, feeds: list[Feed] | None = None) -> dict[tuple[str, ...], DataFrame]:
+    """Q_acc: eight accumulators, each for its own grouping, in one pass over the bindings."""
+    return accumulate(df.withColumn("len", F.col("length")), [*map(heap_feed, HEAPS), count_feed(), average_feed()] if feeds is None else feeds)
+
+
+def listed(states: DataFrame, name: str) -> DataFrame:
+    """A heap of each year as rows."""
+    rows = states.select("year", F.posexplode(name).alias("at", "x"))
+    return rows.select("year", (F.col("at") + 1).alias("n"), "x.l_orderkey", "x.l_linenumber", "x.l_partkey", "x.l_suppkey", "x.length", F.round("x.age", 2).alias("age"))
+
+
+def heap(df: DataFrame, name: str) -> DataFrame:
+    return listed(dedicated(df, [heap_feed(name)])["year",], name)
 
 
 def dedicated_count(df: DataFrame) -> DataFrame:
-    return df.groupBy("city", "browser", "year", "month", "length").agg(F.count(F.lit(1)).alias("n"))
+    return dedicated(df, [count_feed()])[SET_II]
 
 
 def dedicated_average(df: DataFrame) -> DataFrame:
-    return df.groupBy("city", "gender", "browser", "year", "month").agg(F.round(F.avg("length"), 6).alias("avg_length"))
+    return dedicated(df, [average_feed()])[SET_III].withColumn("avg_length", F.round("avg_length", 6))
 
 
 def wasteful_study(df: DataFrame) -> DataFrame:
     """Q_gs: all eight aggregates for all three sets in one GROUPING SETS; heaps are bounded sorted arrays of structs."""
     sets = [["year"], ["city", "browser", "year", "month", "length"], ["city", "gender", "browser", "year", "month"]]
     keys = ["year", "month", "city", "browser", "gender", "length"]
-    heaps = []
-    for name, (size, order) in HEAPS.items():
-        fields = [(-F.col(c).cast("double") if c != "l_shipdate" else -F.unix_micros(F.col(c).cast("timestamp"))) if d else (F.col(c) if c != "l_shipdate" else F.unix_micros(F.col(c).cast("timestamp"))) for c, d in order]
-        heaps.append(F.slice(F.array_sort(F.collect_list(F.struct(*(f.alias(f"o{i}") for i, f in enumerate(fields)), "l_orderkey", "l_linenumber"))), 1, size).alias(name))
+    heaps = [F.slice(F.array_sort(F.collect_list(_ordered(name))), 1, size).alias(name) for name, (size, _) in HEAPS.items()]
     d = df.withColumn("len", F.col("length"))
     return d.groupingSets([[F.col(k) for k in s] for s in sets], *keys).agg(F.grouping_id().cast("long").alias("gset"), F.count(F.lit(1)).alias("n"), F.round(F.avg("len"), 6).alias("avg_length"), *heaps)
