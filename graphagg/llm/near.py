@@ -11,8 +11,8 @@ among the first n - ceil(4 n / 5) + 1 of each. Texts meet under those shingles,
 similarity. The sample changes what meets in vain, never what is found.
 
 What meets is first told apart by small bitmaps, in each of which a bit is the parity of the shingles that fall on it: bitmaps
-differ in no more bits than sets differ in members. The texts under a shingle are compared with the least (and the greatest) of
-them, at first under the first shingles of their prefixes only, and then all with all where these links left them in different groups.
+differ in no more bits than sets differ in members. The texts under a shingle are compared with the least of them, at first under
+the first shingles of their prefixes only, and then all with all where these links left them in different groups.
 
 Texts of equal sets are one node, so copies are compared once. Null and empty texts have the empty set and are one group.
 Shingles are lower case; a text of fewer words is one shingle.
@@ -36,6 +36,8 @@ SHINGLE = 5
 SAMPLED, FREQUENT, MOST_FREQUENT = 8, 8, 500_000
 #: Texts of one shingle that are compared in one piece.
 BLOCK = 2048
+#: Bits of the small bitmaps that lists of texts carry, whatever the texts' lengths.
+FEW_BITS = 512
 
 
 def shingle_sets(col: pa.Array, shingle: int = SHINGLE):
@@ -47,9 +49,9 @@ def shingle_sets(col: pa.Array, shingle: int = SHINGLE):
             yield np.unique(h[lo:hi]), fp
 
 
-def bitmap(tokens: np.ndarray) -> bytes:
-    """The parities of the tokens by their low bits, about a bit a token, 64 at least."""
-    width = 1 << max(6, int(len(tokens)).bit_length())
+def bitmap(tokens: np.ndarray, width: int = 0) -> bytes:
+    """The parities of the tokens by their low bits, about a bit a token, 64 at least, or as many bits as told."""
+    width = width or 1 << max(6, int(len(tokens)).bit_length())
     return np.packbits((np.bincount((tokens & np.uint64(width - 1)).astype(np.int64), minlength=width) & 1).astype(np.uint8), bitorder="little").tobytes()
 
 
@@ -80,7 +82,7 @@ def _frequent(docs: DataFrame, text_col: str, shingle: int) -> np.ndarray:
 
 
 def _described(rows: DataFrame, often: np.ndarray, shingle: int, seed: int) -> DataFrame:
-    """rows (id, row, text) as (id, row, node, proof, n, fp, bits, tokens): node is a hash of the text's set, proof another one;
+    """rows (id, row, text) as (id, row, node, proof, n, fp, bits, few, tokens): node is a hash of the text's set, proof another one;
     tokens are those under which the text meets others. They and the bits are null where the task has had the node already."""
     shared = rows.sparkSession.sparkContext.broadcast(often)
 
@@ -95,17 +97,17 @@ def _described(rows: DataFrame, often: np.ndarray, shingle: int, seed: int) -> D
                 n = len(tokens)
                 node, proof = whole(tokens, seed), whole(tokens, seed + 1)
                 if (node, proof) in seen:
-                    out.append((node, proof, n, fp, None, None))
+                    out.append((node, proof, n, fp, None, None, None))
                     continue
                 seen.add((node, proof))
                 last = hot[np.minimum(np.searchsorted(hot, tokens), len(hot) - 1)] == tokens if len(hot) else np.zeros(n, bool)
                 first = np.lexsort((mix(tokens, 3), last))[: n - (4 * n + 4) // 5 + 1] if n else []
-                out.append((node, proof, n, fp, bitmap(tokens), tokens[first].view(np.int64)))
-            cols = zip(*out, strict=True) if out else [[]] * 6
-            types = (pa.int64(), pa.int64(), pa.int32(), pa.int64(), pa.binary(), pa.list_(pa.int64()))
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), *(pa.array(c, t) for c, t in zip(cols, types, strict=True))], ["id", "row", "node", "proof", "n", "fp", "bits", "tokens"])
+                out.append((node, proof, n, fp, bitmap(tokens), bitmap(tokens, FEW_BITS), tokens[first].view(np.int64)))
+            cols = zip(*out, strict=True) if out else [[]] * 7
+            types = (pa.int64(), pa.int64(), pa.int32(), pa.int64(), pa.binary(), pa.binary(), pa.list_(pa.int64()))
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), *(pa.array(c, t) for c, t in zip(cols, types, strict=True))], ["id", "row", "node", "proof", "n", "fp", "bits", "few", "tokens"])
 
-    return materialise(rows.mapInArrow(lean(run), f"id {rows.schema['id'].dataType.simpleString()}, row string, node long, proof long, n int, fp long, bits binary, tokens array<long>"))
+    return materialise(rows.mapInArrow(lean(run), f"id {rows.schema['id'].dataType.simpleString()}, row string, node long, proof long, n int, fp long, bits binary, few binary, tokens array<long>"))
 
 
 def _star(batches):
@@ -117,21 +119,25 @@ def _star(batches):
 
 
 def _across(batches):
-    """(a, b): of each list (side, node, n, component) the pairs of side 0 and side 1, of different components, whose sizes fit."""
+    """(a, b): of each list (side, node, n, few, component) the pairs of side 0 and side 1, of different components, that their
+    sizes and folded bitmaps allow."""
     for batch in batches:
         found = []
         for got in batch.column(0):
             side, node, n, comp = (got.values.field(c).to_numpy(zero_copy_only=False) for c in ("side", "node", "n", "component"))
+            maps = np.frombuffer(b"".join(got.values.field("few").to_pylist()), np.uint64).reshape(len(node), -1)
             left = np.flatnonzero(side == 0)
             for i in np.flatnonzero(side == 1).tolist():
                 at = left[(comp[left] != comp[i]) & (5 * np.minimum(n[left], n[i]) >= 4 * np.maximum(n[left], n[i]))]
-                found.append(np.stack([np.minimum(node[at], node[i]), np.maximum(node[at], node[i])]))
+                at = at[9 * np.bitwise_count(maps[at] ^ maps[i]).sum(axis=1, dtype=np.int64) <= n[at] + n[i]]
+                if len(at):
+                    found.append(np.stack([np.minimum(node[at], node[i]), np.maximum(node[at], node[i])]))
         a, b = np.unique(np.concatenate(found, axis=1), axis=1) if found else np.zeros((2, 0), np.int64)
         yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], ["a", "b"])
 
 
 def _blocks(members: DataFrame, size: int) -> DataFrame:
-    """members (token, node, n, component) as lists for _across, in which every two members of one token and different components
+    """members (token, node, n, few, component) as lists for _across, in which every two members of one token and different components
     meet: all members on side 0, those outside the token's largest component on side 1, `size` of each at most, about."""
     per = members.groupBy("token", "component").agg(F.count(F.lit(1)).alias("k"))
     tokens = per.groupBy("token").agg(F.sum("k").alias("k"), F.max(F.struct("k", "component")).alias("top"), F.count(F.lit(1)).alias("parts")).filter("parts > 1")
@@ -140,7 +146,7 @@ def _blocks(members: DataFrame, size: int) -> DataFrame:
     own, every = lambda n: F.pmod(F.xxhash64("node"), n), lambda n: F.explode(F.sequence(F.lit(0).cast("long"), n - 1))
     sides = [rows.withColumn("i", own(F.col("n_left"))).withColumn("j", every(F.col("n_right"))).withColumn("side", F.lit(0))]
     sides.append(rows.filter("component <> main").withColumn("j", own(F.col("n_right"))).withColumn("i", every(F.col("n_left"))).withColumn("side", F.lit(1)))
-    return sides[0].unionByName(sides[1]).groupBy("token", "i", "j").agg(F.collect_list(F.struct("side", "node", "n", "component")).alias("x")).select("x")
+    return sides[0].unionByName(sides[1]).groupBy("token", "i", "j").agg(F.collect_list(F.struct("side", "node", "n", "few", "component")).alias("x")).select("x")
 
 
 def _similar(batches):
@@ -161,7 +167,7 @@ def groups(rows: DataFrame, shingle: int = SHINGLE, block: int = BLOCK) -> DataF
     often = _frequent(rows, "text", shingle)
     for seed in range(4, 12, 2):
         described = _described(rows, often, shingle, seed)
-        firsts = [F.min(c).alias(c) for c in ("n", "fp", "bits", "row", "proof", "tokens")]
+        firsts = [F.min(c).alias(c) for c in ("n", "fp", "bits", "few", "row", "proof", "tokens")]
         nodes = materialise(described.filter("bits IS NOT NULL").groupBy("node").agg(*firsts, F.max("proof").alias("other")))
         if nodes.filter("proof <> other").isEmpty():
             break
@@ -199,10 +205,10 @@ def groups(rows: DataFrame, shingle: int = SHINGLE, block: int = BLOCK) -> DataF
         return materialise(known.join(parts, F.col("component") == F.col("part"), "left").select("node", F.coalesce("whole", "component").alias("component")), old=known)
 
     def apart(known: DataFrame, cut: Column) -> tuple[DataFrame, DataFrame]:
-        """(token, node, component) of those of the nodes' tokens that are in different components, and those tokens: (token, lo, hi, k)."""
+        """(token, node, component) of those of the nodes' tokens that are in different components, and those tokens: (token, lo, k)."""
         entries = nodes.select("node", cut.alias("tokens")).join(known, "node").select(F.explode("tokens").alias("token"), "node", "component")
-        spans = entries.groupBy("token").agg(F.min("component").alias("x"), F.max("component").alias("y"), F.min("node").alias("lo"), F.max("node").alias("hi"), F.count(F.lit(1)).alias("k"))
-        return entries, materialise(spans.filter("x < y").select("token", "lo", "hi", "k"))
+        spans = entries.groupBy("token").agg(F.min("component").alias("x"), F.max("component").alias("y"), F.min("node").alias("lo"), F.count(F.lit(1)).alias("k"))
+        return entries, materialise(spans.filter("x < y").select("token", "lo", "k"))
 
     def may_match(pairs: DataFrame, old: DataFrame | None = None) -> DataFrame:
         """Those of the pairs (a, b) that their sizes and bitmaps allow."""
@@ -219,18 +225,18 @@ def groups(rows: DataFrame, shingle: int = SHINGLE, block: int = BLOCK) -> DataF
     balls = hashed_links(prints.select("fp")).join(leads[0], "src").join(leads[1], "dst").select("src_lead", "dst_lead")
     links = similar(equal.union(balls).toDF("x", "y").select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")))
     known = merged(materialise(nodes.select("node", F.col("node").alias("component"))), links)
-    # the exact way: nodes that are apart meet the least (and greatest) node under the first shingle of their prefixes, the
-    # first few, all: most near ones share their first, so that few are left for the rest
-    for cut, centres in ((F.slice("tokens", 1, 1), ["lo"]), (F.slice("tokens", 1, 4), ["lo"]), (F.col("tokens"), ["lo", "hi"])):
+    # the exact way: nodes that are apart meet the least node under the first shingle of their prefixes, then the
+    # first few: most near ones share their first, so that few are left for the rest
+    for cut in (F.slice("tokens", 1, 1), F.slice("tokens", 1, 4)):
         entries, spans = apart(known, cut)
-        star = hot_join(entries, spans, ["token"], "k", ["node"]).select(F.explode(F.array(*centres)).alias("centre"), "node", "component")
+        star = hot_join(entries, spans, ["token"], "k", ["node"]).select(F.col("lo").alias("centre"), "node", "component")
         other = known.withColumnsRenamed({"node": "centre", "component": "other"})
         star = star.distinct().join(other, "centre").filter("component <> other").select(F.least("centre", "node").alias("a"), F.greatest("centre", "node").alias("b"))
         met = may_match(star, old=spans)
         known = merged(known, similar(met))
-    # what is still apart under a shingle that more than its least and greatest node have
+    # what is still apart under any shingle of the prefixes
     entries, spans = apart(known, F.col("tokens"))
-    left = entries.join(spans.filter("k > 2").select("token"), "token", "left_semi").join(nodes.select("node", "n"), "node")
+    left = entries.join(spans.select("token"), "token", "left_semi").join(nodes.select("node", "n", "few"), "node")
     met = may_match(_blocks(materialise(left, old=spans), block).mapInArrow(lean(_across), "a long, b long"))
     known = merged(known, similar(met))
     return members.join(known, "node").select("id", "row", "component")
