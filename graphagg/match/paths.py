@@ -160,7 +160,7 @@ def enumerate_paths(graph: Graph, path, sources: DataFrame, flavour: str, max_le
             moved = moved.filter(~F.array_contains("used", mark))
         used = F.col("used") if flavour == "shortest" else F.concat("used", F.array(mark))
         front, bound, joined = moved.select("s", F.col("dst").alias("v"), F.col("q2").alias("q"), F.lit(level).alias("dist"), used.alias("used")), bound * degree, joined + 1
-        if bound > LAZY_ROWS or joined == 4 or flavour == "shortest":
+        if bound > min(LAZY_ROWS, max_rows) or joined == 4 or flavour == "shortest":
             # beyond a bound of rows, a level is written; below it a few are only planned
             rows = Observation()
             front = materialise(front.observe(rows, F.count(F.lit(1)).alias("n")))
