@@ -12,7 +12,8 @@ similarity. The sample changes what meets in vain, never what is found.
 
 What meets is first told apart by small bitmaps, in each of which a bit is the parity of the shingles that fall on it: bitmaps
 differ in no more bits than sets differ in members. The texts under a shingle are compared with the least of them, at first under
-the first shingles of their prefixes only, and then all with all where these links left them in different groups.
+the first shingles of their prefixes only, and then all with all where these links left them in different groups. Two texts that
+share one of their first few shingles are compared under the least such one only, though they meet under many.
 
 Texts of equal sets are one node, so copies are compared once. Null and empty texts have the empty set and are one group.
 Shingles are lower case; a text of fewer words is one shingle.
@@ -38,6 +39,8 @@ SAMPLED, FREQUENT, MOST_FREQUENT = 8, 8, 500_000
 BLOCK = 2048
 #: Bits of the small bitmaps that lists of texts carry, whatever the texts' lengths.
 FEW_BITS = 512
+#: First shingles of a prefix that lists of texts carry, and what stands for those that a text lacks.
+HEADS, NO_HEAD = 4, np.int64(2**63 - 1)
 
 
 def shingle_sets(col: pa.Array, shingle: int = SHINGLE):
@@ -82,8 +85,8 @@ def _frequent(docs: DataFrame, text_col: str, shingle: int) -> np.ndarray:
 
 
 def _described(rows: DataFrame, often: np.ndarray, shingle: int, seed: int) -> DataFrame:
-    """rows (id, row, text) as (id, row, node, proof, n, fp, bits, few, tokens): node is a hash of the text's set, proof another one;
-    tokens are those under which the text meets others. They and the bits are null where the task has had the node already."""
+    """rows (id, row, text) as (id, row, node, proof, n, fp, bits, few, heads, tokens): node is a hash of the text's set, proof another one;
+    tokens are those under which the text meets others, heads the first of them. They and the bits are null where the task has had the node already."""
     shared = rows.sparkSession.sparkContext.broadcast(often)
 
     def whole(tokens: np.ndarray, k: int) -> int:
@@ -97,17 +100,19 @@ def _described(rows: DataFrame, often: np.ndarray, shingle: int, seed: int) -> D
                 n = len(tokens)
                 node, proof = whole(tokens, seed), whole(tokens, seed + 1)
                 if (node, proof) in seen:
-                    out.append((node, proof, n, fp, None, None, None))
+                    out.append((node, proof, n, fp, None, None, None, None))
                     continue
                 seen.add((node, proof))
                 last = hot[np.minimum(np.searchsorted(hot, tokens), len(hot) - 1)] == tokens if len(hot) else np.zeros(n, bool)
                 first = np.lexsort((mix(tokens, 3), last))[: n - (4 * n + 4) // 5 + 1] if n else []
-                out.append((node, proof, n, fp, bitmap(tokens), bitmap(tokens, FEW_BITS), tokens[first].view(np.int64)))
-            cols = zip(*out, strict=True) if out else [[]] * 7
-            types = (pa.int64(), pa.int64(), pa.int32(), pa.int64(), pa.binary(), pa.binary(), pa.list_(pa.int64()))
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), *(pa.array(c, t) for c, t in zip(cols, types, strict=True))], ["id", "row", "node", "proof", "n", "fp", "bits", "few", "tokens"])
+                met = tokens[first].view(np.int64)
+                heads = np.append(met[:HEADS], np.full(max(0, HEADS - len(met)), NO_HEAD)).tobytes()
+                out.append((node, proof, n, fp, bitmap(tokens), bitmap(tokens, FEW_BITS), heads, met))
+            cols = zip(*out, strict=True) if out else [[]] * 8
+            types = (pa.int64(), pa.int64(), pa.int32(), pa.int64(), pa.binary(), pa.binary(), pa.binary(), pa.list_(pa.int64()))
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), *(pa.array(c, t) for c, t in zip(cols, types, strict=True))], ["id", "row", "node", "proof", "n", "fp", "bits", "few", "heads", "tokens"])
 
-    return materialise(rows.mapInArrow(lean(run), f"id {rows.schema['id'].dataType.simpleString()}, row string, node long, proof long, n int, fp long, bits binary, few binary, tokens array<long>"))
+    return materialise(rows.mapInArrow(lean(run), f"id {rows.schema['id'].dataType.simpleString()}, row string, node long, proof long, n int, fp long, bits binary, few binary, heads binary, tokens array<long>"))
 
 
 def _star(batches):
@@ -119,17 +124,21 @@ def _star(batches):
 
 
 def _across(batches):
-    """(a, b): of each list (side, node, n, few, component) the pairs of side 0 and side 1, of different components, that their
-    sizes and folded bitmaps allow."""
+    """(a, b): of each token's list (side, node, n, few, heads, component) the pairs of side 0 and side 1, of different components,
+    that their sizes and folded bitmaps allow. Pairs with heads in common are told under the least of these only: it is a token
+    of both, so they meet in its list too."""
     for batch in batches:
         found = []
-        for got in batch.column(0):
+        for token, got in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
             side, node, n, comp = (got.values.field(c).to_numpy(zero_copy_only=False) for c in ("side", "node", "n", "component"))
             maps = np.frombuffer(b"".join(got.values.field("few").to_pylist()), np.uint64).reshape(len(node), -1)
+            heads = np.frombuffer(b"".join(got.values.field("heads").to_pylist()), np.int64).reshape(len(node), HEADS)
             left = np.flatnonzero(side == 0)
             for i in np.flatnonzero(side == 1).tolist():
                 at = left[(comp[left] != comp[i]) & (5 * np.minimum(n[left], n[i]) >= 4 * np.maximum(n[left], n[i]))]
                 at = at[9 * np.bitwise_count(maps[at] ^ maps[i]).sum(axis=1, dtype=np.int64) <= n[at] + n[i]]
+                least = np.where((heads[at][:, :, None] == heads[i]).any(axis=2), heads[at], NO_HEAD).min(axis=1)
+                at = at[(least == token) | (least == NO_HEAD)]
                 if len(at):
                     found.append(np.stack([np.minimum(node[at], node[i]), np.maximum(node[at], node[i])]))
         a, b = np.unique(np.concatenate(found, axis=1), axis=1) if found else np.zeros((2, 0), np.int64)
@@ -137,7 +146,7 @@ def _across(batches):
 
 
 def _blocks(members: DataFrame, size: int) -> DataFrame:
-    """members (token, node, n, few, component) as lists for _across, in which every two members of one token and different components
+    """members (token, node, n, few, heads, component) as lists for _across, in which every two members of one token and different components
     meet: all members on side 0, those outside the token's largest component on side 1, `size` of each at most, about."""
     per = members.groupBy("token", "component").agg(F.count(F.lit(1)).alias("k"))
     tokens = per.groupBy("token").agg(F.sum("k").alias("k"), F.max(F.struct("k", "component")).alias("top"), F.count(F.lit(1)).alias("parts")).filter("parts > 1")
@@ -146,7 +155,7 @@ def _blocks(members: DataFrame, size: int) -> DataFrame:
     own, every = lambda n: F.pmod(F.xxhash64("node"), n), lambda n: F.explode(F.sequence(F.lit(0).cast("long"), n - 1))
     sides = [rows.withColumn("i", own(F.col("n_left"))).withColumn("j", every(F.col("n_right"))).withColumn("side", F.lit(0))]
     sides.append(rows.filter("component <> main").withColumn("j", own(F.col("n_right"))).withColumn("i", every(F.col("n_left"))).withColumn("side", F.lit(1)))
-    return sides[0].unionByName(sides[1]).groupBy("token", "i", "j").agg(F.collect_list(F.struct("side", "node", "n", "few", "component")).alias("x")).select("x")
+    return sides[0].unionByName(sides[1]).groupBy("token", "i", "j").agg(F.collect_list(F.struct("side", "node", "n", "few", "heads", "component")).alias("x")).select("token", "x")
 
 
 def _similar(batches):
@@ -167,7 +176,7 @@ def groups(rows: DataFrame, shingle: int = SHINGLE, block: int = BLOCK) -> DataF
     often = _frequent(rows, "text", shingle)
     for seed in range(4, 12, 2):
         described = _described(rows, often, shingle, seed)
-        firsts = [F.min(c).alias(c) for c in ("n", "fp", "bits", "few", "row", "proof", "tokens")]
+        firsts = [F.min(c).alias(c) for c in ("n", "fp", "bits", "few", "heads", "row", "proof", "tokens")]
         nodes = materialise(described.filter("bits IS NOT NULL").groupBy("node").agg(*firsts, F.max("proof").alias("other")))
         if nodes.filter("proof <> other").isEmpty():
             break
@@ -236,7 +245,7 @@ def groups(rows: DataFrame, shingle: int = SHINGLE, block: int = BLOCK) -> DataF
         known = merged(known, similar(met))
     # what is still apart under any shingle of the prefixes
     entries, spans = apart(known, F.col("tokens"))
-    left = entries.join(spans.select("token"), "token", "left_semi").join(nodes.select("node", "n", "few"), "node")
+    left = entries.join(spans.select("token"), "token", "left_semi").join(nodes.select("node", "n", "few", "heads"), "node")
     met = may_match(_blocks(materialise(left, old=spans), block).mapInArrow(lean(_across), "a long, b long"))
     known = merged(known, similar(met))
     return members.join(known, "node").select("id", "row", "component")

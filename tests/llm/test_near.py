@@ -4,7 +4,11 @@ import collections
 import random
 import re
 
+import numpy as np
+import pyarrow as pa
+
 import corpus_pipeline
+from graphagg.llm import near
 from tests.llm.test_operators import SCHEMA, SF, awkward
 
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
@@ -85,3 +89,17 @@ def test_rows_without_id_and_repeated_ids(spark):
         assert len(own) == 1 and own[0].doc_id == min((i for i in ids if i is not None), default=None)
         left[own[0].text] += 1
     assert len(kept) == sum(left.values()) and all(left[t] == 1 for t in texts)
+
+
+def test_a_pair_is_told_under_one_of_its_common_first_shingles():
+    def told(heads, tokens):
+        few = near.bitmap(np.arange(50, dtype=np.uint64), near.FEW_BITS)
+        rows = [{"side": side, "node": k, "n": 50, "few": few, "heads": np.array(h, np.int64).tobytes(), "component": k} for side in (0, 1) for k, h in enumerate(heads)]
+        out = pa.Table.from_batches(near._across([pa.record_batch({"token": pa.array([t]), "x": pa.array([rows])}) for t in tokens]))
+        return [(r["a"], r["b"]) for r in out.to_pylist()]
+
+    none = near.NO_HEAD
+    assert told([(7, 3, 9, 5), (3, 8, 7, 6)], [7, 3, 100]) == [(0, 1)]
+    assert told([(1, 2, 3, 4), (5, 6, 7, 8)], [100, 200]) == [(0, 1)] * 2
+    assert told([(7, none, none, none), (8, none, none, none)], [100]) == [(0, 1)]
+    assert told([(-7, 3, none, none), (3, -7, none, none), (-7, 1, 3, 2)], [-7, 3]) == [(0, 1), (0, 2), (1, 2)]
