@@ -13,7 +13,8 @@ similarity. The sample changes what meets in vain, never what is found.
 What meets is first told apart by small bitmaps, in each of which a bit is the parity of the shingles that fall on it: bitmaps
 differ in no more bits than sets differ in members. The texts under a shingle are compared with the least of them, at first under
 the first shingles of their prefixes only, and then all with all where these links left them in different groups. Two texts that
-share one of their first few shingles are compared under the least such one only, though they meet under many.
+share one of their first few shingles are compared under the least such one only, though they meet under many. Of all with all
+each text's closest goes first: a crowd of near texts is one group after that, whose pairs are not looked at again.
 
 Texts of equal sets are one node, so copies are compared once. Null and empty texts have the empty set and are one group.
 Shingles are lower case; a text of fewer words is one shingle.
@@ -21,6 +22,8 @@ Shingles are lower case; a text of fewer words is one shingle.
 
 from __future__ import annotations
 
+from functools import partial
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
@@ -123,10 +126,10 @@ def _star(batches):
         yield pa.RecordBatch.from_arrays([pa.array([v[i] for i in keep], pa.int64()) for v in (a, b)], ["a", "b"])
 
 
-def _across(batches):
+def _across(batches, closest: bool = False):
     """(a, b): of each token's list (side, node, n, few, heads, component) the pairs of side 0 and side 1, of different components,
     that their sizes and folded bitmaps allow. Pairs with heads in common are told under the least of these only: it is a token
-    of both, so they meet in its list too."""
+    of both, so they meet in its list too. closest: of each on side 1 only the pair with the least different bitmap."""
     for batch in batches:
         found = []
         for token, got in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
@@ -136,9 +139,12 @@ def _across(batches):
             left = np.flatnonzero(side == 0)
             for i in np.flatnonzero(side == 1).tolist():
                 at = left[(comp[left] != comp[i]) & (5 * np.minimum(n[left], n[i]) >= 4 * np.maximum(n[left], n[i]))]
-                at = at[9 * np.bitwise_count(maps[at] ^ maps[i]).sum(axis=1, dtype=np.int64) <= n[at] + n[i]]
+                differ = np.bitwise_count(maps[at] ^ maps[i]).sum(axis=1, dtype=np.int64)
+                near = 9 * differ <= n[at] + n[i]
+                at, differ = at[near], differ[near]
                 least = np.where((heads[at][:, :, None] == heads[i]).any(axis=2), heads[at], NO_HEAD).min(axis=1)
-                at = at[(least == token) | (least == NO_HEAD)]
+                here = (least == token) | (least == NO_HEAD)
+                at = at[here][[differ[here].argmin()]] if closest and here.any() else at[here]
                 if len(at):
                     found.append(np.stack([np.minimum(node[at], node[i]), np.maximum(node[at], node[i])]))
         a, b = np.unique(np.concatenate(found, axis=1), axis=1) if found else np.zeros((2, 0), np.int64)
@@ -243,11 +249,13 @@ def groups(rows: DataFrame, shingle: int = SHINGLE, block: int = BLOCK) -> DataF
         star = star.distinct().join(other, "centre").filter("component <> other").select(F.least("centre", "node").alias("a"), F.greatest("centre", "node").alias("b"))
         met = may_match(star, old=spans)
         known = merged(known, similar(met))
-    # what is still apart under any shingle of the prefixes
-    entries, spans = apart(known, F.col("tokens"))
-    left = entries.join(spans.select("token"), "token", "left_semi").join(nodes.select("node", "n", "few", "heads"), "node")
-    met = may_match(_blocks(materialise(left, old=spans), block).mapInArrow(lean(_across), "a long, b long"))
-    known = merged(known, similar(met))
+    # what is still apart under any shingle of the prefixes: each one's closest, then all with all that this leaves apart
+    for told in (partial(_across, closest=True), _across):
+        entries, spans = apart(known, F.col("tokens"))
+        left = entries.join(spans.select("token"), "token", "left_semi").join(nodes.select("node", "n", "few", "heads"), "node")
+        left = materialise(left, old=spans)
+        met = may_match(_blocks(left, block).mapInArrow(lean(told), "a long, b long"), old=left)
+        known = merged(known, similar(met))
     return members.join(known, "node").select("id", "row", "component")
 
 

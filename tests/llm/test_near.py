@@ -99,6 +99,8 @@ def test_a_pair_is_told_under_one_of_its_common_first_shingles():
         return [(r["a"], r["b"]) for r in out.to_pylist()]
 
     none = near.NO_HEAD
+    some = near._across([pa.record_batch({"token": pa.array([7]), "x": pa.array([[{"side": side, "node": k, "n": 50, "few": near.bitmap(np.arange(k, 50 + k, dtype=np.uint64), near.FEW_BITS), "heads": np.full(4, none).tobytes(), "component": k} for side in (0, 1) for k in (0, 1, 2, 5)]])})], closest=True)
+    assert sorted((r["a"], r["b"]) for r in pa.Table.from_batches(some).to_pylist()) == [(0, 1), (1, 2), (2, 5)]
     assert told([(7, 3, 9, 5), (3, 8, 7, 6)], [7, 3, 100]) == [(0, 1)]
     assert told([(1, 2, 3, 4), (5, 6, 7, 8)], [100, 200]) == [(0, 1)] * 2
     assert told([(7, none, none, none), (8, none, none, none)], [100]) == [(0, 1)]
