@@ -104,6 +104,25 @@ def _bucketed(s, d):
     return materialise(follows(s, d).select("src", "dst").repartition("src").sortWithinPartitions("src")).groupBy("src").agg(F.count(F.lit(1)).alias("deg"))
 
 
+def _lateral(s, d):
+    """Each customer's dearest order by a correlated subquery."""
+    c, o = read(s, d, "customer").select("c_custkey"), read(s, d, "orders").select("o_custkey", "o_orderkey", "o_totalprice")
+    inner = o.filter(F.col("o_custkey") == F.col("c_custkey").outer()).orderBy(F.desc("o_totalprice"), "o_orderkey").limit(1)
+    return c.lateralJoin(inner.select("o_orderkey", "o_totalprice"))
+
+
+def _unpivot(s, d):
+    return read(s, d, "lineitem").groupBy("l_returnflag").agg(*(F.max(f"l_{c}").alias(c) for c in ("quantity", "discount", "tax"))).unpivot("l_returnflag", ["quantity", "discount", "tax"], "measure", "top")
+
+
+def _maps(s, d):
+    """a map per brand from part type to number of parts, and what its functions give."""
+    n = read(s, d, "part").groupBy("p_brand", "p_type").agg(F.count(F.lit(1)).alias("n")).groupBy("p_brand")
+    m = n.agg(F.map_from_entries(F.collect_list(F.struct("p_type", "n"))).alias("m"))
+    common = F.map_filter("m", lambda _, v: v > 1)
+    return m.select("p_brand", F.size("m").alias("types"), F.coalesce(F.try_element_at("m", F.lit("PROMO")), F.lit(0)).alias("promo"), F.array_join(F.array_sort(F.map_keys(common)), ",").alias("common"))
+
+
 _FOLLOW = "WITH follows AS (SELECT * FROM (SELECT lag(o_custkey) OVER (PARTITION BY o_orderdate ORDER BY o_orderkey) AS src, o_custkey AS dst FROM orders) WHERE src <> dst)"
 _JOIN = "SELECT o_custkey, count(*) AS n, sum(l_quantity) AS qty FROM orders {} JOIN lineitem ON o_orderkey = l_orderkey GROUP BY o_custkey"
 
@@ -126,6 +145,13 @@ OPERATORS = {
     "j8_as_of": (_as_of, "SELECT event_id, (SELECT max_by(o_orderkey, (o_orderdate, o_orderkey)) FROM orders WHERE o_custkey = user_id AND o_orderdate <= ts) AS last_order FROM events"),
     "j9_null_safe": (lambda s, d: read(s, d, "nation").select(F.nullif("n_regionkey", F.lit(0)).alias("k")).alias("a").join(read(s, d, "region").select(F.nullif("r_regionkey", F.lit(0)).alias("k")).alias("b"), F.expr("a.k <=> b.k")).groupBy("a.k").agg(F.count(F.lit(1)).alias("n")), "SELECT a.k, count(*) AS n FROM (SELECT nullif(n_regionkey, 0) AS k FROM nation) a JOIN (SELECT nullif(r_regionkey, 0) AS k FROM region) b ON a.k IS NOT DISTINCT FROM b.k GROUP BY a.k"),
     "j10_top_per_key": (_latest_per, "SELECT * FROM (SELECT o_custkey, o_orderkey, o_totalprice, CAST(row_number() OVER (PARTITION BY o_custkey ORDER BY o_totalprice DESC, o_orderkey) AS INTEGER) AS n FROM orders) WHERE n <= 2"),
+    "j4_right": (_orders_lines(None, "right"), _JOIN.format("RIGHT")),
+    "j6_cross": (lambda s, d: read(s, d, "region").select("r_name").crossJoin(read(s, d, "nation").select("n_name")), "SELECT r_name, n_name FROM region CROSS JOIN nation"),
+    "j10_lateral": (_lateral, "SELECT c_custkey, o_orderkey, o_totalprice FROM customer, LATERAL (SELECT o_orderkey, o_totalprice FROM orders WHERE o_custkey = c_custkey ORDER BY o_totalprice DESC, o_orderkey LIMIT 1) x"),
+    "k7_unpivot": (_unpivot, "SELECT l_returnflag, measure, top FROM (SELECT l_returnflag, max(l_quantity) AS quantity, max(l_discount) AS discount, max(l_tax) AS tax FROM lineitem GROUP BY 1) UNPIVOT (top FOR measure IN (quantity, discount, tax))"),
+    "n1_distribution": (lambda s, d: read(s, d, "customer").select("c_custkey", *(F.round(f().over(Window.partitionBy("c_nationkey").orderBy("c_acctbal", "c_custkey")), 9).alias(n) for n, f in (("pr", F.percent_rank), ("cd", F.cume_dist)))), "SELECT c_custkey, round(percent_rank() OVER w, 9) AS pr, round(cume_dist() OVER w, 9) AS cd FROM customer WINDOW w AS (PARTITION BY c_nationkey ORDER BY c_acctbal, c_custkey)"),
+    "f5_maps": (_maps, "SELECT p_brand, CAST(count(*) AS INTEGER) AS types, coalesce(max(n) FILTER (p_type = 'PROMO'), 0) AS promo, coalesce(string_agg(p_type, ',' ORDER BY p_type) FILTER (n > 1), '') AS common FROM (SELECT p_brand, p_type, count(*) AS n FROM part GROUP BY 1, 2) GROUP BY 1"),
+    "f8_hashing": (lambda s, d: read(s, d, "part").select("p_partkey", F.md5("p_name").alias("m"), F.sha2("p_name", 256).alias("h")), "SELECT p_partkey, md5(p_name) AS m, sha256(p_name) AS h FROM part"),
     "k2_statistics": (lambda s, d: read(s, d, "lineitem").groupBy("l_returnflag").agg(*(F.round(f("l_quantity"), 6).alias(n) for n, f in (("avg", F.avg), ("sd", F.stddev), ("var", F.variance), ("med", F.median))), F.round(F.corr("l_quantity", "l_extendedprice"), 6).alias("corr")), "SELECT l_returnflag, round(avg(l_quantity), 6) AS avg, round(stddev(l_quantity), 6) AS sd, round(variance(l_quantity), 6) AS var, round(median(l_quantity), 6) AS med, round(corr(l_quantity, l_extendedprice), 6) AS corr FROM lineitem GROUP BY 1"),
     "k3_distinct": (lambda s, d: read(s, d, "orders").groupBy("o_orderstatus").agg(F.count_distinct("o_custkey").alias("c"), F.count_distinct("o_orderpriority").alias("p")), "SELECT o_orderstatus, count(DISTINCT o_custkey) AS c, count(DISTINCT o_orderpriority) AS p FROM orders GROUP BY 1"),
     "k5_conditional": (lambda s, d: read(s, d, "orders").groupBy("o_orderpriority").agg(F.count_if(F.col("o_totalprice") > 100000).alias("big"), F.sum(F.when(F.col("o_orderstatus") == "O", 1).otherwise(0)).alias("open")), "SELECT o_orderpriority, count(*) FILTER (o_totalprice > 100000) AS big, CAST(sum(CASE WHEN o_orderstatus = 'O' THEN 1 ELSE 0 END) AS BIGINT) AS open FROM orders GROUP BY 1"),

@@ -29,10 +29,15 @@ def _is_file(spark: SparkSession, path: str) -> bool:
 
 def drained(df: DataFrame, mode: str) -> DataFrame:
     """Runs the stream over all that there is and returns its result as a batch, by way of the shared folder."""
-    spark, name = df.sparkSession, f"s{uuid.uuid4().hex}"
-    q = df.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", f"{shared_dir(spark)}/{name}").trigger(availableNow=True).start()
-    q.awaitTermination()
-    return spark.table(name)
+    spark, path = df.sparkSession, f"{shared_dir(df.sparkSession)}/s{uuid.uuid4().hex}"
+    spark.createDataFrame([], df.schema).write.parquet(path)
+
+    def put(batch: DataFrame, n: int) -> None:
+        # a batch that is run again replaces its own rows; in complete mode the last one replaces all
+        batch.write.mode("overwrite").parquet(f"{path}/n={0 if mode == 'complete' else n}")
+
+    df.writeStream.foreachBatch(put).outputMode(mode).option("checkpointLocation", f"{path}-log").trigger(availableNow=True).start().awaitTermination()
+    return spark.read.schema(df.schema).option("recursiveFileLookup", "true").parquet(path)
 
 
 def tumbling(s, d):
