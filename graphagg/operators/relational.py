@@ -123,6 +123,21 @@ def _maps(s, d):
     return m.select("p_brand", F.size("m").alias("types"), F.coalesce(F.try_element_at("m", F.lit("PROMO")), F.lit(0)).alias("promo"), F.array_join(F.array_sort(F.map_keys(common)), ",").alias("common"))
 
 
+def positions(df, *order, to: str = "position"):
+    """O1: each row's place in a global sort, from 1: sorted ranges, numbered on their own, after the sum of the ranges before."""
+    ranges = materialise(df.repartitionByRange(*order).withColumn("_range", F.spark_partition_id()))
+    before = Window.orderBy("_range").rowsBetween(Window.unboundedPreceding, -1)
+    # a row per range only
+    starts = ranges.groupBy("_range").agg(F.count(F.lit(1)).alias("_n")).select("_range", F.coalesce(F.sum("_n").over(before), F.lit(0)).alias("_start"))
+    own = F.row_number().over(Window.partitionBy("_range").orderBy(*order))
+    return ranges.withColumn("_own", own).join(F.broadcast(starts), "_range").withColumn(to, F.col("_start") + F.col("_own")).drop("_range", "_own", "_start")
+
+
+def _global_sort(s, d):
+    o = read(s, d, "orders").select("o_orderkey", F.nullif("o_orderstatus", F.lit("F")).alias("status"), "o_totalprice")
+    return positions(o, F.desc_nulls_last("status"), F.asc("o_totalprice"), F.asc("o_orderkey"))
+
+
 _FOLLOW = "WITH follows AS (SELECT * FROM (SELECT lag(o_custkey) OVER (PARTITION BY o_orderdate ORDER BY o_orderkey) AS src, o_custkey AS dst FROM orders) WHERE src <> dst)"
 _JOIN = "SELECT o_custkey, count(*) AS n, sum(l_quantity) AS qty FROM orders {} JOIN lineitem ON o_orderkey = l_orderkey GROUP BY o_custkey"
 
@@ -161,6 +176,7 @@ OPERATORS = {
     "k9_collect": (lambda s, d: read(s, d, "part").groupBy("p_type").agg(F.array_join(F.array_sort(F.collect_set("p_brand")), ",").alias("brands"), F.max_by("p_partkey", F.struct("p_retailprice", "p_partkey")).alias("dearest"), F.bit_xor("p_partkey").alias("x")), "SELECT p_type, string_agg(DISTINCT p_brand, ',' ORDER BY p_brand) AS brands, max_by(p_partkey, (p_retailprice, p_partkey)) AS dearest, bit_xor(p_partkey) AS x FROM part GROUP BY 1"),
     "n1_windows": (_windows, "SELECT o_orderkey, CAST(rank() OVER w AS INTEGER) AS rk, CAST(dense_rank() OVER w AS INTEGER) AS drk, CAST(ntile(4) OVER w AS INTEGER) AS nt, lag(o_orderkey) OVER w AS prev, lead(o_orderkey) OVER w AS next, first(o_orderkey) OVER w AS first, round(CAST(sum(CAST(o_totalprice AS DECIMAL(18,2))) OVER (w ROWS UNBOUNDED PRECEDING) AS DOUBLE), 2) AS running FROM orders WINDOW w AS (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey)"),
     "n3_frames": (_frames, "SELECT event_id, max(value) OVER w AS top3, count(*) OVER w AS n FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN 2 PRECEDING AND CURRENT ROW)"),
+    "o1_global_sort": (_global_sort, "SELECT o_orderkey, status, o_totalprice, row_number() OVER (ORDER BY status DESC NULLS LAST, o_totalprice, o_orderkey) AS position FROM (SELECT o_orderkey, nullif(o_orderstatus, 'F') AS status, o_totalprice FROM orders)"),
     "o2_top_k": (lambda s, d: read(s, d, "orders").select("o_orderkey", "o_totalprice").orderBy(F.desc("o_totalprice"), "o_orderkey").offset(5).limit(10), "SELECT o_orderkey, o_totalprice FROM orders ORDER BY o_totalprice DESC, o_orderkey LIMIT 10 OFFSET 5"),
     "u1_union": (lambda s, d: read(s, d, "customer").select(F.col("c_nationkey").alias("k")).union(read(s, d, "supplier").select("s_nationkey")).groupBy("k").agg(F.count(F.lit(1)).alias("n")), "SELECT k, count(*) AS n FROM (SELECT c_nationkey AS k FROM customer UNION ALL SELECT s_nationkey FROM supplier) GROUP BY k"),
     "u1_intersect": (lambda s, d: read(s, d, "customer").select(F.col("c_nationkey").alias("k")).intersect(read(s, d, "supplier").select("s_nationkey")), "SELECT c_nationkey AS k FROM customer INTERSECT SELECT s_nationkey FROM supplier"),
