@@ -17,9 +17,9 @@ def components(edges: DataFrame, src: str = "src", dst: str = "dst", max_rounds:
     """(node, component) for every node of an edge; self-loops count as nodes, rows with a null end are ignored."""
     pairs = edges.select(F.col(src).alias("a"), F.col(dst).alias("b")).filter("a IS NOT NULL AND b IS NOT NULL")
     pairs = pairs.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct()
-    links, before = materialise(pairs), None
+    links, before = materialise(pairs, measured=True), None
     for _ in range(max_rounds):
-        links = materialise(_small_star(_large_star(links)), old=links)
+        links = materialise(_small_star(_large_star(links)), old=links, measured=True)
         now = links.agg(F.count(F.lit(1)), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
         if now == before:
             break

@@ -17,7 +17,8 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from graphagg.lineage import materialise, shared_dir  # noqa: F401
+from graphagg import lineage
+from graphagg.lineage import shared_dir  # noqa: F401
 
 #: The word pattern of all contracts: everything but these bytes, which are never part of a longer UTF-8 sequence.
 WORD = r"[^\x20\x09-\x0D]+"
@@ -30,6 +31,11 @@ LOWER = np.arange(256, dtype=np.uint8)
 LOWER[65:91] += 32
 
 
+def materialise(df: DataFrame, old: DataFrame | None = None) -> DataFrame:
+    """lineage.materialise; what the driver broadcasts for it was measured or is marked, as a corpus outgrows it."""
+    return lineage.materialise(df, old, measured=True)
+
+
 def lean(run):
     """run (batches to batches), after which the worker gives back the memory that it no longer uses: it stays alive for
     the next task, beside a JVM that may need the room."""

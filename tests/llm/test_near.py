@@ -6,9 +6,11 @@ import re
 
 import numpy as np
 import pyarrow as pa
+from pyspark.sql import functions as F
 
 import corpus_pipeline
 from graphagg.llm import near
+from graphagg.llm.base import materialise
 from tests.llm.test_operators import SCHEMA, SF, awkward
 
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
@@ -105,3 +107,14 @@ def test_a_pair_is_told_under_one_of_its_common_first_shingles():
     assert told([(1, 2, 3, 4), (5, 6, 7, 8)], [100, 200]) == [(0, 1)] * 2
     assert told([(7, none, none, none), (8, none, none, none)], [100]) == [(0, 1)]
     assert told([(-7, 3, none, none), (3, -7, none, none), (-7, 1, 3, 2)], [-7, 3]) == [(0, 1), (0, 2), (1, 2)]
+
+
+def test_no_side_is_broadcast_by_an_estimate(spark):
+    """Spark takes exploded rows for the rows before; the driver broadcasts what was measured when it was shuffled."""
+    store = spark._jsparkSession.sharedState().statusStore()
+    many = spark.range(2000).select(F.col("id").alias("k"), F.explode(F.sequence(F.lit(1), F.lit(300))).alias("x"))
+    materialise(spark.range(500_000).withColumn("y", F.col("id") % 7).join(many, F.col("id") == F.col("k")))
+    spark.sparkContext._jsc.sc().listenerBus().waitUntilEmpty()
+    done = store.executionsList()
+    plan = done.apply(done.size() - 1).physicalPlanDescription()
+    assert "Generate" in plan and "BroadcastExchange" not in plan
