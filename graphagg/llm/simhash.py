@@ -176,4 +176,5 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     least = distinct.join(joined.withColumnRenamed("node", "fp"), "fp", "left").withColumn("component", F.coalesce("component", "fp"))
     roots = least.groupBy("component").agg(F.min("least").alias("component_id"))
     by_fp = materialise(least.join(roots, "component").select("fp", "component_id"))
-    return prints.join(by_fp, "fp").select(id_col, F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
+    # the caller's settings hold for this join, and by_fp grows with the corpus
+    return prints.join(by_fp.hint("merge"), "fp").select(id_col, F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
