@@ -5,7 +5,7 @@ import datetime
 import heapq
 
 from graphagg import registry
-from graphagg.graph import follows, knows
+from graphagg.graph import follows, knows, steps
 
 SF = "/root/testdata/sf0.001"
 
@@ -42,3 +42,18 @@ def test_all_pairs(spark):
     got = {(r.s, r.t): (r.dist, r.mu) for r in registry.queries()["w11_all_pairs"](spark, SF).collect()}
     assert got == want
     assert {(r.s, r.t) for r in registry.queries()["l5_all_pairs"](spark, SF).collect()} == reach
+
+
+def test_step_walks_beyond_64_bits(spark):
+    sf = "/root/testdata/sf0.01"
+    moves = collections.Counter((r.src, r.dst) for r in steps(spark, sf).edges["Step"].select("src", "dst").collect())
+    want, walks = {}, collections.Counter({(s, s): 1 for s in range(1, 6)})
+    for h in range(1, 7):
+        longer = collections.Counter()
+        for (s, v), n in walks.items():
+            for t in range(1, 6):
+                longer[s, t] += n * moves[v, t]
+        walks = longer
+        want |= {(s, t, h): n for (s, t), n in walks.items() if h > 1 and n}
+    assert max(want.values()) >= 2**63
+    assert {(r.s, r.t, r.dist): int(r.mu) for r in registry.queries()["w12_step_walks_6"](spark, sf).collect()} == want
