@@ -47,9 +47,11 @@ def bytes_moved(spark: SparkSession, run: Callable[[], object]) -> Moved:
     return moved_so_far(spark) - before
 
 
-def aggregate_evaluations(wanted: dict[tuple[str, ...], int]) -> tuple[int, int]:
-    """M7: (evaluated by accumulators of their own, evaluated if every set has every aggregate) from aggregates per set."""
-    return sum(wanted.values()), len(wanted) * sum(wanted.values())
+def aggregate_evaluations(wanted: dict[tuple[str, ...], int], groups: dict[tuple[str, ...], int] | None = None) -> tuple[int, int]:
+    """M7: (evaluated by accumulators of their own, evaluated if every set has every aggregate) from aggregates per set, for
+    one group of each set or as many as groups tells."""
+    groups = groups or dict.fromkeys(wanted, 1)
+    return sum(n * groups[key] for key, n in wanted.items()), sum(groups[key] for key in wanted) * sum(wanted.values())
 
 
 def growth(costs: Iterable[tuple[int, float]]) -> float:

@@ -34,3 +34,9 @@ def test_query(spark, duck, name):
         assert sorted(r.columns) == cols
         at = [r.columns.index(c) for c in cols]
         assert got == sorted(tuple(shown(x[i]) for i in at) for x in r.fetchall())
+
+
+@pytest.mark.parametrize("name", ["c1_script_while", "c2_recursive_cte", "m7_aggregate_evaluations"])
+def test_results_come_from_tables(spark, name):
+    query = registry.queries()[name]
+    assert query(spark, SF).collect() != query(spark, "/root/testdata/sf0.01").collect()

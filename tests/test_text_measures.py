@@ -102,6 +102,7 @@ def test_named_query(spark):
 
 def test_measures(spark):
     assert measures.aggregate_evaluations({("a",): 6, ("b",): 1, ("c",): 1}) == (8, 24)
+    assert measures.aggregate_evaluations({("a",): 6, ("b",): 1}, {("a",): 3, ("b",): 10}) == (28, 91)
     assert measures.growth([(n, 2.0**n) for n in range(5)]) == pytest.approx(1)
     assert measures.growth([(n, 3.0) for n in range(5)]) == 0
     df = spark.range(1000).groupBy((F.col("id") % 10).alias("k")).count()
