@@ -3,6 +3,7 @@
 import itertools
 import random
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
@@ -11,6 +12,7 @@ from graphagg.accum.block import MU, accumulate, check_tractable, expand
 from graphagg.accum.types import Feed
 from graphagg.algorithms.wcc import components
 from graphagg.graph import literal
+from graphagg.match import paths
 from graphagg.match.paths import count_shortest, enumerate_paths, walks
 from graphagg.pathexpr.automaton import Symbol, compile_path, fixed_length, parse
 
@@ -92,7 +94,7 @@ def test_kernels_and_flavours(spark, seed):
         dfa = compile_path(pattern, g.schema)
         found = brute(edges, dfa, 0, "walk", 5)
         want = {(t, min(d), len(d[min(d)])) for t, d in found.items()}
-        for kernel in ("local", "joins"):
+        for kernel in ("local", "joins", "streamed"):
             got = {(r.t, r.dist, r.mu) for r in count_shortest(g, pattern, sources, kernel=kernel, max_levels=5).collect() if r.s == 0}
             assert got == want, (pattern, kernel)
         assert {(r.t, r.dist, r.mu) for r in walks(g, pattern, sources, 3).collect() if r.s == 0} == {(t, n, len(p)) for t, d in found.items() for n, p in d.items() if n <= 3}
@@ -142,3 +144,18 @@ def test_enumeration_is_never_cut_silently(spark):
     g = literal(spark, [(0, 0, "A"), (0, 0, "A")])
     with pytest.raises(RuntimeError):
         enumerate_paths(g, "A>*", spark.createDataFrame([(0,)], "s long"), "trail", 2, max_rows=1)
+
+
+def test_search_for_many_sources_in_pieces(spark, monkeypatch):
+    """However few steps are made at once, and where a source has more of them than that."""
+    monkeypatch.setattr(paths, "STEPS_AT_ONCE", 7)
+    rnd = random.Random(6)
+    edges = [(rnd.randint(0, 15), rnd.randint(0, 15)) for _ in range(50)]
+    src, dst = np.array(edges).T
+    dfa = compile_path("A>.(A>|_>)*..3", {"A": True})
+    got = {tuple(map(int, x)) for part in paths._Search(src, np.full(len(src), dfa.alphabet.index(Symbol("A", "out"))), np.ones(len(src), np.int64), dst, dfa)(np.arange(18), 4) for x in zip(*part, strict=True)}
+    want = set()
+    for s in range(18):
+        found = brute([(a, b, "A") for a, b in edges], dfa, s, "walk", 4)
+        want |= {(s, t, min(d), len(d[min(d)])) for t, d in found.items()}
+    assert got == want
