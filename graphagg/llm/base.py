@@ -31,9 +31,9 @@ LOWER = np.arange(256, dtype=np.uint8)
 LOWER[65:91] += 32
 
 
-def materialise(df: DataFrame, old: DataFrame | None = None) -> DataFrame:
+def materialise(df: DataFrame, old: DataFrame | None = None, path: str | None = None) -> DataFrame:
     """lineage.materialise; what the driver broadcasts for it was measured or is marked, as a corpus outgrows it."""
-    return lineage.materialise(df, old, measured=True)
+    return lineage.materialise(df, old, measured=True, path=path)
 
 
 def lean(run):

@@ -18,8 +18,10 @@ from __future__ import annotations
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 from pyspark.sql.window import Window
 
+from graphagg import lineage
 from graphagg.llm.base import materialise
 
 FANOUT, SPAN = 16, 1 << 16
@@ -57,7 +59,14 @@ def tree(records: DataFrame, fanout: int = FANOUT, span: int = SPAN) -> DataFram
     """All nodes as (part, level, file, node, first, past, digest). Part "range": records are level 0, their node is the offset,
     and ranges of offsets the levels from 1 to that of the files' roots. Part "files": level n has the files whose hashes
     have the same first n x BITS bits, which are the node; level 0 is the root.
-    records: file, offset, and length and digest or else data."""
+    records: file, offset, and length and digest or else data.
+    The tree is one table, with a folder for each level: a union of levels would be planned, and joined, branch by branch
+    by whatever looks at one of them."""
+    at = lineage.new_path(records.sparkSession)
+
+    def written(nodes: DataFrame, part: str, n: int) -> DataFrame:
+        return materialise(nodes.select(*NODE), path=f"{at}/part={part}/level={n}")
+
     if "digest" not in records.columns:
         records = records.select("file", "offset", *measured(F.col("data")))
     place = F.coalesce("offset", F.lit(-1)).cast("long").alias("node")
@@ -65,16 +74,16 @@ def tree(records: DataFrame, fanout: int = FANOUT, span: int = SPAN) -> DataFram
     digest = F.when(F.col("n") > 1, F.concat_ws("*", "n", "digest")).otherwise(F.col("digest"))
     several = rows.select("file", "node", (F.col("node") + F.col("length")).alias("past"), digest.alias("digest"))
     leaf = several.groupBy("file", "node").agg(F.max("past").alias("past"), F.array_join(F.array_sort(F.collect_list("digest")), " ").alias("digest"))
-    level = materialise(leaf.select(F.lit("range").alias("part"), F.lit(0).alias("level"), "file", "node", F.col("node").alias("first"), "past", "digest"))
-    every, far, n = level, level.agg(F.max("node")).first()[0], 0
+    level = written(leaf.withColumn("first", F.col("node")), "range", 0)
+    schema = T.StructType([T.StructField("part", T.StringType()), T.StructField("level", T.IntegerType()), *level.schema.fields])
+    every = lambda: records.sparkSession.read.schema(schema).parquet(at).select("part", "level", *NODE)
+    far, n, size = level.agg(F.max("node")).first()[0], 0, span
     if far is None:
-        return level
-    size = span
+        return every()
     while True:
         n += 1
         up = level.groupBy("file", F.floor(F.greatest("node", F.lit(0)) / (span if n == 1 else fanout)).alias("up")).agg(F.min("first").alias("first"), F.max("past").alias("past"), F.array_sort(F.collect_list(F.struct("node", "digest"))).alias("below"))
-        level = materialise(up.select(F.lit("range").alias("part"), F.lit(n).alias("level"), "file", F.col("up").alias("node"), "first", "past", _folded("below", "node").alias("digest")))
-        every = every.union(level)
+        level = written(up.select("file", F.col("up").alias("node"), "first", "past", _folded("below", "node").alias("digest")), "range", n)
         if far < size:
             break
         size *= fanout
@@ -86,10 +95,9 @@ def tree(records: DataFrame, fanout: int = FANOUT, span: int = SPAN) -> DataFram
     for d in range(depth, -1, -1):
         up = level.groupBy("node").agg(F.array_sort(F.collect_list("x")).alias("below"))
         whole = F.sha2(F.array_join(F.transform("below", lambda x: F.concat_ws(":", x["file"], x["digest"])), " "), 256)
-        made = materialise(up.select(F.lit("files").alias("part"), F.lit(d).alias("level"), none.cast(records.schema["file"].dataType).alias("file"), "node", none.alias("first"), none.alias("past"), whole.alias("digest")))
-        every = every.union(made)
+        made = written(up.select(none.cast(records.schema["file"].dataType).alias("file"), "node", none.alias("first"), none.alias("past"), whole.alias("digest")), "files", d)
         level = made.select(F.shiftrightunsigned("node", BITS).alias("node"), F.struct(F.lit(0).cast("long").alias("name"), F.col("node").cast("string").alias("file"), "digest").alias("x"))
-    return every
+    return every()
 
 
 def _prefix(depth: int) -> Column:

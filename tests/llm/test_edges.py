@@ -6,6 +6,7 @@ import random
 
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
 from graphagg.llm import fixity, language, packing, pivots, queries, substrings, tokens
 from graphagg.llm.base import hot_join, xxh64
@@ -139,6 +140,20 @@ def test_fixity_looks_only_where_it_differs(spark):
     assert changed.groupBy("level").count().filter("count > 1").count() == 0
 
 
+def test_fixity_plans_one_level_at_a_time(spark):
+    """What looks at a level of a tree plans that level's folder only, however many there are."""
+    tree = fixity.tree(spark.createDataFrame(records(3, 400), FIXED), 4, 64)
+    levels = {(r.part, r.level): r["count"] for r in tree.groupBy("part", "level").count().collect()}
+    assert len(levels) > 4
+    for (part, level), n in levels.items():
+        one = tree.filter((F.col("part") == part) & (F.col("level") == level))
+        plan = one.join(one.limit(1).select("node"), "node", "left_semi")._jdf.queryExecution().optimizedPlan().toString()
+        assert plan.count("Relation [") == 2 and "Union" not in plan
+        assert one.count() == n
+        folders = [r[0].rsplit("/", 1)[0] for r in one.select(F.input_file_name()).distinct().collect()]
+        assert {f.split("/part=")[1] for f in folders} == {f"{part}/level={level}"}
+
+
 def test_vectors_of_other_lengths_and_sizes(spark):
     rnd = np.random.default_rng(3)
     vecs = {i: [float(np.float32(x)) for x in rnd.normal(size=5) * 10.0 ** (i % 8)] for i in range(120)}
