@@ -2,6 +2,7 @@
 
 import itertools
 import random
+from pathlib import Path
 
 import numpy as np
 import pytest
@@ -11,7 +12,7 @@ from graphagg.accum import types as A
 from graphagg.accum.block import MU, accumulate, check_tractable, expand
 from graphagg.accum.types import Feed
 from graphagg.algorithms.wcc import components
-from graphagg.graph import literal
+from graphagg.graph import Graph, literal
 from graphagg.match import paths
 from graphagg.match.paths import count_shortest, enumerate_paths, walks
 from graphagg.pathexpr.automaton import Symbol, compile_path, fixed_length, parse
@@ -159,3 +160,42 @@ def test_search_for_many_sources_in_pieces(spark, monkeypatch):
         found = brute([(a, b, "A") for a, b in edges], dfa, s, "walk", 4)
         want |= {(s, t, min(d), len(d[min(d)])) for t, d in found.items()}
     assert got == want
+
+
+def test_packed_numbers():
+    for x in ([7], [0, 255], [-(2**63), 2**63 - 1], [-5, 2**20], [2**40, 2**40 + 65536], [2**62, -(2**62)]):
+        x = np.array(x, np.int64)
+        assert paths._unpack(paths._pack(x), len(x)).tolist() == x.tolist()
+    src, dst = np.array([-(2**63), 5, 2**63 - 1]), np.array([9, -9, 5])
+    row = (0, 3, int(src[0]), paths._pack(np.diff(src, prepend=src[0])), paths._pack(dst))
+    search = paths._Search.packed([row], compile_path("A>", {"A": True}))
+    assert {(int(s), int(t)) for s, t, *_ in zip(*next(search(src, 1)), strict=True)} == set(zip(src.tolist(), dst.tolist(), strict=True))
+
+
+@pytest.mark.parametrize("most", [(0, 0), (0, 10**6), (10**6, 0)], ids=["joins", "streamed", "local"])
+def test_kernels_by_the_number_of_steps(spark, monkeypatch, most):
+    """Of a table that is not tried in the driver; packed in several rows, sources in several blocks."""
+    for k, v in zip(("LOCAL_TRAVERSALS", "STREAMED_TRAVERSALS"), most, strict=True):
+        monkeypatch.setattr(paths, k, v)
+    monkeypatch.setattr(paths, "TRIED_BYTES", -1)
+    monkeypatch.setattr(paths, "PACKED_ROW", 5)
+    rnd = random.Random(8)
+    edges = [(rnd.randint(-20, 20), rnd.randint(-20, 20) * 10**12, rnd.choice("AB")) for _ in range(40)] + [(rnd.randint(-20, 20) * 10**12, rnd.randint(-20, 20), "A") for _ in range(40)]
+    g = literal(spark, edges)
+    sources = spark.createDataFrame([(s,) for s in {e[0] for e in edges} | {999}], "s long")
+    got = {tuple(r) for r in count_shortest(g, "A>.(B>|_>)*", sources, max_levels=3).collect()}
+    assert got == {tuple(r) for r in count_shortest(g, "A>.(B>|_>)*", sources, max_levels=3, kernel="joins").collect()}
+
+
+def test_steps_are_not_shuffled_to_the_sources(spark):
+    """The streamed kernel writes them once, whatever the number of blocks."""
+    folders = spark.sparkContext._jvm.org.apache.spark.SparkEnv.get().blockManager().diskBlockManager().localDirsString()
+
+    def shuffled():
+        return sum(f.stat().st_size for d in folders for f in Path(d).rglob("shuffle_*.data"))
+
+    n, before = 100_000, shuffled()
+    edges = spark.range(n).select(F.col("id").alias("eid"), F.pmod(F.xxhash64("id"), F.lit(n)).alias("src"), F.pmod(F.hash("id"), F.lit(n)).cast("long").alias("dst"))
+    found = count_shortest(Graph({"A": edges}), "A>", spark.range(64).select(F.col("id").alias("s")), kernel="streamed")
+    found.write.format("noop").mode("overwrite").save()
+    assert shuffled() - before < 2 * n
