@@ -199,3 +199,30 @@ def test_steps_are_not_shuffled_to_the_sources(spark):
     found = count_shortest(Graph({"A": edges}), "A>", spark.range(64).select(F.col("id").alias("s")), kernel="streamed")
     found.write.format("noop").mode("overwrite").save()
     assert shuffled() - before < 2 * n
+
+
+@pytest.mark.parametrize("pattern", PATTERNS)
+def test_sources_alone_and_together(monkeypatch, pattern):
+    """A source of many steps searches alone, with the results of a search for all at once."""
+    rnd, dfa = random.Random(9), compile_path(pattern, SCHEMA)
+    src, dst = (np.array([rnd.randint(0, 40) for _ in range(200)]) for _ in range(2))
+    sym = np.array([rnd.randrange(len(dfa.alphabet)) for _ in src])
+    search = paths._Search(src, sym, np.ones(len(src), np.int64), dst, dfa)
+
+    def found():
+        return sorted(tuple(map(int, x)) for part in search(np.arange(45), None) for x in zip(*part, strict=True))
+
+    want = found()
+    monkeypatch.setattr(paths, "STEPS_AT_ONCE", 7)
+    assert found() == want
+    monkeypatch.setattr(paths, "ALONE", 0)
+    assert found() == want
+
+
+def test_counts_beyond_64_bits_are_an_error_alone():
+    edges = [e for i in range(70) for e in ((3 * i, 3 * i + 1), (3 * i, 3 * i + 2), (3 * i + 1, 3 * i + 3), (3 * i + 2, 3 * i + 3))]
+    src, dst = np.array(edges).T
+    search = paths._Search(src, np.zeros(len(src), np.int64), np.ones(len(src), np.int64), dst, compile_path("E>*", {"E": True}))
+    with pytest.raises(OverflowError):
+        list(search._alone(np.array([0]), None))
+    assert max(int(x) for part in search._alone(np.array([0]), 120) for x in part[3]) == 2**60
